@@ -156,7 +156,11 @@ def induce(sample: list[tuple[str, int]], least: float = 30.0, purity: float = 8
         if g >= least and odds >= purity and p > (p + n) * share:
             found.append((g, len(f), f, math.log(odds)))
     grammar = Grammar()
+    odds_of = {f: w for _, _, f, w in found}
     for _, _, f, w in sorted(found, key=lambda x: (-x[0], -x[1], x[2])):
+        # A longer prefix that keeps most contexts is the safer stem.
+        while not f.endswith("$") and (longer := max((x for x in odds_of if len(x) == len(f) + 1 and x.startswith(f) and x[-1] != "$"), key=lambda x: by[1][x], default=None)) and by[1][longer] >= 0.8 * by[1][f]:
+            f, w = longer, odds_of[longer]
         stem = f.rstrip("$")
         # A word or longer stem under one already taken says nothing new; a shorter one would take in more words.
         if not any(stem[:k] in grammar.stems for k in range(4, len(stem) + 1)) and not any(s.rstrip("$").startswith(stem) for s in grammar.stems if not f.endswith("$")):
