@@ -10,7 +10,6 @@ and an offset, so assigning pieces is a distributed lookup, whatever their numbe
 from __future__ import annotations
 
 import bisect
-import functools
 import zlib
 from collections import defaultdict
 
@@ -26,7 +25,6 @@ VOCABULARY = "byte_bpe_50k.json"
 END = 2
 
 
-@functools.cache
 def tokenizer(path: str | None):
     """The byte-level tokenizer of a file; without a path the public one of the same name."""
     from skewjoin import _tokenizer_assets

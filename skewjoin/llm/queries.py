@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewjoin.llm import language_id, media, mixing, packing, secrets, simhash, toxicity
+from skewjoin.llm import embedding_dedup, language_id, media, mixing, packing, secrets, simhash, toxicity
 from skewjoin.llm.common import table
 
 
@@ -14,6 +14,10 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(table(spark, sf_dir, "documents"))
 
 
+def op2_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(spark, table(spark, sf_dir, "embeddings"))
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(spark, table(spark, sf_dir, "documents"))
 
@@ -39,5 +43,5 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.find_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op3_best_fit_packing, op4_media_columns, op5_toxicity, op6_simhash_near_dedup, op7_source_mixing, op8_secret_scans)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_embedding_near_dedup, op3_best_fit_packing, op4_media_columns, op5_toxicity, op6_simhash_near_dedup, op7_source_mixing, op8_secret_scans)}
 ORACLE_SQL: dict[str, str] = {"op7_source_mixing": mixing.sql()}
