@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewjoin.llm import embedding_dedup, language_id, media, mixing, packing, personal_data, secrets, simhash, toxicity
+from skewjoin.llm import embedding_dedup, language_id, media, mixing, packing, personal_data, repeats, secrets, simhash, toxicity
 from skewjoin.llm.common import table
 
 
@@ -43,9 +43,13 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.find_secrets(table(spark, sf_dir, "documents"))
 
 
+def op9_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(spark, table(spark, sf_dir, "documents"))
+
+
 def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return personal_data.find_personal_data(spark, table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_embedding_near_dedup, op3_best_fit_packing, op4_media_columns, op5_toxicity, op6_simhash_near_dedup, op7_source_mixing, op8_secret_scans, op10_personal_data)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_embedding_near_dedup, op3_best_fit_packing, op4_media_columns, op5_toxicity, op6_simhash_near_dedup, op7_source_mixing, op8_secret_scans, op9_repeated_substrings, op10_personal_data)}
 ORACLE_SQL: dict[str, str] = {"op7_source_mixing": mixing.sql()}
