@@ -208,8 +208,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id"
 def keep_one(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **how) -> DataFrame:
     """All columns of docs for the row with the smallest id of each component; rows with a null id stay.
 
-    Repeated rows of one id stay together, since an id names one document.
+    Repeated rows of one id stay together, since an id names one document. Only the ids that go are joined.
     """
     found = near_duplicates(spark, docs.select(doc_id, text), doc_id, text, **how)
-    kept = Scratch(spark, "kept").save(found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_kept_id")).distinct())
-    return docs.join(kept, docs[doc_id] == kept["_kept_id"], "left_semi").unionByName(docs.where(docs[doc_id].isNull()))
+    gone = Scratch(spark, "gone").save(found.where(F.col("doc_id") <> F.col("component_id")).select(F.col("doc_id").alias("_gone_id")).distinct())
+    return docs.join(gone, docs[doc_id] == gone["_gone_id"], "left_anti")
