@@ -1,6 +1,6 @@
 """Language identification by a bidirectional gated recurrent network over bytes.
 
-The network reads one segment (a run of bytes between white space, long runs in windows) with a boundary byte at
+The network reads one segment (a run of letters or of other signs, long runs in windows) with a boundary byte at
 either end, forwards and backwards, and labels every position with language probabilities. A document's
 probabilities pool the log-probabilities of all its positions. State starts anew in each segment, so equal
 segments have equal position labels and need computing once in a task; every byte of a text counts.
@@ -9,6 +9,7 @@ Training is backpropagation through time written in numpy.
 
 from __future__ import annotations
 
+import re
 from collections import Counter
 
 import numpy as np
@@ -20,17 +21,12 @@ from skewjoin.llm.common import arrow_map, batch_of, crc_mod, strings
 
 EDGE = 32
 WINDOW = 24
+SEGMENT = re.compile(rb"[A-Za-z\x80-\xff]{1,%d}|[^A-Za-z\x80-\xff\s]{1,%d}" % (WINDOW, WINDOW))
 
 
 def segments_of(text: str) -> list[bytes]:
-    """White-space runs part segments; a longer one is cut into windows."""
-    out = []
-    for w in text.encode("utf-8", "surrogatepass").split():
-        if len(w) <= WINDOW:
-            out.append(w)
-        else:
-            out += [w[i : i + WINDOW] for i in range(0, len(w), WINDOW)]
-    return out
+    """Runs of letters (any byte from 128 counts) and of other signs, parted at white space; long ones in windows."""
+    return SEGMENT.findall(text.encode("utf-8", "surrogatepass"))
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -40,7 +36,7 @@ def sigmoid(x: np.ndarray) -> np.ndarray:
 class ByteGru:
     """Embedding of bytes, one gated recurrent layer in each direction, and a softmax at every position."""
 
-    def __init__(self, languages: list[str], hidden: int = 24, embed: int = 16, seed: int = 7):
+    def __init__(self, languages: list[str], hidden: int = 16, embed: int = 12, seed: int = 7):
         r = np.random.default_rng(seed)
         self.languages, self.hidden = languages, hidden
         scale = lambda *s: (r.standard_normal(s) / np.sqrt(s[0])).astype(np.float32)
@@ -150,15 +146,13 @@ def encode(words: list[bytes], n: int) -> np.ndarray:
 class Labeller:
     """Sums of position log-probabilities by segment, remembered up to a bound; forgetting changes no result."""
 
-    def __init__(self, model: ByteGru, most: int = 400_000, rows: int = 2048):
+    def __init__(self, model: ByteGru, most: int = 1_000_000, rows: int = 4096):
         self.model, self.most, self.rows = model, most, rows
         self.at: dict[bytes, int] = {}
         self.sums = np.zeros((1024, len(model.languages)), np.float32)
 
     def learn(self, words: set[bytes]) -> None:
-        if len(self.at) + len(words) > self.most:
-            self.at.clear()
-        new = sorted(w for w in words if w not in self.at)
+        new = sorted(words)
         start = len(self.at)
         if start + len(new) > len(self.sums):
             grown = np.zeros((max(2 * len(self.sums), start + len(new)), self.sums.shape[1]), np.float32)
@@ -174,20 +168,33 @@ class Labeller:
             i = j
         self.at.update((w, start + k) for k, w in enumerate(new))
 
-    def probabilities(self, texts: list[str], run: int = 1 << 17) -> np.ndarray:
+    def probabilities(self, texts: list[str], run: int = 1 << 18) -> np.ndarray:
         """(documents, languages): softmax of the mean position log-probability times a bounded length."""
         total = np.zeros((len(texts), len(self.model.languages)))
         count = np.zeros(len(texts))
+        held: list[tuple[int, list[bytes]]] = []
+        n = 0
+
+        def flush() -> None:
+            missing = set().union(*(part for _, part in held)).difference(self.at)
+            if len(self.at) + len(missing) > self.most:
+                self.at.clear()
+                missing = set().union(*(part for _, part in held))
+            self.learn(missing)
+            for d, part in held:
+                total[d] += self.sums[[self.at[w] for w in part]].sum(0, dtype=np.float64)
+
         for d, text in enumerate(texts):
             words = segments_of(text)
-            for i in range(0, len(words), run):
-                part = words[i : i + run]
-                if missing := set(part).difference(self.at):
-                    if len(self.at) + len(missing) > self.most:
-                        missing = set(part)
-                    self.learn(missing)
-                total[d] += self.sums[[self.at[w] for w in part]].sum(0, dtype=np.float64)
             count[d] = sum(map(len, words))
+            for i in range(0, len(words), run):
+                held.append((d, words[i : i + run]))
+                n += len(held[-1][1])
+                if n >= run:
+                    flush()
+                    held, n = [], 0
+        if held:
+            flush()
         logit = total / np.maximum(count, 1)[:, None] * np.minimum(count, 400)[:, None] + self.model.prior
         logit -= logit.max(1, keepdims=True)
         p = np.exp(logit)
