@@ -211,5 +211,5 @@ def keep_one(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text:
     Repeated rows of one id stay together, since an id names one document. Only the ids that go are joined.
     """
     found = near_duplicates(spark, docs.select(doc_id, text), doc_id, text, **how)
-    gone = Scratch(spark, "gone").save(found.where(F.col("doc_id") <> F.col("component_id")).select(F.col("doc_id").alias("_gone_id")).distinct())
+    gone = Scratch(spark, "gone").save(found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone_id")).distinct())
     return docs.join(gone, docs[doc_id] == gone["_gone_id"], "left_anti")
