@@ -10,12 +10,13 @@ and an offset, so assigning pieces is a distributed lookup, whatever their numbe
 from __future__ import annotations
 
 import bisect
+import json
 import zlib
 from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
-import regex
+import tiktoken
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -25,34 +26,33 @@ VOCABULARY = "byte_bpe_50k.json"
 END = 2
 
 
-def tokenizer(path: str | None):
-    """The byte-level tokenizer of a file; without a path the public one of the same name."""
-    from skewjoin import _tokenizer_assets
-    from tokenizers import Tokenizer
-
-    t = Tokenizer.from_file(path or _tokenizer_assets.path(VOCABULARY))
-    t.encode_special_tokens = True
-    return t, regex.compile(_tokenizer_assets.PATTERN)
+def byte_of_sign() -> dict[str, int]:
+    """The printable sign that a byte-level vocabulary file writes for each byte."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
 
 
 class Encoder:
-    """Token ids of whole texts. The vocabulary merges inside pre-tokens only, so these are encoded once and remembered."""
+    """Token ids of whole texts by the byte-level merges of a tokenizers file.
+
+    The file's ids are merge ranks, so the same ids come from the faster of the two public implementations. Special
+    strings are ordinary text.
+    """
+
+    def __init__(self, path: str | None = None):
+        from skewjoin import _tokenizer_assets
 
-    def __init__(self, path: str | None = None, most: int = 300_000):
-        self.tokenizer, self.split = tokenizer(path)
-        self.most = most
-        self.known: dict[str, bytes] = {}
+        sign = byte_of_sign()
+        with open(path or _tokenizer_assets.path(VOCABULARY), encoding="utf-8") as f:
+            file = json.load(f)
+        special = {t["content"] for t in file["added_tokens"]}
+        ranks = {bytes(sign[c] for c in token): rank for token, rank in file["model"]["vocab"].items() if token not in special}
+        self.encoding = tiktoken.Encoding("byte level", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
     def ids(self, text: str) -> bytes:
         """Little-endian 32-bit ids."""
-        words = self.split.findall(text)
-        known = self.known
-        if missing := list(set(words).difference(known)):
-            if len(known) + len(missing) > self.most:
-                known.clear()
-                missing = list(set(words))
-            known.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(missing, self.tokenizer.encode_batch(missing, add_special_tokens=False)))
-        return b"".join([known[w] for w in words])
+        return np.array(self.encoding.encode_ordinary(text), "<u4").tobytes()
 
 
 def pieces(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", limit: int = 1024, path: str | None = None, with_ids: bool = False) -> DataFrame:
