@@ -22,8 +22,8 @@ CONFIGS = {"shared_vec": ("shared", "vecchain"), "shared_duo": ("shared", "duo")
 CONFIGS_LEGACY = {"shared_chain": ("shared", "chain"), "latched_chain": ("latched", "chain"), "private_chain": ("private", "chain"), "radix_chain": ("radix", "chain")}
 CONFIGS_CROSS = {"latched_duo": ("latched", "duo"), "private_duo": ("private", "duo"), "radix_duo": ("radix", "duo")}
 ALL_CONFIGS = CONFIGS | CONFIGS_LEGACY | CONFIGS_CROSS
-#: A build side is broadcast only if Spark's own estimate of it is at most this.
-BROADCAST_BYTES = 256 << 20
+#: A build side is broadcast only if it has at most so many rows and, by the width of its columns, bytes.
+BROADCAST_ROWS, BROADCAST_BYTES = 2_000_000, 128 << 20
 
 
 @dataclass(frozen=True)
@@ -39,15 +39,18 @@ class JoinSpec:
     max_len: int | None = None
 
 
-def estimated_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of a plan; no job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+def row_bytes(df: DataFrame) -> int:
+    """Width of a row by Catalyst's default sizes of the column types."""
+    return 16 + sum(8 if f.dataType.typeName() in ("long", "double", "timestamp", "timestamp_ntz") else 4 if f.dataType.typeName() in ("integer", "float", "date", "boolean", "short", "byte") else 64 for f in df.schema.fields)
 
 
-def broadcast_if_small(df: DataFrame, source: DataFrame | None = None, limit: int = BROADCAST_BYTES) -> DataFrame:
-    """Marks a side for broadcast if it (or what it was grouped from) is estimated to fit; else a shuffled hash join."""
-    size = min(estimated_bytes(df), estimated_bytes(source)) if source is not None else estimated_bytes(df)
-    return F.broadcast(df) if size <= limit else df.hint("shuffle_hash")
+def broadcast_if_small(side: DataFrame, source: DataFrame, rows: int = BROADCAST_ROWS, limit: int = BROADCAST_BYTES) -> DataFrame:
+    """Marks a side for broadcast if what it was made from is counted to be small enough, else for a shuffled hash join.
+
+    The count stops at the bound, and it is a count, not an estimate: plans with generators are estimated too low.
+    """
+    most = min(rows, limit // row_bytes(source))
+    return F.broadcast(side) if source.limit(most + 1).count() <= most else side.hint("shuffle_hash")
 
 
 def prepared(build: DataFrame, spec: JoinSpec, values: list[str]) -> DataFrame:
