@@ -6,9 +6,7 @@ import uuid
 import zlib
 from collections.abc import Callable, Iterator
 
-import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -32,14 +30,35 @@ def py_crc_mod(value: int | None, n: int) -> int | None:
     return None if value is None else zlib.crc32(str(value).encode()) % n
 
 
+#: Bytes of texts that a map holds as Python objects at a time, and rows that Spark sends to Python at once.
+SLICE_BYTES, ARROW_ROWS = 4 << 20, 2000
+
+
+def slices(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Parts of a batch of about SLICE_BYTES, one row at least."""
+    rows = max(1, min(batch.num_rows, batch.num_rows * SLICE_BYTES // max(1, batch.nbytes)))
+    for at in range(0, batch.num_rows, rows):
+        yield batch.slice(at, rows)
+
+
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str) -> DataFrame:
-    """mapInArrow of a function on batches; `make` runs once in each task and returns that function."""
+    """mapInArrow of a function on small batches; `make` runs once in each task and returns that function.
+
+    Rows that Spark sends at once are bounded for the session, unless it has a bound of its own.
+    """
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) == 10_000:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = make()
         for b in batches:
-            if b.num_rows and (out := f(b)) is not None:
-                yield out
+            if b.num_rows:
+                for part in slices(b):
+                    if (out := f(part)) is not None:
+                        yield out
+                    del part, out
+        pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
 
@@ -129,17 +148,3 @@ def strings(column: pa.Array) -> list[str]:
 
 def batch_of(schema: pa.Schema, *columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema)
-
-
-def chunked(batch: pa.RecordBatch, text: str, most_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
-    """Slices of a batch that hold about most_bytes of text each (one row at least)."""
-    sizes = np.asarray(pc.fill_null(pc.binary_length(batch.column(text)), 0))
-    start, total = 0, 0
-    for i, n in enumerate(sizes.tolist()):
-        if i > start and total + n > most_bytes:
-            yield batch.slice(start, i - start)
-            start, total = i, 0
-        total += n
-    if start < batch.num_rows:
-        yield batch.slice(start)
-
