@@ -2,7 +2,7 @@
 
 Small machines (insult, threat, target, negation, reported speech) read the classes of a clause's words. Their
 product is one automaton whose arcs carry weights: an insult counts by its learned log-odds, more if a target is
-near, less if it is negated or reported; a threat counts only with a target. Clauses are scored, not single
+near, less if it is negated or reported; a threat counts only with a target after it. Clauses are scored, not single
 words, and a document's score is a calibrated function of its clauses.
 
 Insult stems are induced from labelled documents: a stem's evidence is the number of different contexts (previous
@@ -81,12 +81,7 @@ class Grammar:
                     seen, waiting = True, 0
                     plain |= not (negation or reported)
             if w in THREATS:
-                if target:
-                    total += self.threat * (self.negated if negation else 1) * (self.reported if reported else 1)
-                    seen = True
-                    plain |= not (negation or reported)
-                else:
-                    waiting = 4
+                waiting = 4
             elif insult := self.weight(w):
                 gain = insult + (self.target if target else 0)
                 total += gain * (self.negated if negation else 1) * (self.reported if reported else 1)
