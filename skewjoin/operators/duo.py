@@ -25,7 +25,7 @@ def at_table(t) -> list:
 
 
 def duo_build(df: DataFrame, key: str = "k", buckets: int | None = None, ways: int = 4, family: str = "portable", rule: str = "lsb", on_fail: str = "grow", integer: bool = True) -> DataFrame:
-    """Layout (key, tbl, bucket, slot, steps, buckets) of the distinct non-null keys of df.
+    """Layout (key, tbl, bucket, slot, steps, buckets, family) of the distinct non-null keys of df.
 
     A displaced key carries one step more than the key that displaced it. More than log2 of the bucket count is a
     failure: "grow" doubles the buckets, "reseed" takes the other hash family, both starting anew with every key,
@@ -66,27 +66,32 @@ def _rounds(keys: DataFrame, key: str, buckets: int, ways: int, family: str, rul
         if not open_keys:
             break
     failed = state.where("tbl < 0").count()
-    return state.select(key, F.col("tbl").cast("int").alias("tbl"), *at_table(F.col("tbl")), "steps", F.lit(buckets).cast("long").alias("buckets")), failed
+    return state.select(key, F.col("tbl").cast("int").alias("tbl"), *at_table(F.col("tbl")), "steps", F.lit(buckets).cast("long").alias("buckets"), F.lit(family).alias("family")), failed
 
 
-def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", buckets: int | None = None, ways: int = 4, family: str = "portable", rule: str = "lsb", how: str = "inner", integer: bool = True) -> DataFrame:
-    """Probe rows with the layout's other columns and `lookups`: 1 if found at the first try, 2 otherwise.
+def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True) -> DataFrame:
+    """Probe rows with the layout's other columns and `lookups`: 1 if found at the first try, 2 at the second.
 
-    Two equi-joins on (table, bucket, slot, key); a key lives at one address, so their union has no row twice.
+    Two equi-joins on (table, bucket, slot, key); a key lives at one address, so their union has no row twice. Keys
+    that a full store left over (table -1) are looked up third. An empty layout matches nothing.
     """
-    buckets = buckets or layout.select("buckets").first()[0]
+    shape = layout.select("buckets", "family").first()
+    buckets, family = shape if shape else (1, "portable")
     p = probe.withColumn("_a", duo_locate(F.col(key), buckets, ways, family, rule, integer))
-    held = [c for c in layout.columns if c not in (key, "steps", "buckets", *ADDRESS)]
-    out = []
-    for t in (0, 1):
+    held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", *ADDRESS)]
+    out = None
+    for t in (0, 1, -1):
         side = layout.where(F.col("tbl") == t).select(F.col(key).alias("_k"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *held)
-        match = (p[key] == side["_k"]) & (F.col(f"_a.b{t}") == side["_b"]) & (F.col(f"_a.s{t}") == side["_s"])
-        lookups = F.when(F.col("_a.tbl") == t, 1).otherwise(2).alias("lookups")
+        match = p[key] == side["_k"]
+        if t >= 0:
+            match = match & (F.col(f"_a.b{t}") == side["_b"]) & (F.col(f"_a.s{t}") == side["_s"])
+        lookups = F.lit(3).alias("lookups") if t < 0 else F.when(F.col("_a.tbl") == t, 1).otherwise(2).alias("lookups")
         if how == "inner":
-            out.append(p.join(side, match).select(*probe.columns, *held, lookups))
+            found = p.join(side, match).select(*probe.columns, *held, lookups)
         else:
-            out.append(p.join(side, match, "left_semi").select(*probe.columns))
-    return out[0].unionByName(out[1])
+            found = p.join(side, match, "left_semi").select(*probe.columns)
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
 def duo_find(layout: DataFrame, keys: DataFrame, key: str = "k") -> DataFrame:

@@ -16,7 +16,9 @@ from skewjoin.sources.tables import drain
 def stage_totals(spark: SparkSession) -> dict[str, int]:
     """Sums over all stages so far: processor nanoseconds and bytes written to shuffles."""
     out = {"cpu_ns": 0, "shuffle_bytes": 0}
-    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
+    gateway = spark.sparkContext._gateway
+    no_quantiles, any_task = gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList()
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, no_quantiles, any_task)
     for i in range(stages.size()):
         s = stages.apply(i)
         out["cpu_ns"] += s.executorCpuTime()
