@@ -9,6 +9,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -69,22 +71,90 @@ def _rounds(keys: DataFrame, key: str, buckets: int, ways: int, family: str, rul
     return state.select(key, F.col("tbl").cast("int").alias("tbl"), *at_table(F.col("tbl")), "steps", F.lit(buckets).cast("long").alias("buckets"), F.lit(family).alias("family")), failed
 
 
-def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True) -> DataFrame:
+def place(first: np.ndarray, address: tuple[np.ndarray, np.ndarray], tie: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """(table, steps) of the keys of one store by the rounds of duo_build; -1 for keys that fail."""
+    n = len(first)
+    table, arrived, steps = first.astype(np.int8), np.zeros(n, np.int32), np.zeros(n, np.int32)
+    open_rows = np.arange(n)
+    for r in range(1, 10 * most + 10):
+        held = np.flatnonzero(table >= 0)
+        at = np.where(table[held] == 0, address[0][held] * 2, address[1][held] * 2 + 1)
+        order = np.lexsort((tie[held], -arrived[held], at))
+        rows, at = held[order], at[order]
+        start = np.concatenate([[True], at[1:] != at[:-1]]) if len(at) else np.zeros(0, bool)
+        stays = rows[start][np.cumsum(start) - 1] if len(at) else rows
+        moved = ~start
+        if not moved.any():
+            break
+        open_rows = rows[moved]
+        steps[open_rows] = steps[stays[moved]] + 1
+        table[open_rows] = np.where(steps[open_rows] > most, -1, 1 - table[open_rows])
+        arrived[open_rows] = r
+    return table, steps
+
+
+def duo_build_local(df: DataFrame, key: str = "k", parts: int | None = None, ways: int = 4, rule: str = "lsb", integer: bool = True) -> tuple[DataFrame, tuple]:
+    """(layout, shape); layout (key, part, tbl, bucket, slot, steps, buckets, family, parts): one cuckoo store for each hash partition.
+
+    No eviction leaves its partition, so placement takes one pass instead of a round of shuffles for each
+    displacement. All stores have the same bucket count, twice what an even share of the keys asks for; keys that
+    still fail are left over with table -1. A partition's keys and addresses, not its values, are held in memory.
+    """
+    spark = df.sparkSession
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    keys = df.select(key).where(F.col(key).isNotNull()).distinct()
+    buckets = 2 * duo_buckets(-(-keys.count() // parts))
+    most, family = max(1, int(math.log2(buckets))), "xx"
+    a = duo_locate(F.col(key), buckets, ways, family, rule, integer)
+    slot = lambda t: (F.col(f"a.b{t}") * ways + F.col(f"a.s{t}")).alias(f"x{t}")
+    rows = keys.select(key, part_of(key, parts).alias("part"), a.alias("a")).select(key, "part", "a.tbl", slot(0), slot(1), key_hash(F.col(key), 0, family).alias("h"))
+
+    def run(batches):
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        t = pa.Table.from_batches(held).combine_chunks()
+        part, first, x0, x1, h = (np.asarray(t.column(c)) for c in range(1, 6))
+        shift = part.astype(np.int64) * buckets * ways
+        table, steps = place(first, (x0 + shift, x1 + shift), h, most)
+        x = np.where(table == 1, x1, x0)
+        out = {"part": part, "tbl": table.astype(np.int32), "bucket": x // ways, "slot": (x % ways).astype(np.int32), "steps": steps}
+        table_out = pa.Table.from_arrays([t.column(0), *map(pa.array, out.values())], names=[key, *out])
+        yield from table_out.to_batches(max_chunksize=10_000)
+
+    schema = f"`{key}` {df.schema[key].dataType.simpleString()}, part int, tbl int, bucket long, slot int, steps int"
+    placed = rows.repartitionById(parts, "part").mapInArrow(run, schema)
+    layout = placed.select("*", F.lit(buckets).cast("long").alias("buckets"), F.lit(family).alias("family"), F.lit(parts).alias("parts"))
+    return layout, (buckets, family, parts)
+
+
+def part_of(key: str, parts: int):
+    return F.pmod(F.xxhash64(key, F.lit("part")), F.lit(parts)).cast("int")
+
+
+def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True, shape: tuple | None = None) -> DataFrame:
     """Probe rows with the layout's other columns and `lookups`: 1 if found at the first try, 2 at the second.
 
     Two equi-joins on (table, bucket, slot, key); a key lives at one address, so their union has no row twice. Keys
-    that a full store left over (table -1) are looked up third. An empty layout matches nothing.
+    that a full store left over (table -1) are looked up third. An empty layout matches nothing. In a layout of local
+    stores the partition is part of the address. `shape` is (buckets, family, parts) where the caller knows it.
     """
-    shape = layout.select("buckets", "family").first()
-    buckets, family = shape if shape else (1, "portable")
+    local = "part" in layout.columns
+    if shape is None:
+        shape = layout.select("buckets", "family", *["parts"] * local).first() or (1, "portable", 1)
+    buckets, family = shape[0], shape[1]
     p = probe.withColumn("_a", duo_locate(F.col(key), buckets, ways, family, rule, integer))
-    held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", *ADDRESS)]
+    held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", "part", "parts", *ADDRESS)]
+    if local:
+        p = p.withColumn("_p", part_of(key, shape[2]))
     out = None
     for t in (0, 1, -1):
-        side = layout.where(F.col("tbl") == t).select(F.col(key).alias("_k"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *held)
+        side = layout.where(F.col("tbl") == t).select(F.col(key).alias("_k"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *[F.col("part").alias("_q")] * local, *held)
         match = p[key] == side["_k"]
         if t >= 0:
             match = match & (F.col(f"_a.b{t}") == side["_b"]) & (F.col(f"_a.s{t}") == side["_s"])
+        if local:
+            match = match & (F.col("_p") == F.col("_q"))
         lookups = F.lit(3).alias("lookups") if t < 0 else F.when(F.col("_a.tbl") == t, 1).otherwise(2).alias("lookups")
         if how == "inner":
             found = p.join(side, match).select(*probe.columns, *held, lookups)

@@ -103,8 +103,8 @@ def hash_join(build: DataFrame, probe: DataFrame, on: str, how: str = "inner", s
     if how in ("semi", "anti"):
         keys = build.select(on).where(F.col(on).isNotNull()).distinct()
         if store == "duo" and how == "semi":
-            layout = duo.duo_build(build, on)
-            return duo.duo_probe(layout, probe, on, how="semi")
+            layout, shape = duo.duo_build_local(build, on)
+            return duo.duo_probe(layout, probe, on, how="semi", shape=shape)
         return probe.join(keys, on, "left_semi" if how == "semi" else "left_anti")
     if output in ("count", "by_key"):
         return counted(build, probe, spec)
@@ -123,11 +123,11 @@ def hash_join(build: DataFrame, probe: DataFrame, on: str, how: str = "inner", s
 def _duo_join(build: DataFrame, probe: DataFrame, spec: JoinSpec, values: list[str]) -> DataFrame:
     """Probes the placed keys at two addresses, then fetches the vectors; outer rows by what was not found."""
     on = spec.on
-    layout = duo.duo_build(build, on)
+    layout, shape = duo.duo_build_local(build, on)
     vectors = vectorize(build, on, values, spec.max_len)
     store = layout.join(vectors, on)
     columns = [on, *(c for c in probe.columns if c != on)]
-    joined = duo.duo_probe(store, probe, on).select(*columns, "f", "vv")
+    joined = duo.duo_probe(store, probe, on, shape=shape).select(*columns, "f", "vv")
     if spec.output == "factorized":
         return joined
     pairs = inline_values(joined.drop("f")).select(*columns, *values)
@@ -143,8 +143,8 @@ def counted(build: DataFrame, probe: DataFrame, spec: JoinSpec) -> DataFrame:
     on = spec.on
     fp = frequencies(probe, on, "fp")
     if spec.store == "duo":
-        layout = duo.duo_build(build, on)
-        both = duo.duo_probe(layout.join(frequencies(build, on), on), fp, on)
+        layout, shape = duo.duo_build_local(build, on)
+        both = duo.duo_probe(layout.join(frequencies(build, on), on), fp, on, shape=shape)
     elif spec.store == "chain":
         b, p, keys = placed(build.select(on), fp, JoinSpec(**{**spec.__dict__, "output": "pairs"}), [])
         both = p.join(b, keys).withColumn("f", F.lit(1).cast("long"))

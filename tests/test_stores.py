@@ -99,6 +99,28 @@ def test_probe_after_a_failed_insert(spark, on_fail):
     assert got.count() == 200 and got.agg(F.max("lookups")).first()[0] <= (3 if on_fail == "stash" else 2)
 
 
+@pytest.mark.parametrize("parts", [1, 3])
+def test_local_stores(spark, parts):
+    keys = keyed(spark, [*range(300), -5, 2**40, 7, 7])
+    layout, shape = duo.duo_build_local(keys, "k", parts)
+    rows = layout.collect()
+    placed = [(r.part, r.tbl, r.bucket, r.slot) for r in rows if r.tbl >= 0]
+    assert len(rows) == 302 and len(set(placed)) == len(placed) >= 295
+    got = duo.duo_probe(layout, keys.select("k"), shape=shape)
+    assert got.count() == 304 and duo.duo_probe(layout, keys.select((F.col("k") + 1000).alias("k")), shape=shape).count() == 0
+
+
+def test_rounds_in_one_task_keep_the_invariants():
+    import numpy as np
+
+    r = np.random.default_rng(2)
+    for n, slots in ((1, 8), (200, 400), (200, 220), (0, 4)):
+        x = (r.integers(0, slots, n), r.integers(0, slots, n))
+        table, steps = duo.place(r.integers(0, 2, n), x, r.integers(0, 1 << 40, n), 8)
+        at = [(t, x[t][i]) for i, t in enumerate(table.tolist()) if t >= 0]
+        assert len(set(at)) == len(at) and (steps[table >= 0] <= 8).all()
+
+
 def test_first_table_rule(spark):
     even = keyed(spark, [2 * i for i in range(300)])
     assert {r.tbl: r["keys"] for r in cost.first_table_balance(even, "k").collect()} == {0: 300}
