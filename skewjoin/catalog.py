@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from skewjoin import registry
-from skewjoin.queries import generators, joinkinds, relational, streams  # noqa: F401
+from skewjoin.queries import experiments, generators, joinkinds, relational, sqlusers, streams  # noqa: F401
 
 
 def queries() -> dict[str, registry.Query]:
