@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 import zlib
 from collections.abc import Callable, Iterator
@@ -41,14 +42,37 @@ def slices(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         yield batch.slice(at, rows)
 
 
-def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str) -> DataFrame:
-    """mapInArrow of a function on small batches; `make` runs once in each task and returns that function.
-
-    Rows that Spark sends at once are bounded for the session, unless it has a bound of its own.
-    """
+def bound_batches(df: DataFrame) -> DataFrame:
+    """Bounds the rows that Spark sends to Python at once, unless the session has a bound of its own."""
     conf = df.sparkSession.conf
     if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) == 10_000:
         conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
+    return df
+
+
+def give_back() -> None:
+    """Returns freed memory of a worker to the machine; workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def map_batches(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """mapInArrow with bounded batches; the worker gives memory back when its task ends."""
+
+    def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return bound_batches(df).mapInArrow(bounded, schema)
+
+
+def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str) -> DataFrame:
+    """map_batches of a function on small parts of batches; `make` runs once in each task and returns that function."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = make()
@@ -58,9 +82,8 @@ def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Re
                     if (out := f(part)) is not None:
                         yield out
                     del part, out
-        pa.default_memory_pool().release_unused()
 
-    return df.mapInArrow(run, schema)
+    return map_batches(df, run, schema)
 
 
 class Scratch:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import Forest, Scratch, batch_of, components, parts
+from skewjoin.llm.common import Forest, Scratch, batch_of, components, map_batches, parts
 
 OUT = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("links", pa.int64())])
 
@@ -190,7 +190,7 @@ def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_
     filed = filed.withColumn("p", F.pmod(F.xxhash64("rep"), F.col("g")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
     dealt = filed.select("x", "y", F.least("p", "other").alias("i"), F.greatest("p", "other").alias("j"), (F.col("p") > F.col("other")).alias("second"), "rep", "many", "unit", "near")
     dealt = dealt.repartition(parts(spark), "x", "y", "i", "j").sortWithinPartitions("x", "y", "i", "j", "second", "rep")
-    found = scratch.save(dealt.mapInArrow(cells(threshold, short, shared), "src long, dst long, links long"))
+    found = scratch.save(map_batches(dealt, cells(threshold, short, shared), "src long, dst long, links long"))
     links = found.where("src = dst").groupBy("src").agg(F.sum("links").alias("links"))
     by_vector = good.select("vec_id", "v").join(distinct, "v").select("vec_id", "rep", "many")
     own = scratch.save(by_vector)

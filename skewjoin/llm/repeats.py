@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import Scratch, batch_of, parts
+from skewjoin.llm.common import Scratch, batch_of, map_batches, parts, slices
 
 BLOCK = 1 << 16
 LOW = np.uint64((1 << 17) - 1)
@@ -152,7 +152,7 @@ def first_pass(length: int, inner: int, buckets: int):
 
     def run(batches):
         hasher = Hasher(length, inner)
-        for b in batches:
+        for b in (part for whole in batches if whole.num_rows for part in slices(whole)):
             count: dict[bytes, int] = {}
             for t in b.column(0).to_pylist():
                 if t and len(t) * 4 >= length and len(raw := t.encode("utf-8", "surrogatepass")) >= length:
@@ -273,7 +273,7 @@ def by_text(batches) -> Iterator[tuple[bytes, bytes | None, dict[str, list[bytes
         yield tid, text, blobs
 
 
-def expand(length: int, inner: int, buckets: int, most: int = 1_000_000):
+def expand(length: int, inner: int, buckets: int, most: int = 400_000):
     """Single windows of runs whose anchor has several names."""
 
     def run(batches):
@@ -376,16 +376,16 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id",
     scratch = Scratch(spark, "repeats")
     buckets = parts(spark, 48)
     texts = docs.select(docs[text].cast("string").alias("text"))
-    entries = texts.mapInArrow(first_pass(length, inner, buckets), COLUMNS)
-    messages = scratch.save(entries.repartitionById(buckets, "bucket").mapInArrow(judge_runs(buckets), COLUMNS))
+    entries = map_batches(texts, first_pass(length, inner, buckets), COLUMNS)
+    messages = scratch.save(map_batches(entries.repartitionById(buckets, "bucket"), judge_runs(buckets), COLUMNS))
     shared = spark.sparkContext.broadcast(concerned(messages))
     ids = docs.schema[doc_id].dataType.simpleString()
-    rows = scratch.save(docs.select(docs[doc_id].alias("doc_id"), docs[text].cast("string").alias("text")).mapInArrow(second_pass(shared, length, buckets), f"doc_id {ids}, tid binary, n_bytes long, sha string, bucket int, packed binary"))
+    rows = scratch.save(map_batches(docs.select(docs[doc_id].alias("doc_id"), docs[text].cast("string").alias("text")), second_pass(shared, length, buckets), f"doc_id {ids}, tid binary, n_bytes long, sha string, bucket int, packed binary"))
     held = rows.where("packed is not null").select(F.lit("t").alias("kind"), "bucket", "tid", F.lit(None).cast("binary").alias("tids"), F.col("packed").alias("blob"))
     together = lambda m: held.union(m).repartitionById(buckets, "bucket").sortWithinPartitions("tid")
-    single = together(messages.where("kind = 'x'")).mapInArrow(expand(length, inner, buckets), COLUMNS)
-    more = scratch.save(single.repartitionById(buckets, "bucket").mapInArrow(judge_windows(buckets), COLUMNS))
-    result = scratch.save(together(messages.where("kind = 'r'").union(more)).mapInArrow(cut_out(length), "tid binary, n_removed long, n_spans long, kept_sha256 string"))
+    single = map_batches(together(messages.where("kind = 'x'")), expand(length, inner, buckets), COLUMNS)
+    more = scratch.save(map_batches(single.repartitionById(buckets, "bucket"), judge_windows(buckets), COLUMNS))
+    result = scratch.save(map_batches(together(messages.where("kind = 'r'").union(more)), cut_out(length), "tid binary, n_removed long, n_spans long, kept_sha256 string"))
     own = rows.select("doc_id", "tid", "n_bytes", "sha")
     out = own.join(result, "tid", "left")
     zero = F.lit(0).cast("long")
@@ -397,7 +397,7 @@ def second_pass(shared, length: int, buckets: int):
 
     def run(batches):
         bits = shared.value
-        for b in batches:
+        for b in (part for whole in batches if whole.num_rows for part in slices(whole)):
             done: set[bytes] = set()
             rows = []
             for t in b.column(1).to_pylist():

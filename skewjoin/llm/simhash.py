@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import Forest, Scratch, arrow_map, batch_of, components, parts, strings
+from skewjoin.llm.common import Forest, Scratch, arrow_map, batch_of, components, map_batches, parts, strings
 
 SEED = 42
 BITS = 64
@@ -127,7 +127,7 @@ def file_links(filed: DataFrame, radius: int, most: int = 512) -> DataFrame:
     cells = rows.select("key", F.least("p", "other").alias("i"), F.greatest("p", "other").alias("j"), (F.col("p") > F.col("other")).alias("second"), "fp")
     spark = filed.sparkSession
     dealt = cells.repartition(parts(spark), "key", "i", "j").sortWithinPartitions("key", "i", "j", "second", "fp")
-    return dealt.mapInArrow(_cells(radius), "src long, dst long")
+    return map_batches(dealt, _cells(radius), "src long, dst long")
 
 
 def _cells(radius: int):
