@@ -6,6 +6,7 @@ import hashlib
 
 import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
@@ -15,13 +16,13 @@ def portable(salt: str, k: int) -> int:
     return int(hashlib.md5(f"{salt}:{k}".encode()).hexdigest()[:13], 16)
 
 
-@pandas_udf("int")
+@pandas_udf(T.IntegerType())
 def duo_slot(h: pd.Series) -> pd.Series:
     """Slot of a hash in a four-slot bucket."""
     return ((h // (1 << 40)) % 4).astype("int32")
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def zipf_exponent(frequencies: pd.Series) -> float:
     """Slope of log frequency against log rank, sign turned: for groups whose frequencies fit one task."""
     import numpy as np
@@ -33,7 +34,7 @@ def zipf_exponent(frequencies: pd.Series) -> float:
     return float(-np.polyfit(np.log(np.arange(1, len(f) + 1)), np.log(f), 1)[0])
 
 
-@udtf(returnType="chunk int, vv array<bigint>")
+@udtf(returnType=T.StructType([T.StructField("chunk", T.IntegerType()), T.StructField("vv", T.ArrayType(T.LongType()))]))
 class VecChunks:
     """Cuts one vector of whole numbers into chunks of at most max_len values."""
 
@@ -42,7 +43,7 @@ class VecChunks:
             yield i // max(1, max_len), vv[i : i + max(1, max_len)]
 
 
-@udtf(returnType="tbl int, bucket bigint, slot int")
+@udtf(returnType=T.StructType([T.StructField("tbl", T.IntegerType()), T.StructField("bucket", T.LongType()), T.StructField("slot", T.IntegerType())]))
 class DuoProbe:
     """A key's two addresses, the first to be tried first."""
 

@@ -40,8 +40,9 @@ class JoinSpec:
 
 
 def row_bytes(df: DataFrame) -> int:
-    """Width of a row by Catalyst's default sizes of the column types."""
-    return 16 + sum(8 if f.dataType.typeName() in ("long", "double", "timestamp", "timestamp_ntz") else 4 if f.dataType.typeName() in ("integer", "float", "date", "boolean", "short", "byte") else 64 for f in df.schema.fields)
+    """Width of a row by the types of its columns; texts and nested values are taken as 64 bytes."""
+    width = {"long": 8, "double": 8, "timestamp": 8, "timestamp_ntz": 8, "integer": 4, "float": 4, "date": 4, "short": 2, "byte": 1, "boolean": 1}
+    return 16 + sum(width.get(f.dataType.typeName(), 64) for f in df.schema.fields)
 
 
 def broadcast_if_small(side: DataFrame, source: DataFrame, rows: int = BROADCAST_ROWS, limit: int = BROADCAST_BYTES) -> DataFrame:
