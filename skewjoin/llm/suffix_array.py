@@ -12,10 +12,14 @@ repeated substrings uses repeats.py.
 
 from __future__ import annotations
 
+import hashlib
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import Scratch, parts
+from skewjoin.llm.common import Scratch, arrow_map, batch_of, parts
 
 #: Empty places after each document, so that a triple never reaches the next one.
 GAP = 3
@@ -92,3 +96,32 @@ def repeated_starts(spark: SparkSession, docs: DataFrame, length: int, doc_id: s
     spots = line.select("doc_id", "start", "k", "x", F.explode(F.array(F.col("k") - 1, F.col("k"))).alias("pair"))
     same = spots.groupBy("pair").agg(F.min("x").alias("a"), F.max("x").alias("b"), F.count(F.lit(1)).alias("n")).where("n = 2 and a = b").select("pair")
     return spots.join(same, "pair").select("doc_id", "start").distinct()
+
+
+def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400) -> DataFrame:
+    """The columns of repeats.remove_repeats by suffix order; ids must be distinct and not null.
+
+    A document's repeated starts come together in one row, so they are bounded by its length.
+    """
+    starts = repeated_starts(spark, docs, length, doc_id, text).groupBy("doc_id").agg(F.sort_array(F.collect_list("start")).alias("starts"))
+    rows = docs.select(docs[doc_id].alias("doc_id"), docs[text].cast("string").alias("text")).join(starts, "doc_id", "left")
+    kinds = [("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())]
+
+    def make():
+        def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+            out = []
+            for t, found in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                raw = (t or "").encode("utf-8", "surrogatepass")
+                gone = np.zeros(len(raw) + 2, np.int64)
+                if found:
+                    at = np.array(found)
+                    np.add.at(gone, at, 1)
+                    np.add.at(gone, at + length, -1)
+                covered = np.concatenate([[False], np.cumsum(gone)[: len(raw)] > 0])
+                kept = np.frombuffer(raw, np.uint8)[~covered[1:]].tobytes()
+                out.append((len(raw), int(covered.sum()), int((covered[1:] & ~covered[:-1]).sum()), hashlib.sha256(kept).hexdigest()))
+            return batch_of(pa.schema([("doc_id", batch.column(0).type), *kinds]), batch.column(0), *map(list, zip(*out)))
+
+        return run
+
+    return arrow_map(rows, make, f"doc_id {docs.schema[doc_id].dataType.simpleString()}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

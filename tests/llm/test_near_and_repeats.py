@@ -133,3 +133,11 @@ def test_neighbours_in_suffix_order(spark):
     got = {(r.doc_id, r.start) for r in suffix_array.repeated_starts(spark, helpers.documents(spark, list(enumerate(texts))), 4).collect()}
     n = Counter(t[i : i + 4] for t in texts for i in range(len(t) - 3))
     assert got == {(d, i) for d, t in enumerate(texts) for i in range(len(t) - 3) if n[t[i : i + 4]] > 1}
+
+
+def test_both_routes_give_the_same(spark):
+    texts = ["abcabcabc" * 2, "xxabcabcabcyy", None, "", "zzz", "abcabcabc" * 2]
+    d = helpers.documents(spark, list(enumerate(texts)))
+    got = {r.doc_id: tuple(r)[1:] for r in suffix_array.remove_repeats(spark, d, length=6).collect()}
+    assert got == dict(enumerate(repeats.brute_force(texts, 6)))
+    assert got == {r.doc_id: tuple(r)[1:] for r in repeats.remove_repeats(spark, d, length=6).collect()}
