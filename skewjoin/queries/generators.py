@@ -8,10 +8,11 @@ from skewjoin.functions.hashing import bucket_of, duo_buckets, duo_locate, duo_l
 from skewjoin.operators import duo
 from skewjoin.operators.joins import ALL_CONFIGS, CONFIGS, CONFIGS_CROSS, CONFIGS_LEGACY, factorized, hash_join
 from skewjoin.operators.kernels import kernel_join
+from skewjoin.operators.stores import layout_bytes
 from skewjoin.plans import advisor, cost, locality
 from skewjoin.plans import profile as profiles
 from skewjoin.registry import register
-from skewjoin.sources.datagen import ORDERS, SETS, make, make_sql
+from skewjoin.sources.datagen import ORDERS, SETS, make, make_sql, numbered, one_bucket_keys, parity_keys, uniform_keys
 from skewjoin.sources.tables import literal, load
 
 PARTS, BUCKETS = 16, 1024
@@ -221,3 +222,20 @@ for _s in ("sequential_1n", "near_repeat_1n", "gauss_mn", "zipf_mn"):
 register("profile_match_rate", make_sql("gauss_1n") + " SELECT count(*) AS rows, sum(CASE WHEN o_custkey IN (SELECT k FROM probe) THEN 1 ELSE 0 END)::BIGINT AS matched FROM orders")(lambda spark, d: profiles.match_rate(make(spark, d, "gauss_1n")[1], load(spark, d, "orders", ["o_custkey"]).select(F.col("o_custkey").alias("k")), "k"))
 register("profile_zipf_exponent", make_sql("zipf_mn") + ", f AS (SELECT k, count(*) AS f FROM build GROUP BY k ORDER BY f DESC, k LIMIT 100), r AS (SELECT f, row_number() OVER (ORDER BY f DESC, k) AS r FROM f) SELECT round(-regr_slope(ln(f), ln(r)), 4) AS exponent FROM r")(lambda spark, d: profiles.zipf_exponent(make(spark, d, "zipf_mn")[0], "k"))
 register("profile_sketch")(lambda spark, d: profiles.sketch(load(spark, d, "lineitem", ["l_partkey"]), "l_partkey"))
+
+# --- key sets for throughput and worst cases, widths, hash families, sizes ----------------------------------------
+
+for _odd in (0, 1):
+    register(f"gen_parity_{_odd}", f"SELECT 2 * o_orderkey + {_odd} AS k, o_orderkey AS ord FROM orders")(lambda spark, d, o=_odd: parity_keys(numbered(spark, d), o))
+    register(f"duo_parity_{_odd}_stored", "SELECT count(*) AS n FROM orders")(lambda spark, d, o=_odd: duo.duo_build(parity_keys(numbered(spark, d), o), "k").agg(F.count(F.lit(1)).alias("n")))
+    register(f"cost_balance_parity_{_odd}", f"SELECT {_odd} AS tbl, count(*) AS keys FROM orders")(lambda spark, d, o=_odd: cost.first_table_balance(parity_keys(numbered(spark, d), o), "k"))
+register("gen_one_bucket", "SELECT 64 * o_orderkey AS k, o_orderkey AS ord FROM orders")(lambda spark, d: one_bucket_keys(numbered(spark, d), 64))
+register("cost_one_bucket_chain", "SELECT 64::BIGINT * o_orderkey % 64 AS bucket, count(*) AS n FROM orders GROUP BY 1")(lambda spark, d: one_bucket_keys(numbered(spark, d), 64).groupBy(bucket_of(F.col("k"), 64).alias("bucket")).agg(F.count(F.lit(1)).alias("n")))
+register("gen_uniform_keys", f"SELECT {u_sql('uk', 'o_orderkey')} % (SELECT count(*) FROM orders) + 1 AS k, o_orderkey AS ord FROM orders")(lambda spark, d: (lambda rows: uniform_keys(rows, rows.count()))(numbered(spark, d)))
+for _ways in (1, 2, 8):
+    register(f"duo_ways_{_ways}", MN + " SELECT count(DISTINCT k) AS n FROM build")(lambda spark, d, w=_ways: _layout(spark, d, ways=w, buckets=4 * duo_buckets(20_000) // w).agg(F.count(F.lit(1)).alias("n")))
+for _family in ("xx", "murmur3"):
+    register(f"duo_family_{_family}", MN + " SELECT count(DISTINCT k) AS n FROM build")(lambda spark, d, f=_family: _layout(spark, d, family=f).agg(F.count(F.lit(1)).alias("n")))
+register("duo_local_stored", MN + " SELECT count(DISTINCT k) AS n, sum(DISTINCT k)::BIGINT AS key_sum FROM build")(lambda spark, d: duo.duo_build_local(make(spark, d, "gauss_mn")[0], "k")[0].agg(F.count(F.lit(1)).alias("n"), F.sum("k").alias("key_sum")))
+register("duo_steps_bounded", "SELECT TRUE AS bounded")(lambda spark, d: _layout(spark, d).agg((F.max("steps") <= F.log2(F.max("buckets"))).alias("bounded")))
+register("cost_layout_bytes", MN + ", s AS (SELECT count(*) AS n, count(DISTINCT k) AS u FROM build) SELECT n * 24 AS chain, u * 48 + n * 8 AS vecchain, 32768 * 40 + n * 8 AS duo FROM s")(lambda spark, d: make(spark, d, "gauss_mn")[0].agg(F.count(F.lit(1)).alias("n"), F.count_distinct("k").alias("u")).select(*(c.alias(name) for name, c in layout_bytes(F.col("n"), F.col("u"), F.lit(32768)).items())))
