@@ -135,9 +135,10 @@ def part_of(key: str, parts: int):
 def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True, shape: tuple | None = None) -> DataFrame:
     """Probe rows with the layout's other columns and `lookups`: 1 if found at the first try, 2 at the second.
 
-    Two equi-joins on (table, bucket, slot, key); a key lives at one address, so their union has no row twice. Keys
-    that a full store left over (table -1) are looked up third. An empty layout matches nothing. In a layout of local
-    stores the partition is part of the address. `shape` is (buckets, family, parts) where the caller knows it.
+    One equi-join on the key whose match must lie at one of the probe's two addresses; a key lives at one address, so
+    no row comes twice, and the layout is made once. Keys that a full store left over (table -1) are looked up third.
+    An empty layout matches nothing. In a layout of local stores the partition is part of the address. `shape` is
+    (buckets, family, parts) where the caller knows it.
     """
     local = "part" in layout.columns
     if shape is None:
@@ -147,21 +148,15 @@ def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4
     held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", "part", "parts", *ADDRESS)]
     if local:
         p = p.withColumn("_p", part_of(key, shape[2]))
-    out = None
-    for t in (0, 1, -1):
-        side = layout.where(F.col("tbl") == t).select(F.col(key).alias("_k"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *[F.col("part").alias("_q")] * local, *held)
-        match = p[key] == side["_k"]
-        if t >= 0:
-            match = match & (F.col(f"_a.b{t}") == side["_b"]) & (F.col(f"_a.s{t}") == side["_s"])
-        if local:
-            match = match & (F.col("_p") == F.col("_q"))
-        lookups = F.lit(3).alias("lookups") if t < 0 else F.when(F.col("_a.tbl") == t, 1).otherwise(2).alias("lookups")
-        if how == "inner":
-            found = p.join(side, match).select(*probe.columns, *held, lookups)
-        else:
-            found = p.join(side, match, "left_semi").select(*probe.columns)
-        out = found if out is None else out.unionByName(found)
-    return out
+    side = layout.select(F.col(key).alias("_k"), F.col("tbl").alias("_t"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *[F.col("part").alias("_q")] * local, *held)
+    at = lambda t: (F.col("_t") == t) & (F.col(f"_a.b{t}") == F.col("_b")) & (F.col(f"_a.s{t}") == F.col("_s"))
+    match = (p[key] == side["_k"]) & (at(0) | at(1) | (F.col("_t") == -1))
+    if local:
+        match = match & (F.col("_p") == F.col("_q"))
+    if how != "inner":
+        return p.join(side, match, "left_semi").select(*probe.columns)
+    lookups = F.when(F.col("_t") < 0, 3).when(F.col("_a.tbl") == F.col("_t"), 1).otherwise(2).alias("lookups")
+    return p.join(side, match).select(*probe.columns, *held, lookups)
 
 
 def duo_find(layout: DataFrame, keys: DataFrame, key: str = "k") -> DataFrame:
