@@ -42,3 +42,26 @@ def test_pieces_of_a_file_give_the_same(spark):
     d = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
     one, many = (sorted(map(tuple, D.near_duplicates(spark, d, pivots=8, most=m).collect())) for m in (10_000, 16))
     assert one == many
+
+
+def test_dense_group_of_distinct_vectors(spark):
+    r = np.random.default_rng(7)
+    x = r.standard_normal((1500, 64))
+    x[:700] = x[0] + 0.204 * r.standard_normal((700, 64))
+    ids = list(range(len(x)))
+    d = spark.createDataFrame([(i, v.tolist()) for i, v in zip(ids, x)], "vec_id long, embedding array<double>")
+    want = truth(ids, x, 0.9)
+    got = {q.vec_id: q for q in D.near_duplicates(spark, d, pivots=150).collect()}
+    assert all(got[i].n_links <= want[i][0] for i in ids)
+    assert sum(g.n_links for g in got.values()) >= 0.98 * sum(w[0] for w in want.values())
+    assert all(got[i].component_id == want[i][1] for i in ids)
+
+
+def test_large_pieces_and_each_length(spark):
+    r = np.random.default_rng(9)
+    x = [*(r.standard_normal(8) + 0.1 * r.standard_normal((150, 8))), *(r.standard_normal(5) + 0.1 * r.standard_normal((90, 5))), np.ones(3)]
+    d = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    one, many = (sorted(map(tuple, D.near_duplicates(spark, d, most=m).collect())) for m in (10_000, 8))
+    assert one == many
+    want = truth(range(150), np.array(x[:150]), 0.9) | {150 + i: (n, 150 + c) for i, (n, c) in truth(range(90), np.array(x[150:240]), 0.9).items()} | {240: (0, 240)}
+    assert {i: (n, c) for i, n, c, _ in one} == want
