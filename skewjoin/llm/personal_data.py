@@ -24,7 +24,8 @@ IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 DIGIT = re.compile(r"[0-9]")
-TOKEN = re.compile(r"\S+")
+#: Runs of signs that are no white space of any kind, with a digit or an at sign; read once from the left.
+TOKEN = re.compile(r"(?<!\S)[^\s0-9@]*+[0-9@]\S*")
 
 
 def luhn(digits: str) -> bool:
@@ -104,14 +105,8 @@ def mentions(text: str) -> list[tuple[int, int, str | None, list[str]]]:
             taken = e
     spots = iter([*((s, e) for s, e, *_ in out), (len(text) + 1, len(text) + 1)])
     s, e = next(spots)
-    last_end = 0
-    for d in DIGIT.finditer(text) if DIGIT.search(text) else ():
-        if d.start() < last_end:
-            continue
-        a = max(text.rfind(c, 0, d.start()) for c in " \n\t\r") + 1
-        m = TOKEN.match(text, a)
-        last_end = m.end()
-        while e <= a:
+    for m in TOKEN.finditer(text) if "@" in text or DIGIT.search(text) else ():
+        while e <= m.start():
             s, e = next(spots)
         if s < m.end():
             continue

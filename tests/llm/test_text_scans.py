@@ -59,6 +59,29 @@ def test_patterns_find_unseen_identifiers(spark):
     assert got[3].spans == "email:16:34" and got[3].base_sha256 == hashlib.sha256(b"email:16:34").hexdigest()
 
 
+@pytest.mark.parametrize("gap", [" ", "\n", "\u00a0", "\x0c", "\x0b", "\x85", "\u2009", "\u3000", " \u00a0", "\n\x0c", "\u2009 "])
+def test_identifiers_after_any_white_space(gap):
+    token = "K-9921-88"
+    at = len("ref" + gap)
+    found = (at, at + len(token), None, ["ref _"])
+    assert personal_data.mentions(f"ref{gap}{token}{gap}end") == [found]
+    assert personal_data.mentions(f"x9 ref{gap}{token}") == [(at + 3, at + 3 + len(token), None, ["ref _"])]
+    assert personal_data.mentions(f"{gap}{token}")[0][:2] == (len(gap), len(gap) + len(token))
+
+
+def test_identifiers_without_digits():
+    assert personal_data.mentions("write to max@firma, now") == [(9, 18, None, ["to _", "write to _"])]
+    assert personal_data.mentions("a" * 200_000 + " @ at") == []
+
+
+def test_unseen_identifiers_behind_no_break_spaces(spark):
+    texts = [f"please mail to{g}user{chr(97 + i)}@mail.example.org now" for g in " \u00a0\x0c" for i in range(12)]
+    texts.append("please mail to\u00a0max@firma now")
+    d = helpers.documents(spark, list(enumerate(texts)))
+    got = {x.doc_id: x.spans for x in personal_data.find_personal_data(spark, d).collect()}
+    assert got[len(texts) - 1] == "ctx_email:15:24"
+
+
 def test_clauses_not_words():
     g = toxicity.Grammar({"idiot$": 4.0}, coefficients=(-4.0, 1.5, 0.0))
     m = g.machine()
