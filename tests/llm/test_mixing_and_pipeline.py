@@ -1,9 +1,11 @@
 from __future__ import annotations
 
+import random
+
 import helpers
 import oracle
 
-from skewjoin.llm import mixing, queries
+from skewjoin.llm import mixing, queries, shingle_dedup
 from skewjoin.llm.common import table
 
 
@@ -57,3 +59,39 @@ def test_stages_on_awkward_rows(spark, sf):
     for _, stage in corpus_pipeline.STAGES:
         e = stage(spark, e, sf)
     assert e.count() == 0
+
+
+def jaccard_components(rows, words=5):
+    sets = {i: {tuple(w[k : k + words]) for k in range(max(1, len(w) - words + 1))} if (w := (t or "").lower().split()) else set() for i, t in rows}
+    up = {i: i for i in sets}
+
+    def find(a):
+        while up[a] != a:
+            a = up[a]
+        return a
+
+    for a in sets:
+        for b in sets:
+            if a < b and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                up[max(find(a), find(b))] = min(find(a), find(b))
+    return {i: find(i) for i in sets}
+
+
+def test_near_copies_of_five_words(spark):
+    import corpus_pipeline
+
+    r = random.Random(11)
+    rows = [(0, None), (1, " "), (2, "a b"), (3, "A  b"), (4, "a c")]
+    for g in range(30):
+        base = [f"w{r.randrange(5000)}" for _ in range(120)]
+        for _ in range(6 if g else 150):  # words changed near the end and anywhere: similarities on both sides of 0.8
+            w = list(base)
+            for _ in range(r.randint(0, 3)):
+                w[r.randrange(120)] = f"x{r.randrange(50)}"
+            rows.append((len(rows), " ".join(w[: r.randint(108, 120)])))
+    want = jaccard_components(rows)
+    assert len(set(want.values())) < len(rows)
+    d = helpers.documents(spark, rows)
+    for most in (256, 16):
+        assert {x.doc_id: x.component_id for x in shingle_dedup.near_duplicates(spark, d, most=most).collect()} == want
+    assert {x.doc_id for x in corpus_pipeline.drop_near_duplicates(spark, d, "").collect()} == set(want.values())
