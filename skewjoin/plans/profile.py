@@ -26,14 +26,15 @@ def order_share(df: DataFrame, key: str, order: str = "ord") -> DataFrame:
     return pairs.agg(count(F.col("k") > F.col("last")).alias("ups"), count(F.col("k") < F.col("last")).alias("downs"))
 
 
-def sketch(df: DataFrame, key: str, share: float = 0.001, seed: int = 1) -> DataFrame:
-    """What profile() says, from one pass with a distinct-count sketch and a hash sample: (n, u_about, sample_max_f).
+def sketch(df: DataFrame, key: str) -> DataFrame:
+    """What profile() says of size and skew without the order: (n, u_about, sample_max_f).
 
-    For tables on which an exact count by key would be a shuffle of its own.
+    The number of keys comes from a sketch. The largest frequency, named sample_max_f, is exact over all rows: counts
+    combine before the shuffle, so a hot key sends one row from each task.
     """
     total = df.agg(F.count(key).alias("n"), F.approx_count_distinct(key, 0.02).alias("u_about"))
-    some = df.where(F.pmod(F.xxhash64(key, F.lit(seed)), F.lit(1_000_000)) < int(share * 1_000_000)).groupBy(key).agg(F.count(F.lit(1)).alias("f"))
-    return total.join(F.broadcast(some.agg(F.coalesce(F.max("f"), F.lit(0)).alias("sample_max_f"))))
+    f = df.where(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("f"))
+    return total.join(F.broadcast(f.agg(F.coalesce(F.max("f"), F.lit(0)).alias("sample_max_f"))))
 
 
 def zipf_exponent(df: DataFrame, key: str, top: int = 100) -> DataFrame:

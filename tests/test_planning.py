@@ -87,3 +87,10 @@ def test_workloads(spark, sf, wid):
     else:
         k = ("all", "far_jumps")
         assert v[("zipf_1n", "shuffled", *k)] > v[("zipf_1n", "ordered", *k)]
+
+
+def test_sketch_sees_one_hot_key(spark):
+    d = spark.range(3000).selectExpr("CASE WHEN id % 3 = 0 THEN 7 WHEN id % 100 = 1 THEN null ELSE id + 10000 END AS k")
+    got = profile.sketch(d, "k").collect()[0]
+    assert got.sample_max_f == 1000 and got.n == 2980
+    assert profile.sketch(d.where("false"), "k").collect()[0].sample_max_f == 0
