@@ -8,13 +8,17 @@ every run, keeps each key in one of its two addresses and never two keys at one.
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from skewjoin.functions.hashing import duo_buckets, duo_locate, key_hash
+from skewjoin.operators.partitioning import PART
+from skewjoin.operators.sizes import Size, size_of
 from skewjoin.sources.scratch import Scratch
 
 ADDRESS = ["tbl", "bucket", "slot"]
@@ -93,70 +97,163 @@ def place(first: np.ndarray, address: tuple[np.ndarray, np.ndarray], tie: np.nda
     return table, steps
 
 
-def duo_build_local(df: DataFrame, key: str = "k", parts: int | None = None, ways: int = 4, rule: str = "lsb", integer: bool = True) -> tuple[DataFrame, tuple]:
-    """(layout, shape); layout (key, part, tbl, bucket, slot, steps, buckets, family, parts): one cuckoo store for each hash partition.
+#: Bytes of a build side that one local store takes.
+STORE_BYTES = 32 << 20
+ADDR, FIRST, SECOND = "_sj_addr", "_sj_first", "_sj_second"
 
-    No eviction leaves its partition, so placement takes one pass instead of a round of shuffles for each
-    displacement. All stores have the same bucket count, twice what an even share of the keys asks for; keys that
-    still fail are left over with table -1. A partition's keys and addresses, not its values, are held in memory.
+
+@dataclass(frozen=True)
+class Shape:
+    """What a probe has to know of local stores: their number, the buckets of each, and whether keys are whole numbers."""
+
+    parts: int
+    buckets: int
+    integer: bool
+    ways: int = 4
+    rule: str = "lsb"
+    family: str = "xx"
+
+
+def whole(df: DataFrame, key: str) -> bool:
+    return df.schema[key].dataType.typeName() in ("byte", "short", "integer", "long")
+
+
+def parts_for(spark: SparkSession, size: Size) -> int:
+    """Local stores for a build side: a few in a small one, else one for STORE_BYTES and for each task at least."""
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return max(1, min(tasks, size.rows // 20_000)) if size.small() else max(tasks, -(-size.bytes // STORE_BYTES))
+
+
+def buckets_for(size: Size, parts: int) -> int:
+    """Buckets of a local store at a load of an eighth at most; free slots cost nothing here, so rows stand for keys and
+    estimated sizes get eight times as many."""
+    return 2 * duo_buckets(-(-size.rows * (1 if size.exact else 8) // parts))
+
+
+def addresses(key: str, shape: Shape) -> tuple[Column, Column]:
+    """A key's addresses in its local store, (table, bucket, slot) in one long, in the order in which they are tried."""
+    a = duo_locate(F.col(key), shape.buckets, shape.ways, shape.family, shape.rule, shape.integer)
+    at = [(F.lit(t) * shape.buckets + a[f"b{t}"]) * shape.ways + a[f"s{t}"] for t in (0, 1)]
+    return F.when(a["tbl"] == 0, at[0]).otherwise(at[1]), F.when(a["tbl"] == 0, at[1]).otherwise(at[0])
+
+
+def stored(rows: DataFrame, key: str, shape: Shape) -> DataFrame:
+    """rows (with the number of their local store in PART) and the address ADDR at which their key lives.
+
+    Placement takes one pass, as no eviction leaves a store. Rows with one key (chunks of its vector) share its address.
+    A key that finds no place within log2 of the buckets stays at its first address beside that slot's owner, so two
+    lookups always do. A task holds one local store at a time besides the batch it reads.
     """
-    spark = df.sparkSession
-    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    keys = df.select(key).where(F.col(key).isNotNull()).distinct()
-    buckets = 2 * duo_buckets(-(-keys.count() // parts))
-    most, family = max(1, int(math.log2(buckets))), "xx"
-    a = duo_locate(F.col(key), buckets, ways, family, rule, integer)
-    slot = lambda t: (F.col(f"a.b{t}") * ways + F.col(f"a.s{t}")).alias(f"x{t}")
-    rows = keys.select(key, part_of(key, parts).alias("part"), a.alias("a")).select(key, "part", "a.tbl", slot(0), slot(1), key_hash(F.col(key), 0, family).alias("h"))
+    first, second = addresses(key, shape)
+    low = lambda t: key_hash(F.col(key), t, shape.family)
+    tasks = min(shape.parts, max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    names = rows.columns
+    work = rows.select("*", first.alias(FIRST), second.alias(SECOND), low(0).alias("_sj_h0"), low(1).alias("_sj_h1"))
+    work = work.repartitionById(tasks, F.pmod(F.col(PART), F.lit(tasks)).cast("int")).sortWithinPartitions(PART, "_sj_h0", "_sj_h1")
+    most = max(1, int(math.log2(shape.buckets)))
+    half = shape.buckets * shape.ways
+
+    def settle(t: pa.Table) -> pa.Table:
+        part, x, y, h0, h1 = (np.asarray(t.column(c).combine_chunks()).astype(np.int64) for c in (PART, FIRST, SECOND, "_sj_h0", "_sj_h1"))
+        new = np.ones(len(part), bool)
+        new[1:] = (part[1:] != part[:-1]) | (h0[1:] != h0[:-1]) | (h1[1:] != h1[:-1])
+        shift = part[new] * (2 * half)
+        start = (x[new] >= half).astype(np.int8)
+        at = [np.where(start == table, x[new], y[new]) for table in (0, 1)]
+        table, _ = place(start, (at[0] + shift, at[1] + shift), h0[new], most)
+        home = np.where(table == 0, at[0], np.where(table == 1, at[1], x[new]))
+        return t.select(names).append_column(ADDR, pa.array(home[np.cumsum(new) - 1], pa.int64()))
 
     def run(batches):
-        held = [b for b in batches if b.num_rows]
-        if not held:
-            return
-        t = pa.Table.from_batches(held).combine_chunks()
-        part, first, x0, x1, h = (np.asarray(t.column(c)) for c in range(1, 6))
-        shift = part.astype(np.int64) * buckets * ways
-        table, steps = place(first, (x0 + shift, x1 + shift), h, most)
-        x = np.where(table == 1, x1, x0)
-        out = {"part": part, "tbl": table.astype(np.int32), "bucket": x // ways, "slot": (x % ways).astype(np.int32), "steps": steps}
-        table_out = pa.Table.from_arrays([t.column(0), *map(pa.array, out.values())], names=[key, *out])
-        yield from table_out.to_batches(max_chunksize=10_000)
-
-    schema = f"`{key}` {df.schema[key].dataType.simpleString()}, part int, tbl int, bucket long, slot int, steps int"
-    placed = rows.repartitionById(parts, "part").mapInArrow(run, schema)
-    layout = placed.select("*", F.lit(buckets).cast("long").alias("buckets"), F.lit(family).alias("family"), F.lit(parts).alias("parts"))
-    return layout, (buckets, family, parts)
-
-
-def part_of(key: str, parts: int):
+        held: list[pa.RecordBatch] = []
+        n = 0
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held.append(b)
+            n += b.num_rows
+            if n < 200_000:
+                continue
+            t = pa.Table.from_batches(held)
+            part = np.asarray(t.column(PART).combine_chunks())
+            whole_parts = int(np.searchsorted(part, part[-1]))
+            if whole_parts:
+                yield from settle(t.slice(0, whole_parts)).to_batches(max_chunksize=10_000)
+                held = t.slice(whole_parts).combine_chunks().to_batches()
+                n -= whole_parts
+        if held:
+            yield from settle(pa.Table.from_batches(held)).to_batches(max_chunksize=10_000)
+
+    schema = T.StructType([*rows.schema.fields, T.StructField(ADDR, T.LongType())])
+    return work.mapInArrow(run, schema)
+
+
+def two_lookups(store: DataFrame, probe: DataFrame, key: str, shape: Shape, held: list[str], broadcast: bool) -> DataFrame:
+    """All probe rows with the store's `held` columns (null: not found) and `_sj_lookups`: 1 or 2 slots read.
+
+    The first lookup asks for the key at its first address; only rows that miss there ask at the second. Both sides have
+    PART. Without broadcast each side of local stores is dealt out by PART once, for both lookups.
+    """
+    first, second = addresses(key, shape)
+    tasks = min(shape.parts, max(1, int(probe.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    task = F.pmod(F.coalesce(F.col(PART), F.lit(0)), F.lit(tasks)).cast("int")
+    rows = probe.withColumn("_sj_task", task).withColumn(FIRST, first).withColumn(SECOND, second)
+    side = store.withColumn("_sj_task", task)
+    if deal := not broadcast and shape.parts > 1:
+        rows, side = rows.repartitionById(tasks, "_sj_task"), side.repartitionById(tasks, "_sj_task")
+    on = ["_sj_task", PART, ADDR, key]
+
+    def at(rows: DataFrame, address: str, n: int) -> DataFrame:
+        slot = side.select(*[F.col(c).alias(f"{c}_{n}") for c in (*on, *held)], F.lit(n).alias(f"_sj_hit_{n}"))
+        slot = F.broadcast(slot) if broadcast else slot.hint("shuffle_hash") if deal else slot
+        same = (rows[key] == slot[f"{key}_{n}"]) & (rows[PART] == slot[f"{PART}_{n}"]) & (rows[address] == slot[f"{ADDR}_{n}"])
+        if deal:
+            same = same & (rows["_sj_task"] == slot[f"_sj_task_{n}"])
+        return rows.join(slot, same, "left").drop(*[f"{c}_{n}" for c in on])
+
+    rows = at(rows, FIRST, 1)
+    rows = at(rows.withColumn(SECOND, F.when(F.col("_sj_hit_1").isNull(), F.col(SECOND))), SECOND, 2)
+    got = [F.coalesce(f"{c}_1", f"{c}_2").alias(c) for c in held]
+    return rows.select(*[c for c in probe.columns if c != PART], *got, F.when(F.col("_sj_hit_1") == 1, 1).otherwise(2).alias("_sj_lookups"))
+
+
+def duo_build_local(df: DataFrame, key: str = "k", parts: int | None = None, rule: str = "lsb") -> tuple[DataFrame, Shape]:
+    """(layout, shape): the distinct non-null keys in local cuckoo stores: (key, part, tbl, bucket, slot)."""
+    size = size_of(df.select(key))
+    parts = parts or parts_for(df.sparkSession, size)
+    shape = Shape(parts, buckets_for(size, parts), whole(df, key), rule=rule)
+    keys = df.select(key).where(F.col(key).isNotNull()).distinct().withColumn(PART, part_of(key, parts))
+    at, half = F.col(ADDR), shape.buckets * shape.ways
+    out = stored(keys, key, shape).select(key, F.col(PART).alias("part"), F.floor(at / half).cast("int").alias("tbl"), F.floor(F.pmod(at, F.lit(half)) / shape.ways).alias("bucket"), F.pmod(at, F.lit(shape.ways)).cast("int").alias("slot"))
+    return out, shape
+
+
+def part_of(key: str, parts: int) -> Column:
     return F.pmod(F.xxhash64(key, F.lit("part")), F.lit(parts)).cast("int")
 
 
-def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True, shape: tuple | None = None) -> DataFrame:
+def duo_probe(layout: DataFrame, probe: DataFrame, key: str = "k", ways: int = 4, rule: str = "lsb", how: str = "inner", integer: bool = True, shape: Shape | tuple | None = None) -> DataFrame:
     """Probe rows with the layout's other columns and `lookups`: 1 if found at the first try, 2 at the second.
 
-    One equi-join on the key whose match must lie at one of the probe's two addresses; a key lives at one address, so
-    no row comes twice, and the layout is made once. Keys that a full store left over (table -1) are looked up third.
-    An empty layout matches nothing. In a layout of local stores the partition is part of the address. `shape` is
-    (buckets, family, parts) where the caller knows it.
+    Two joins on (table, bucket, slot) and key: the second asks only for rows that missed at the first. Keys that a full
+    store left over (table -1) are looked up third. An empty layout matches nothing. For a layout of local stores give the
+    shape that came with it. how: inner or semi.
     """
-    local = "part" in layout.columns
-    if shape is None:
-        shape = layout.select("buckets", "family", *["parts"] * local).first() or (1, "portable", 1)
-    buckets, family = shape[0], shape[1]
-    p = probe.withColumn("_a", duo_locate(F.col(key), buckets, ways, family, rule, integer))
-    held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", "part", "parts", *ADDRESS)]
-    if local:
-        p = p.withColumn("_p", part_of(key, shape[2]))
-    side = layout.select(F.col(key).alias("_k"), F.col("tbl").alias("_t"), F.col("bucket").alias("_b"), F.col("slot").alias("_s"), *[F.col("part").alias("_q")] * local, *held)
-    at = lambda t: (F.col("_t") == t) & (F.col(f"_a.b{t}") == F.col("_b")) & (F.col(f"_a.s{t}") == F.col("_s"))
-    match = (p[key] == side["_k"]) & (at(0) | at(1) | (F.col("_t") == -1))
-    if local:
-        match = match & (F.col("_p") == F.col("_q"))
-    if how != "inner":
-        return p.join(side, match, "left_semi").select(*probe.columns)
-    lookups = F.when(F.col("_t") < 0, 3).when(F.col("_a.tbl") == F.col("_t"), 1).otherwise(2).alias("lookups")
-    return p.join(side, match).select(*probe.columns, *held, lookups)
+    held = [c for c in layout.columns if c not in (key, "steps", "buckets", "family", "part", *ADDRESS)]
+    if isinstance(shape, Shape):
+        store, probe_in, left_over = layout.withColumn(PART, F.col("part")), probe.withColumn(PART, part_of(key, shape.parts)), False
+    else:
+        buckets, family = shape or layout.select("buckets", "family").first() or (1, "portable")
+        shape = Shape(1, buckets, integer, ways, rule, family)
+        store, probe_in = layout.withColumn(PART, F.lit(0)), probe.withColumn(PART, F.lit(0))
+        left_over = layout.where("tbl < 0").limit(1).count() > 0
+    at = (F.col("tbl") * shape.buckets + F.col("bucket")) * shape.ways + F.col("slot")
+    store = store.where("tbl >= 0").select(key, PART, at.alias(ADDR), F.lit(1).alias("_sj_there"), *held)
+    found = two_lookups(store, probe_in, key, shape, ["_sj_there", *held], broadcast=size_of(layout.select(key, *held)).small())
+    third = probe.join(layout.where("tbl < 0").select(key, *held), key).select(*probe.columns, *held, F.lit(3).alias("lookups")) if left_over else None
+    out = found.where("_sj_there = 1").select(*probe.columns, *held, F.col("_sj_lookups").alias("lookups"))
+    out = out.unionByName(third) if third is not None else out
+    return out if how == "inner" else out.select(*probe.columns)
 
 
 def duo_find(layout: DataFrame, keys: DataFrame, key: str = "k") -> DataFrame:

@@ -3,50 +3,75 @@
 from __future__ import annotations
 
 import time
+import uuid
+from collections.abc import Callable
 from statistics import mean, pstdev
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewjoin.operators.joins import ALL_CONFIGS, hash_join
-from skewjoin.operators.partitioning import key_range, latched, private, radix
-from skewjoin.operators.stores import vectorize
+from skewjoin.operators.joins import ALL_CONFIGS, JoinSpec, divided, entries, hash_join, sized
+from skewjoin.operators.sizes import size_of
 from skewjoin.sources.tables import drain
 
 
-def stage_totals(spark: SparkSession) -> dict[str, int]:
-    """Sums over all stages so far: processor nanoseconds and bytes written to shuffles."""
-    out = {"cpu_ns": 0, "shuffle_bytes": 0}
+def group_totals(spark: SparkSession, group: str) -> dict[str, int]:
+    """Sums over the stages of one job group: processor nanoseconds and bytes written to shuffles.
+
+    The listener bus is drained first, and only this group's stages count: sums over all stages would shrink when the
+    status store forgets old ones.
+    """
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty()
+    store, ids = sc.statusStore(), set()
+    for job in spark.sparkContext.statusTracker().getJobIdsForGroup(group):
+        stages = store.job(job).stageIds()
+        ids |= {stages.apply(i) for i in range(stages.size())}
     gateway = spark.sparkContext._gateway
     no_quantiles, any_task = gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList()
-    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, no_quantiles, any_task)
+    stages = store.stageList(None, False, False, no_quantiles, any_task)
+    out = {"cpu_ns": 0, "shuffle_bytes": 0}
     for i in range(stages.size()):
-        s = stages.apply(i)
-        out["cpu_ns"] += s.executorCpuTime()
-        out["shuffle_bytes"] += s.shuffleWriteBytes()
+        if (s := stages.apply(i)).stageId() in ids:
+            out["cpu_ns"] += s.executorCpuTime()
+            out["shuffle_bytes"] += s.shuffleWriteBytes()
     return out
 
 
 def timed(spark: SparkSession, df: DataFrame) -> dict[str, float]:
-    before, t = stage_totals(spark), time.perf_counter()
-    drain(df)
-    wall = time.perf_counter() - t
-    after = stage_totals(spark)
-    return {"wall_ms": wall * 1000, **{k: after[k] - before[k] for k in before}}
+    """Wall time, processor time and shuffled bytes of running df to its end."""
+    sc, group = spark.sparkContext, f"timed-{uuid.uuid4().hex}"
+    before = {k: sc.getLocalProperty(k) for k in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel")}
+    sc.setJobGroup(group, "timed")
+    try:
+        t = time.perf_counter()
+        drain(df)
+        wall = time.perf_counter() - t
+    finally:
+        for k, v in before.items():
+            sc.setLocalProperty(k, v)
+    return {"wall_ms": wall * 1000, **group_totals(spark, group)}
+
+
+def repeated(spark: SparkSession, make: Callable[[], DataFrame], times: int = 3) -> dict[str, float]:
+    """Mean, least and spread of the wall milliseconds of several runs of a fresh plan."""
+    return averaged([timed(spark, make())["wall_ms"] for _ in range(times)])
 
 
 def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str, on: str = "k", parts: int = 16, output: str = "count") -> list[dict]:
     """partition, build and total of a configuration, each run to the end by itself; probe is total less build.
 
-    Spark runs a build inside the join, so phases are measured as prefixes of the plan, not inside one run.
+    Spark runs a build inside the join, so phases are measured as prefixes of the plan, not inside one run. Private
+    partitions have no separate partition phase: their fragments are the partial aggregates of the build.
     """
     partitioning, store = ALL_CONFIGS[config]
     values = [c for c in build.columns if c != on]
-    dealt = {"latched": lambda: latched(build, on, key_range(build, on), parts), "private": lambda: private(build, on, parts, values), "radix": lambda: radix(build, on)}
+    spec = sized(JoinSpec(on, store=store, partitioning=partitioning, parts=parts), size_of(build))
     out = []
-    if partitioning in dealt:
-        out.append({"phase": "partition", **timed(spark, dealt[partitioning]())})
-    out.append({"phase": "build", **timed(spark, build if store == "chain" else vectorize(build, on, values))})
-    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output))})
+    if partitioning in ("latched", "radix"):
+        out.append({"phase": "partition", **timed(spark, divided(build, probe, spec)[0])})
+    dealt, _, cols = divided(build, probe, spec)
+    out.append({"phase": "build", **timed(spark, dealt if store == "chain" else entries(dealt, [*cols, on], spec, values))})
+    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output, parts=parts))})
     return [{"config": config, **row} for row in out]
 
 
@@ -56,3 +81,8 @@ def averaged(runs: list[float]) -> dict[str, float]:
 
 def speedup(base: float, other: float) -> float:
     return base / other if other else float("inf")
+
+
+def shuffle_penalty(ordered: dict[str, float], shuffled: dict[str, float], measure: str = "wall_ms") -> float:
+    """How many times a measure of the shuffled run exceeds that of the ordered one."""
+    return shuffled[measure] / ordered[measure] if ordered[measure] else float("inf")

@@ -3,14 +3,17 @@
 from __future__ import annotations
 
 import itertools
+import re
 
 import pytest
 from pyspark.sql import functions as F
 
-from skewjoin.operators.joins import ALL_CONFIGS, BROADCAST_ROWS, PARTITIONINGS, STORES, broadcast_if_small, factorized, hash_join, null_safe_join, range_join
+from skewjoin.operators.joins import ALL_CONFIGS, BROADCAST_ROWS, HOWS, PARTITIONINGS, STORES, broadcast_if_small, factorized, hash_join, null_safe_join, range_join
+from skewjoin.operators import sizes
 from skewjoin.operators.partitioning import radix_bits
 from skewjoin.operators.skew import split_hot
-from skewjoin.plans import cost
+from skewjoin.plans import advisor, cost, profile
+from skewjoin.sources import datagen as G
 from skewjoin.sources import tables
 
 BUILD = [(1, "a"), (1, "b"), (2, "c"), (None, "n"), (5, "e"), (0, "z"), (-3, "m")]
@@ -29,8 +32,6 @@ def plain(df):
 @pytest.mark.parametrize("store, partitioning", list(itertools.product(STORES, PARTITIONINGS)))
 def test_every_combination(spark, how, store, partitioning):
     b, p = sides(spark)
-    if partitioning == "latched" and how != "inner":
-        b, p = b.where("k is not null"), p.where("k is not null")
     got = hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, parts=3)
     assert plain(got) == plain(p.join(b, "k", how))
 
@@ -42,13 +43,98 @@ def test_membership(spark, how, store):
     assert sorted(map(str, hash_join(b, p, "k", how=how, store=store).collect())) == sorted(map(str, p.join(b, "k", f"left_{how}").collect()))
 
 
+@pytest.mark.parametrize("how", HOWS)
 @pytest.mark.parametrize("config", ALL_CONFIGS)
-def test_counts_never_expand(spark, config):
+def test_counts_never_expand(spark, config, how):
     partitioning, store = ALL_CONFIGS[config]
     b, p = sides(spark)
-    assert hash_join(b, p, "k", store=store, partitioning=partitioning, output="count").first().pairs == p.join(b, "k").count()
-    by = {r.k: r.pairs for r in hash_join(b, p, "k", store=store, partitioning=partitioning, output="by_key").collect()}
-    assert by == {r.k: r["count"] for r in p.join(b, "k").groupBy("k").count().collect()}
+    plain_join = p.join(b, "k", {"semi": "left_semi", "anti": "left_anti"}.get(how, how))
+    assert hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, output="count").first().pairs == plain_join.count()
+    by = {r.k: r.pairs for r in hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, output="by_key").collect()}
+    assert by == {r.k: r["count"] for r in plain_join.groupBy("k").count().collect()}
+
+
+@pytest.mark.parametrize("how", HOWS)
+@pytest.mark.parametrize("config", ALL_CONFIGS)
+def test_factorized_rows_expand_to_the_pairs(spark, config, how):
+    partitioning, store = ALL_CONFIGS[config]
+    b, p = sides(spark)
+    got = hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, output="factorized")
+    if how in ("semi", "anti"):
+        assert sorted(map(str, got.collect())) == sorted(map(str, p.join(b, "k", f"left_{how}").collect()))
+        return
+    assert got.where("(f is null) <> (vv is null) or f <> size(vv)").count() == 0
+    assert plain(got.selectExpr("*", "inline_outer(vv)")) == plain(p.join(b, "k", how))
+
+
+@pytest.mark.parametrize("config", ALL_CONFIGS)
+def test_own_names_are_left_alone(spark, config):
+    """Columns of the sides may have the names of what partitionings and stores are made of."""
+    partitioning, store = ALL_CONFIGS[config]
+    b = spark.createDataFrame([(1, 5, "x"), (1, 6, "y"), (2, 7, "z")], "k long, part int, vv string")
+    p = spark.createDataFrame([(1, 9, 8, 7, 6), (3, 1, 1, 1, 1)], "k long, r1 int, bucket int, chunk int, tbl int")
+    got = hash_join(b, p, "k", store=store, partitioning=partitioning)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, p.join(b, "k").collect()))
+    with pytest.raises(ValueError, match="both sides"):
+        hash_join(b, p.withColumnRenamed("r1", "part"), "k", store=store, partitioning=partitioning)
+    with pytest.raises(ValueError, match="reserved"):
+        hash_join(b, p.withColumnRenamed("r1", "_sj_part"), "k", store=store, partitioning=partitioning)
+
+
+@pytest.mark.parametrize("config", [c for c in ALL_CONFIGS if not c.endswith("chain")])
+@pytest.mark.parametrize("how", ["inner", "left", "full", "semi"])
+def test_chunks_in_every_store(spark, config, how):
+    partitioning, store = ALL_CONFIGS[config]
+    b = spark.createDataFrame([(i % 3, f"b{i}") for i in range(60)], "k long, b string")
+    p = spark.createDataFrame([(i % 4, i) for i in range(9)], "k long, p long")
+    got = hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, max_len=8)
+    want = p.join(b, "k", {"semi": "left_semi"}.get(how, how))
+    assert sorted(map(str, got.select(*want.columns).collect())) == sorted(map(str, want.collect()))
+    if how == "inner":
+        f = hash_join(b, p, "k", store=store, partitioning=partitioning, max_len=8, output="factorized")
+        assert f.agg(F.max("f")).first()[0] <= 12 < 20
+
+
+@pytest.mark.parametrize("kind", ["string", "date", "timestamp", "decimal(12,2)", "double"])
+@pytest.mark.parametrize("config", ["shared_duo", "latched_vec", "latched_duo", "radix_duo", "shared_chain"])
+def test_keys_of_any_type(spark, config, kind):
+    partitioning, store = ALL_CONFIGS[config]
+    text = {"date": "date_add(date'2020-01-01', cast(id as int))", "timestamp": "timestamp_seconds(id * 1000)"}.get(kind, f"cast(id as {kind})")
+    b, p = spark.range(40).selectExpr(f"{text} AS k", "id AS b"), spark.range(20, 60).selectExpr(f"{text} AS k", "id AS p")
+    got = hash_join(b, p, "k", store=store, partitioning=partitioning, parts=4)
+    assert sorted((r.p, r.b) for r in got.collect()) == [(i, i) for i in range(20, 40)]
+
+
+def test_the_whole_range_of_long_keys(spark):
+    ends = [-(2**63), -1, 0, 2**63 - 1]
+    b, p = spark.createDataFrame([(k, i) for i, k in enumerate(ends)], "k long, b long"), spark.createDataFrame([(k, i) for i, k in enumerate(ends)], "k long, p long")
+    assert hash_join(b, p, "k", partitioning="latched").count() == 4
+
+
+def test_cuckoo_variants_have_plans_of_their_own(spark):
+    b, p = spark.range(500).selectExpr("id AS k", "id AS b"), spark.range(900).selectExpr("id % 600 AS k", "id AS p")
+    texts = {c: plan(hash_join(b, p, "k", store=ALL_CONFIGS[c][1], partitioning=ALL_CONFIGS[c][0])) for c in ("shared_duo", "latched_duo", "private_duo", "radix_duo")}
+    stripped = {re.sub(r"#\d+L?|plan_id=\d+", "", t) for t in texts.values()}
+    assert len(stripped) == 4 and all("MapInArrow" in t for t in texts.values())
+    assert texts["shared_duo"].count("BroadcastHashJoin") == 2 and texts["radix_duo"].count("ShuffledHashJoin") == 2
+
+
+def test_nested_payloads_count_in_full(spark):
+    wide = spark.range(100).select(F.col("id").alias("k"), F.repeat(F.lit("x"), 3_000_000).alias("text"))
+    assert sizes.size_of(wide).bytes > 100 * 3_000_000 > sizes.BROADCAST_BYTES and not sizes.size_of(wide).small()
+    arrays = spark.range(10).select(F.array_repeat(F.lit(1.0), 1000).alias("a"), F.struct(F.lit("abc")).alias("s"), F.create_map(F.lit(1), F.lit("x")).alias("m"))
+    assert sizes.size_of(arrays).bytes > 10 * 8000
+    assert not sizes.size_of(spark.range(10**12)).small()
+
+
+@pytest.mark.parametrize("name, order", [("sequential_1n", "ordered"), ("sequential_1n", "shuffled"), ("near_repeat_1n", "shuffled"), ("gauss_mn", "ordered")])
+def test_the_planner_plans(spark, sf, name, order):
+    b, p = G.make(spark, sf, name, order)
+    pick = advisor.choose(profile.profile(b, "k"))
+    auto = hash_join(b.select("k", "b_val", "ord"), p.select("k", "p_val"), "k", store="auto", partitioning="auto", order="ord")
+    same = hash_join(b.select("k", "b_val", "ord"), p.select("k", "p_val"), "k", store=pick.store, partitioning=pick.partitioning, max_len=pick.max_len)
+    nodes = lambda df: re.findall(r"\b(BroadcastHashJoin|ShuffledHashJoin|SortMergeJoin|MapInArrow)\b", plan(df))
+    assert nodes(auto) == nodes(same) and auto.count() == same.count()
 
 
 @pytest.mark.parametrize("which", ["build", "probe", "both"])
@@ -82,8 +168,9 @@ def test_hot_keys_split(spark, salts):
 
 def test_factorised_is_expanded(spark):
     b, p = spark.createDataFrame([(i % 4, i) for i in range(9)], "k long, b_val long"), spark.createDataFrame([(i % 6, i) for i in range(20)], "k long, p_val long")
-    x = p.join(b, "k").agg(F.count(F.lit(1)), F.sum(F.col("b_val") * F.col("p_val")), F.min(F.col("b_val") + F.col("p_val")), F.max(F.col("b_val") + F.col("p_val"))).first()
-    assert tuple(map(int, factorized(b, p, "k", "b_val", "p_val").first())) == tuple(map(int, x))
+    product = F.col("b_val") * F.col("p_val")
+    x = p.join(b, "k").agg(F.count(F.lit(1)), F.sum(product), F.min(F.col("b_val") + F.col("p_val")), F.max(F.col("b_val") + F.col("p_val")), F.avg(product)).first()
+    assert tuple(map(float, factorized(b, p, "k", "b_val", "p_val").first())) == tuple(map(float, x))
 
 
 @pytest.mark.parametrize("setting, values", [("spark.sql.adaptive.enabled", ["true", "false"]), ("spark.sql.shuffle.partitions", ["1", "3", "64"])])
