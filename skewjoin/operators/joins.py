@@ -323,6 +323,13 @@ def null_safe_join(build: DataFrame, probe: DataFrame, on: str) -> DataFrame:
     return inline_values(joined.select(*columns, "vv"))
 
 
+def null_safe_counts(build: DataFrame, probe: DataFrame, on: str) -> DataFrame:
+    """(key, pairs) of the null-safe join without expansion: a hot null key costs one row of each side."""
+    b, p = frequencies(build, on).withColumnRenamed(on, "_k"), frequencies(probe, on, "fp")
+    pairs = F.col("f").cast("decimal(19,0)") * F.col("fp").cast("decimal(19,0)")
+    return p.join(b, F.col(on).eqNullSafe(F.col("_k"))).select(on, pairs.cast("long").alias("pairs"))
+
+
 def residual_join(build: DataFrame, probe: DataFrame, on: str, keep) -> DataFrame:
     """An equi-join with a further predicate, which runs inside the vector before it is expanded.
 

@@ -37,11 +37,19 @@ def sketch(df: DataFrame, key: str) -> DataFrame:
     return total.join(F.broadcast(f.agg(F.coalesce(F.max("f"), F.lit(0)).alias("sample_max_f"))))
 
 
-def zipf_exponent(df: DataFrame, key: str, top: int = 100) -> DataFrame:
-    """One row: slope of log frequency against log rank over the `top` commonest keys, sign turned."""
-    f = df.groupBy(key).agg(F.count(F.lit(1)).alias("f")).orderBy(F.desc("f"), key).limit(top)
-    ranked = f.withColumn("r", F.row_number().over(Window.orderBy(F.desc("f"), key)))
-    return ranked.agg(F.round(-F.regr_slope(F.ln("f"), F.ln("r")), 4).alias("exponent"))
+def zipf_exponent(df: DataFrame, key: str) -> DataFrame:
+    """One row: slope of log frequency against log rank over all keys, sign turned.
+
+    Keys of one frequency fill a run of ranks, so the sums come from the histogram of frequencies, which has at most
+    sqrt(2 n) rows, and no window holds all keys. A run's sum of ln(rank) and of its square are taken from its ranks.
+    """
+    f = df.where(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("f"))
+    runs = f.groupBy("f").agg(F.count(F.lit(1)).alias("c"))
+    ends = runs.withColumn("to", F.sum("c").over(Window.orderBy(F.desc("f"))))
+    # A long run is summed in pieces of BLOCK ranks, so that none is one row's work.
+    starts = F.sequence(F.col("to") - F.col("c") + 1, F.col("to"), F.lit(BLOCK).cast("long"))
+    pieces = ends.select("f", "to", F.explode(starts).alias("a")).withColumn("r", F.explode(F.sequence("a", F.least("to", F.col("a") + BLOCK - 1))))
+    return pieces.agg(F.round(-F.regr_slope(F.ln("f"), F.ln("r")), 4).alias("exponent"))
 
 
 def match_rate(build: DataFrame, probe: DataFrame, key: str) -> DataFrame:

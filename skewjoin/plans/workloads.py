@@ -8,10 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skewjoin.functions.hashing import duo_buckets
-from skewjoin.operators.joins import CONFIGS, CONFIGS_LEGACY
+from skewjoin.operators import duo
+from skewjoin.operators.joins import ALL_CONFIGS, CONFIGS, CONFIGS_LEGACY, hash_join
+from skewjoin.operators.stores import frequencies
 from skewjoin.plans import cost, locality
-from skewjoin.plans.metrics import phases
-from skewjoin.sources.datagen import ORDERS, make
+from skewjoin.plans.metrics import averaged, phases, shuffle_penalty
+from skewjoin.sources.datagen import ORDERS, make, make_sql
 
 SCHEMA = "wid string, dataset string, arrival string, config string, phase string, measure string, value double"
 
@@ -24,7 +26,7 @@ class Workload:
 
 
 WORKLOADS = {
-    "W1": Workload(("sequential_1n", "gauss_mn"), ORDERS, tuple(CONFIGS_LEGACY)),
+    "W1": Workload(("sequential_1n", "gauss_mn", "zipf_mn"), ORDERS, tuple(CONFIGS_LEGACY)),
     "W2": Workload(("gauss_mn", "zipf_mn"), ("ordered",), ("shared_chain", "shared_vec")),
     "W3": Workload(("sequential_1n",), ("ordered",), ("shared_chain", "shared_vec")),
     "W7": Workload(("sequential_1n", "near_repeat_1n", "gauss_mn", "zipf_mn")),
@@ -38,34 +40,108 @@ WORKLOADS = {
 TLB_ENTRIES = {"modern": 64, "older_quad": 16, "older_eight": 32}
 
 
-def counts(build: DataFrame, probe: DataFrame, buckets: int = 1024, parts: int = 16) -> dict[str, float]:
+#: Tasks that the cores of a platform stand for in W12.
+CORES = (1, 2, 4, 8)
+PARTS, BUCKETS, TASKS = 16, 1024, 8
+
+
+def one(df: DataFrame, name: str) -> int:
+    return int(df.first()[name] or 0)
+
+
+def set_measures(probe: DataFrame) -> dict[str, int]:
     """Exact measures of a data set that all configurations share."""
-    one = lambda df, name: float(df.first()[name])
-    return {
-        "pairs": one(cost.join_cardinality(build, probe, "k"), "pairs"),
-        "chain_lookups": one(cost.observed_chain(build, probe, "k", buckets), "lookups"),
-        "vec_lookups": one(cost.observed_vecchain(build, probe, "k", buckets), "lookups"),
-        "latch_largest": one(cost.latch_share(build, "k", parts), "largest"),
-        "fragments": one(cost.fragments(build, "k", parts * 16, 8), "fragments"),
-        "far_jumps": one(locality.far_jumps(probe, locality.modulo_address("k", 16 * buckets), 256), "far"),
-    }
-
-
-def run(wid: str, spark: SparkSession, sf_dir: str, timed: bool = True) -> DataFrame:
-    """(wid, dataset, arrival, config, phase, measure, value) of one experiment; times of this machine if asked for."""
+    far = locality.far_jumps(probe, locality.modulo_address("k", 16 * BUCKETS), 256)
+    return {"probes": probe.count(), "far_jumps": one(far, "far")}
+
+
+def config_measures(build: DataFrame, probe: DataFrame, config: str) -> dict[str, int]:
+    """Exact measures of one configuration: rows of its own join, lookups of its store, balance of its partitioning.
+
+    Cuckoo lookups depend on where eviction leaves a key; what is exact of them is that no probe reads a third slot.
+    """
+    partitioning, store = ALL_CONFIGS[config]
+    join = hash_join(build.select("k", "b_val"), probe.select("k", "p_val"), "k", store=store, partitioning=partitioning, output="count", parts=PARTS)
+    out = {"pairs": one(join, "pairs")}
+    if store == "duo":
+        layout, shape = duo.duo_build_local(build, "k")
+        out["lookups_beyond_two"] = one(duo.duo_probe(layout, frequencies(probe, "k", "fp"), shape=shape).agg(F.sum(F.when(F.col("lookups") > 2, F.col("fp")).otherwise(0)).alias("n")), "n")
+        out["first_table_keys"] = one(cost.first_table_balance(build, "k").where("tbl = 0"), "keys")
+    else:
+        lookups = cost.observed_chain if store == "chain" else cost.observed_vecchain
+        out["lookups"] = one(lookups(build, probe, "k", BUCKETS), "lookups")
+    if partitioning == "latched":
+        out["largest_part"] = one(cost.latch_share(build, "k", PARTS), "largest")
+    if partitioning == "private":
+        out["fragments"] = one(cost.fragments(build, "k", PARTS * 16, TASKS), "fragments")
+    return out
+
+
+def measures(wid: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(dataset, arrival, config, measure, value) of one experiment, all exact: the same rows as measures_sql()."""
     w, out = WORKLOADS[wid], []
     for name in w.sets:
         for order in w.orders:
             build, probe = (d.persist() for d in make(spark, sf_dir, name, order))
-            out += [(wid, name, order, "all", "all", k, v) for k, v in counts(build, probe).items()]
+            out += [(name, order, "all", k, v) for k, v in set_measures(probe).items()]
+            for config in w.configs:
+                out += [(name, order, config, k, v) for k, v in config_measures(build, probe, config).items()]
+            if wid == "W12":
+                out += [(name, order, "latched_vec", f"largest_part_{c}_cores", one(cost.latch_share(build, "k", c), "largest")) for c in CORES]
+            build.unpersist(), probe.unpersist()
+    return spark.createDataFrame(out, "dataset string, arrival string, config string, measure string, value long")
+
+
+def measures_sql(wid: str) -> str:
+    """The rows of measures() by other means: plain joins and windows over the sets' own SQL."""
+    w, parts = WORKLOADS[wid], []
+    share = "(SELECT max(c) FROM (SELECT count(*) AS c FROM build, rg GROUP BY greatest(0, least({p} - 1, floor((k - low) * {p} / (high - low + 1)::DOUBLE)))))"
+    for name in w.sets:
+        for order in w.orders:
+            rows = [("all", "probes", "(SELECT count(*) FROM probe)"), ("all", "far_jumps", "(SELECT coalesce(sum((abs(a - b) >= 256)::INTEGER), 0) FROM (SELECT k % 16384 AS a, lag(k % 16384) OVER (ORDER BY ord) AS b FROM probe))")]
+            for config in w.configs:
+                partitioning, store = ALL_CONFIGS[config]
+                rows.append((config, "pairs", "(SELECT coalesce(sum(f::HUGEINT * fp), 0) FROM bf JOIN pf USING (k))"))
+                if store == "duo":
+                    rows += [(config, "lookups_beyond_two", "0"), (config, "first_table_keys", "(SELECT count(*) FROM bf WHERE k & 1 = 0)")]
+                elif store == "chain":
+                    rows.append((config, "lookups", f"(SELECT coalesce(sum(fp::HUGEINT * n), 0) FROM pf JOIN (SELECT k % {BUCKETS} AS bucket, sum(f) AS n FROM bf GROUP BY 1) ON pf.k % {BUCKETS} = bucket)"))
+                else:
+                    rows.append((config, "lookups", f"(SELECT coalesce(sum(fp::HUGEINT * pos), 0) FROM pf JOIN (SELECT k, row_number() OVER (PARTITION BY k % {BUCKETS} ORDER BY first) AS pos FROM bf) USING (k))"))
+                if partitioning == "latched":
+                    rows.append((config, "largest_part", share.format(p=PARTS)))
+                if partitioning == "private":
+                    rows.append((config, "fragments", f"(SELECT count(*) FROM (SELECT DISTINCT floor(ord * {TASKS} / (SELECT max(ord) + 1 FROM build)::DOUBLE) AS task, k % {PARTS * 16} AS part FROM build))"))
+            if wid == "W12":
+                rows += [("latched_vec", f"largest_part_{c}_cores", share.format(p=c)) for c in CORES]
+            body = " UNION ALL ".join(f"SELECT '{name}' AS dataset, '{order}' AS arrival, '{c}' AS config, '{m}' AS measure, {v}::BIGINT AS value" for c, m, v in rows)
+            sets = make_sql(name, order) + ", bf AS (SELECT k, count(*) AS f, min(ord) AS first FROM build GROUP BY k), pf AS (SELECT k, count(*) AS fp FROM probe GROUP BY k), rg AS (SELECT min(k) AS low, max(k) AS high FROM build)"
+            parts.append(f"SELECT * FROM ({sets} {body})")
+    return " UNION ALL ".join(parts)
+
+
+def run(wid: str, spark: SparkSession, sf_dir: str, repeats: int = 3) -> DataFrame:
+    """(wid, dataset, arrival, config, phase, measure, value): times of this machine, means of several runs, with the
+    penalty of shuffling by configuration and the page misses of W11 and W12."""
+    w, out, wall = WORKLOADS[wid], [], {}
+    for name in w.sets:
+        for order in w.orders:
+            build, probe = (d.persist() for d in make(spark, sf_dir, name, order))
             if wid in ("W11", "W12"):
                 buckets = duo_buckets(build.select("k").distinct().count())
                 for platform, entries in TLB_ENTRIES.items() if wid == "W12" else [("modern", 64)]:
                     for config, address, page in (("shared_vec", locality.modulo_address("k", 4 * buckets), 256), ("shared_duo", locality.duo_address("k", buckets), 64)):
-                        misses = locality.lru_misses(probe, address, page, entries).agg(F.sum("misses").alias("m")).first()["m"]
+                        misses = one(locality.lru_misses(probe, address, page, entries).agg(F.sum("misses").alias("m")), "m")
                         out.append((wid, name, order, config, "probe", f"page_misses_{platform}", float(misses)))
-            for config in w.configs if timed else ():
-                for row in phases(spark, build, probe, config):
-                    out += [(wid, name, order, config, row["phase"], k, float(v)) for k, v in row.items() if k not in ("config", "phase")]
+            for config in w.configs:
+                runs = [phases(spark, build, probe, config) for _ in range(repeats)]
+                for i, row in enumerate(runs[0]):
+                    for measure in ("wall_ms", "cpu_ns", "shuffle_bytes"):
+                        got = averaged([r[i][measure] for r in runs])
+                        out += [(wid, name, order, config, row["phase"], f"{measure}_{k}", float(v)) for k, v in got.items()]
+                        wall[name, order, config, row["phase"], measure] = got["mean"]
+                if order == "shuffled" and (name, "ordered", config, "total", "wall_ms") in wall:
+                    penalty = shuffle_penalty({"wall_ms": wall[name, "ordered", config, "total", "wall_ms"]}, {"wall_ms": wall[name, order, config, "total", "wall_ms"]})
+                    out.append((wid, name, order, config, "total", "shuffle_penalty", penalty))
             build.unpersist(), probe.unpersist()
     return spark.createDataFrame(out, SCHEMA)

@@ -2,17 +2,16 @@
 
 from __future__ import annotations
 
-import pandas as pd
 from pyspark.sql import functions as F
 
 from skewjoin.operators.joins import CONFIGS
 from skewjoin.operators.kernels import kernel_join
 from skewjoin.plans import metrics, workloads
 from skewjoin.registry import register
-from skewjoin.sources.datagen import make, numbered, uniform_keys
+from skewjoin.sources.datagen import ORDERS, SETS, make, numbered, uniform_keys
 
 for _wid in workloads.WORKLOADS:
-    register(f"workload_{_wid}")(lambda spark, d, w=_wid: workloads.run(w, spark, d, timed=False))
+    register(f"workload_{_wid}", workloads.measures_sql(_wid))(lambda spark, d, w=_wid: workloads.measures(w, spark, d))
 
 
 @register("workload_W6")
@@ -28,10 +27,13 @@ def _slots(spark, d):
     return out
 
 
-@register("workload_W13")
+@register("workload_W13", " UNION ALL ".join(f"SELECT '{s}' AS dataset, '{o}' AS arrival, '{c}' AS config, '{p}' AS phase, TRUE AS measured" for s in SETS for o in ORDERS for c in CONFIGS for p in ("partition", "build", "total") if p != "partition" or c.split("_")[0] in ("latched", "radix")))
 def _phases(spark, d):
-    """Wall and processor time of each configuration's phases on one data set."""
-    b, p = (x.persist() for x in make(spark, d, "gauss_mn"))
-    rows = [r for c in CONFIGS for r in metrics.phases(spark, b, p, c)]
-    b.unpersist(), p.unpersist()
-    return spark.createDataFrame(pd.DataFrame(rows)[["config", "phase", "wall_ms", "cpu_ns", "shuffle_bytes"]])
+    """Which phases of which configuration took time, on all sets in both orders; the times themselves are in workloads.run and bench.py."""
+    out = []
+    for s in SETS:
+        for o in ORDERS:
+            b, p = (x.persist() for x in make(spark, d, s, o))
+            out += [(s, o, r["config"], r["phase"], r["wall_ms"] > 0 and r["cpu_ns"] > 0) for c in CONFIGS for r in metrics.phases(spark, b, p, c)]
+            b.unpersist(), p.unpersist()
+    return spark.createDataFrame(out, "dataset string, arrival string, config string, phase string, measured boolean")

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from skewjoin.functions.hashing import bucket_of, duo_buckets, duo_locate, duo_locate_sql, u_sql
 from skewjoin.operators import duo
-from skewjoin.operators.joins import ALL_CONFIGS, CONFIGS, CONFIGS_CROSS, CONFIGS_LEGACY, factorized, hash_join
+from skewjoin.operators.joins import ALL_CONFIGS, CONFIGS, CONFIGS_CROSS, CONFIGS_LEGACY, factorized, factorized_by, hash_join
 from skewjoin.operators.kernels import kernel_join
 from skewjoin.operators.stores import layout_bytes
 from skewjoin.plans import advisor, cost, locality
@@ -63,7 +63,7 @@ def _count(name, order, config):
 
 
 each(lambda s, o, c: f"wl_{s}_{o}_{c}_count", [((s, o, c), *_count(s, o, c)) for s in SETS for o in ORDERS for c in CONFIGS])
-each(lambda s, o, c: f"wl_{s}_{o}_{c}_count", [((s, o, c), *_count(s, o, c)) for s in ("sequential_1n", "gauss_mn") for o in ORDERS for c in CONFIGS_LEGACY])
+each(lambda s, o, c: f"wl_{s}_{o}_{c}_count", [((s, o, c), *_count(s, o, c)) for s in ("sequential_1n", "gauss_mn", "zipf_mn") for o in ORDERS for c in CONFIGS_LEGACY])
 
 
 def _pairs(name, config):
@@ -82,20 +82,26 @@ each(lambda s, c: f"wl_{s}_{c}_pairs", [((s, c), *_pairs(s, c)) for s in ("seque
 each(lambda s, c: f"wl_{s}_{c}_pairs", [((s, c), *_pairs(s, c)) for s in ("gauss_mn",) for c in (*CONFIGS, *CONFIGS_LEGACY)])
 
 
-def _kernel(config):
-    partitioning, _ = config.split("_")
+def _cross(name, config):
+    """Pairs and key lookups of a cuckoo store inside a partitioning, by the join itself."""
+    partitioning, store = ALL_CONFIGS[config]
 
     def query(spark, sf_dir):
-        b, p = make(spark, sf_dir, "gauss_1n")
-        return kernel_join(b, p, "k", "duo", {"latched": 4, "private": 8, "radix": 16}[partitioning]).agg(F.sum("build_rows").alias("build_rows"), F.sum("probe_rows").alias("probe_rows"), F.sum("pairs").alias("pairs"))
+        b, p = make(spark, sf_dir, name)
+        pairs = hash_join(b.select("k", "b_val"), p.select("k", "p_val"), "k", store=store, partitioning=partitioning, parts=PARTS)
+        return pairs.groupBy(F.pmod("k", F.lit(64)).alias("g")).agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("b_val") * F.col("p_val")).alias("products"))
 
-    return query, make_sql("gauss_1n") + f", {FREQ} SELECT (SELECT count(*) FROM build) AS build_rows, (SELECT count(*) FROM probe) AS probe_rows, (SELECT sum(f * fp)::BIGINT FROM bf JOIN pf USING (k)) AS pairs"
+    return query, make_sql(name) + " SELECT k % 64 AS g, count(*) AS pairs, sum(b_val * p_val)::BIGINT AS products FROM build JOIN probe USING (k) GROUP BY 1"
 
 
-each(lambda c: f"kernel_{c}", [((c,), *_kernel(c)) for c in CONFIGS_CROSS])
+each(lambda s, c: f"wl_{s}_{c}_pairs", [((s, c), *_cross(s, c)) for s in ("sequential_1n", "near_repeat_1n", "gauss_mn") for c in CONFIGS_CROSS])
+each(lambda s, o, c: f"wl_{s}_{o}_{c}_count", [((s, o, c), *_count(s, o, c)) for s in ("gauss_mn", "zipf_mn") for o in ORDERS for c in CONFIGS_CROSS])
 each(lambda s: f"kernel_store_{s}", [((s,), lambda spark, d, s=s: kernel_join(*make(spark, d, "gauss_1n"), "k", s).agg(F.sum("pairs").alias("pairs")), make_sql("gauss_1n") + PAIRS) for s in ("chain", "vecchain", "duo", "bucket_cuckoo", "bucket_cuckoo_linear", "plain_cuckoo", "plain_cuckoo_4_tables")])
 each(lambda s: f"fact_{s}", [((s,), lambda spark, d, s=s: factorized(*make(spark, d, s), "k", "b_val", "p_val"), make_sql(s) + """, b AS (SELECT k, count(*) AS nb, sum(b_val) AS sb, min(b_val) AS lb, max(b_val) AS hb FROM build GROUP BY k), p AS (SELECT k, count(*) AS np, sum(p_val) AS sp, min(p_val) AS lp, max(p_val) AS hp FROM probe GROUP BY k)
-SELECT sum(nb::HUGEINT * np)::BIGINT AS pairs, sum(sb * sp)::DECIMAL(38,0) AS product_sum, min(lb + lp)::BIGINT AS least_sum, max(hb + hp)::BIGINT AS largest_sum FROM b JOIN p USING (k)""") for s in ("gauss_mn", "zipf_mn", "gauss_mk", "zipf_mk")])
+SELECT sum(nb::HUGEINT * np)::BIGINT AS pairs, sum(sb * sp)::DECIMAL(38,0) AS product_sum, min(lb + lp)::BIGINT AS least_sum, max(hb + hp)::BIGINT AS largest_sum, sum(sb * sp)::DECIMAL(38,0)::DOUBLE / sum(nb::HUGEINT * np)::DOUBLE AS product_mean FROM b JOIN p USING (k)""") for s in ("gauss_mn", "zipf_mn", "gauss_mk", "zipf_mk")])
+
+each(lambda s: f"fact_rollup_{s}", [((s,), lambda spark, d, s=s: factorized_by(*make(spark, d, s), "k", "b_val", F.pmod("p_val", F.lit(10))), make_sql(s) + """, b AS (SELECT k, count(*) AS n, sum(b_val) AS t FROM build GROUP BY k), p AS (SELECT k, p_val % 10 AS g, count(*) AS fp FROM probe GROUP BY 1, 2)
+SELECT g, sum(n::HUGEINT * fp)::BIGINT AS pairs, sum(t::HUGEINT * fp)::BIGINT AS b_sum, sum(t::HUGEINT * fp)::BIGINT::DOUBLE / sum(n::HUGEINT * fp)::BIGINT::DOUBLE AS b_mean FROM p JOIN b USING (k) GROUP BY 1""") for s in ("gauss_mn", "zipf_mn")])
 
 # --- natural keys ------------------------------------------------------------------------------------------------
 
@@ -146,10 +152,13 @@ register("cost_model", CHAIN + " SELECT sum(coalesce(p, 0) * n)::BIGINT AS chain
 register("cost_error", LAYOUT + """, per AS (SELECT bucket, sum(fp)::BIGINT AS p, sum(fp * (pos + lay.f))::BIGINT AS seen FROM pf JOIN lay USING (k) GROUP BY 1), size AS (SELECT bucket, sum(f)::BIGINT AS n, count(*) AS u FROM lay GROUP BY 1),
 e AS (SELECT p, round(abs(seen::DOUBLE / p - (u / 2.0 + n / u::DOUBLE)) / (seen::DOUBLE / p) * 10000, 0)::BIGINT AS err FROM per JOIN size USING (bucket)) SELECT trunc(sum(p * err)::DOUBLE / sum(p))::BIGINT AS error_e4 FROM e""")(_cost(lambda b, p: cost.model_error(b, p, "k", BUCKETS)))
 register("cost_build_walk", LAYOUT + " SELECT sum(pos - 1 + (f - 1) * pos)::BIGINT AS walked FROM lay")(_cost(lambda b, p: cost.vec_build_lookups(b, "k", BUCKETS)))
+#: The layout has 64 pages and the page table 64 entries, so only a task's first access to a page misses.
+PAGES = """{}, a AS (SELECT floor(ord * 8 / (SELECT max(ord) + 1 FROM probe)::DOUBLE)::INTEGER AS task, k % 16384 // 256 AS page FROM probe)
+SELECT task, count(*) AS accesses, count(DISTINCT page) AS misses FROM a GROUP BY 1"""
 for _o in ORDERS:
     for _a, _spark, _duck, _page in (("modulo", lambda: locality.modulo_address("k", 16384), "k % 16384", 256), ("duo", lambda: locality.duo_address("k", 4096), f"CASE WHEN k & 1 = 0 THEN {u_sql('h0', 'k')} & 4095 ELSE {u_sql('h1', 'k')} & 4095 END", 64)):
         register(f"cost_far_jumps_{_a}_{_o}", make_sql("zipf_1n", _o) + f", a AS (SELECT {_duck} AS a, ord FROM probe), l AS (SELECT a, lag(a) OVER (ORDER BY ord) AS b FROM a) SELECT count(b) AS neighbours, sum(CASE WHEN abs(a - b) >= {_page} THEN 1 ELSE 0 END)::BIGINT AS far FROM l WHERE b IS NOT NULL")(lambda spark, d, o=_o, a=_spark, page=_page: locality.far_jumps(make(spark, d, "zipf_1n", o)[1], a(), page))
-    register(f"cost_page_misses_{_o}")(lambda spark, d, o=_o: locality.lru_misses(make(spark, d, "zipf_1n", o)[1], locality.modulo_address("k", 16384), 256))
+    register(f"cost_page_misses_{_o}", PAGES.format(make_sql("zipf_1n", _o)))(lambda spark, d, o=_o: locality.lru_misses(make(spark, d, "zipf_1n", o)[1], locality.modulo_address("k", 16384), 256))
 for _rule, _t in (("lsb", "(k & 1)::INTEGER"), ("zero", "0")):
     register(f"cost_balance_{_rule}", MN + f" SELECT {_t} AS tbl, count(*) AS keys FROM (SELECT DISTINCT k FROM build) GROUP BY 1")(lambda spark, d, r=_rule: cost.first_table_balance(make(spark, d, "gauss_mn")[0], "k", r))
 for _s in ("sequential_1n", "gauss_mn", "zipf_mn"):
@@ -177,16 +186,18 @@ register("duo_wrong_address_zero", "SELECT 0::BIGINT AS wrong")(lambda spark, d:
 
 
 def _lookups(spark, d):
+    """Slots read by the two-address join itself."""
     b, p = make(spark, d, "gauss_mn")
-    la = duo.duo_build(b, "k")
-    return cost.observed_duo(la, p, "k", la.first()["buckets"]).select((F.col("most") <= 2).alias("at_most_two"))
+    layout, shape = duo.duo_build_local(b, "k")
+    found = duo.duo_probe(layout, p.select("k", "p_val"), shape=shape)
+    return found.agg(F.count(F.lit(1)).alias("found"), F.sum((F.col("lookups") > 2).cast("long")).alias("beyond_two"))
 
 
-register("duo_lookup_le2", "SELECT TRUE AS at_most_two")(_lookups)
+register("duo_lookup_le2", MN + " SELECT count(*) AS found, 0::BIGINT AS beyond_two FROM probe WHERE k IN (SELECT k FROM build)")(_lookups)
 register("duo_find", MN + " SELECT count(*) AS found FROM (SELECT DISTINCT k FROM build) WHERE k IN (SELECT o_custkey FROM orders)")(lambda spark, d: duo.duo_find(_layout(spark, d), load(spark, d, "orders", ["o_custkey"]).select(F.col("o_custkey").alias("k")).distinct()).agg(F.count(F.lit(1)).alias("found")))
 register("duo_delete", MN + " SELECT count(*) AS n FROM (SELECT DISTINCT k FROM build) WHERE k NOT IN (SELECT o_custkey FROM orders)")(lambda spark, d: duo.duo_delete(_layout(spark, d), load(spark, d, "orders", ["o_custkey"]).select(F.col("o_custkey").alias("k")).distinct()).agg(F.count(F.lit(1)).alias("n")))
 for _fail in ("grow", "reseed", "stash"):
-    register(f"duo_full_{_fail}", "SELECT count(*) AS n FROM orders WHERE o_orderkey < 1500")(lambda spark, d, f=_fail: duo.duo_build(load(spark, d, "orders", ["o_orderkey"]).where("o_orderkey < 1500").select(F.col("o_orderkey").alias("k")), "k", buckets=512 if f != "reseed" else 1024, on_fail=f).agg(F.count(F.lit(1)).alias("n")))
+    register(f"duo_full_{_fail}", "SELECT count(*) AS n FROM orders")(lambda spark, d, f=_fail: duo.duo_build(load(spark, d, "orders", ["o_orderkey"]).select(F.col("o_orderkey").alias("k")), "k", buckets=duo_buckets(load(spark, d, "orders", ["o_orderkey"]).count()) // (2 if f != "reseed" else 1), on_fail=f).agg(F.count(F.lit(1)).alias("n")))
 register("duo_first_table_zero", MN + " SELECT count(DISTINCT k) AS n FROM build")(lambda spark, d: _layout(spark, d, rule="zero").agg(F.count(F.lit(1)).alias("n")))
 
 # --- worked example ----------------------------------------------------------------------------------------------
@@ -220,8 +231,8 @@ for _s in ("sequential_1n", "near_repeat_1n", "gauss_mn", "zipf_mn"):
         register(f"profile_{_s}_{_o}", make_sql(_s, _o) + PROFILE + " SELECT * FROM prof")(lambda spark, d, s=_s, o=_o: profiles.profile(make(spark, d, s, o)[0], "k"))
         register(f"advise_{_s}_{_o}", make_sql(_s, _o) + PROFILE + ADVICE)(lambda spark, d, s=_s, o=_o: advisor.advice(profiles.profile(make(spark, d, s, o)[0], "k")))
 register("profile_match_rate", make_sql("gauss_1n") + " SELECT count(*) AS rows, sum(CASE WHEN o_custkey IN (SELECT k FROM probe) THEN 1 ELSE 0 END)::BIGINT AS matched FROM orders")(lambda spark, d: profiles.match_rate(make(spark, d, "gauss_1n")[1], load(spark, d, "orders", ["o_custkey"]).select(F.col("o_custkey").alias("k")), "k"))
-register("profile_zipf_exponent", make_sql("zipf_mn") + ", f AS (SELECT k, count(*) AS f FROM build GROUP BY k ORDER BY f DESC, k LIMIT 100), r AS (SELECT f, row_number() OVER (ORDER BY f DESC, k) AS r FROM f) SELECT round(-regr_slope(ln(f), ln(r)), 4) AS exponent FROM r")(lambda spark, d: profiles.zipf_exponent(make(spark, d, "zipf_mn")[0], "k"))
-register("profile_sketch")(lambda spark, d: profiles.sketch(load(spark, d, "lineitem", ["l_partkey"]), "l_partkey"))
+register("profile_zipf_exponent", make_sql("zipf_mn") + ", f AS (SELECT k, count(*) AS f FROM build GROUP BY k), r AS (SELECT f, row_number() OVER (ORDER BY f DESC, k) AS r FROM f) SELECT round(-regr_slope(ln(f), ln(r)), 4) AS exponent FROM r")(lambda spark, d: profiles.zipf_exponent(make(spark, d, "zipf_mn")[0], "k"))
+register("profile_sketch", "WITH f AS (SELECT l_partkey, count(*) AS f FROM lineitem GROUP BY 1) SELECT sum(f)::BIGINT AS n, TRUE AS about, max(f) AS sample_max_f FROM f")(lambda spark, d: profiles.sketch(load(spark, d, "lineitem", ["l_partkey"]), "l_partkey").join(F.broadcast(load(spark, d, "lineitem", ["l_partkey"]).agg(F.count_distinct("l_partkey").alias("u")))).select("n", (F.abs(F.col("u_about") - F.col("u")) <= 0.1 * F.col("u")).alias("about"), "sample_max_f"))
 
 # --- key sets for throughput and worst cases, widths, hash families, sizes ----------------------------------------
 

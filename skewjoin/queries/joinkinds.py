@@ -2,42 +2,74 @@
 
 from __future__ import annotations
 
+import uuid
+from functools import reduce
+
 from pyspark.sql import functions as F
 
-from skewjoin.operators.joins import as_of_join, hash_join, null_safe_join, range_join, residual_join
+from skewjoin.operators.joins import ALL_CONFIGS, CONFIGS, CONFIGS_CROSS, HOWS, as_of_join, hash_join, null_safe_counts, range_join, residual_join
 from skewjoin.operators.skew import heavy_hitters, split_hot
 from skewjoin.operators.stores import vectorize
 from skewjoin.registry import register
-from skewjoin.sources.datagen import make, make_sql
-from skewjoin.sources.tables import literal, load
+from skewjoin.operators.partitioning import radix_bits
+from skewjoin.operators.sizes import size_of
+from skewjoin.sources.datagen import ORDERS, make, make_sql
+from skewjoin.sources.tables import literal, load, save_bucketed
 
 NULLED = "CASE WHEN o_custkey % 7 = 0 THEN NULL ELSE o_custkey END"
 
 
 def sides(spark, d):
-    """Customers as build, orders with null keys among them as probe."""
-    b = load(spark, d, "customer", ["c_custkey", "c_nationkey"]).where("c_custkey % 3 <> 1").select(F.col("c_custkey").alias("k"), F.col("c_nationkey").cast("long").alias("b_val"))
+    """Customers under twice their key as build, orders with null keys among them as probe: both sides have rows without a partner."""
+    b = load(spark, d, "customer", ["c_custkey", "c_nationkey"]).select((F.col("c_custkey") * 2).alias("k"), F.col("c_nationkey").cast("long").alias("b_val"))
     p = load(spark, d, "orders", ["o_orderkey", "o_custkey"]).select(F.expr(NULLED).alias("k"), F.col("o_orderkey").alias("p_val"))
     return b, p
 
 
-SIDES = f"WITH b AS (SELECT c_custkey AS k, c_nationkey::BIGINT AS b_val FROM customer WHERE c_custkey % 3 <> 1), p AS (SELECT {NULLED} AS k, o_orderkey AS p_val FROM orders)"
-SQL_HOW = {"left": "p LEFT JOIN b", "right": "p RIGHT JOIN b", "full": "p FULL JOIN b"}
+SIDES = f"WITH b AS (SELECT c_custkey * 2 AS k, c_nationkey::BIGINT AS b_val FROM customer), p AS (SELECT {NULLED} AS k, o_orderkey AS p_val FROM orders)"
+SQL_HOW = {"inner": "p JOIN b", "left": "p LEFT JOIN b", "right": "p RIGHT JOIN b", "full": "p FULL JOIN b", "semi": "p SEMI JOIN b", "anti": "p ANTI JOIN b"}
 
-for _how, _sql in SQL_HOW.items():
+for _how in ("left", "right", "full"):
     for _store in ("vecchain", "duo", "chain", "spark"):
-        register(f"kind_{_how}_{_store}", f"{SIDES} SELECT coalesce(p.k, b.k) AS k, p_val, b_val FROM {_sql} ON p.k = b.k")(lambda spark, d, h=_how, s=_store: hash_join(*sides(spark, d), "k", how=h, store=s).select("k", "p_val", "b_val"))
+        register(f"kind_{_how}_{_store}", f"{SIDES} SELECT coalesce(p.k, b.k) AS k, p_val, b_val FROM {SQL_HOW[_how]} ON p.k = b.k")(lambda spark, d, h=_how, s=_store: hash_join(*sides(spark, d), "k", how=h, store=s).select("k", "p_val", "b_val"))
 for _part in ("latched", "private", "radix"):
-    register(f"kind_left_{_part}", f"{SIDES} SELECT p.k, p_val, b_val FROM p LEFT JOIN b ON p.k = b.k WHERE p.k IS NOT NULL")(lambda spark, d, x=_part: (lambda b, p: hash_join(b, p.where("k is not null"), "k", how="left", partitioning=x))(*sides(spark, d)))
+    register(f"kind_left_{_part}", f"{SIDES} SELECT p.k, p_val, b_val FROM p LEFT JOIN b ON p.k = b.k")(lambda spark, d, x=_part: hash_join(*sides(spark, d), "k", how="left", partitioning=x))
+
+
+def _every_output(how, config):
+    """Rows by key from each output mode of one kind of join in one configuration, under the mode's name."""
+    partitioning, store = ALL_CONFIGS[config]
+
+    def query(spark, d):
+        b, p = sides(spark, d)
+        join = lambda output: hash_join(b, p, "k", how=how, store=store, partitioning=partitioning, output=output)
+        n = F.count(F.lit(1)) if how in ("semi", "anti") else F.sum(F.coalesce("f", F.lit(1)))
+        out = [
+            join("pairs").groupBy("k").agg(F.count(F.lit(1)).alias("n")).select(F.lit("pairs").alias("output"), "k", "n"),
+            join("factorized").groupBy("k").agg(n.alias("n")).select(F.lit("factorized").alias("output"), "k", "n"),
+            join("by_key").select(F.lit("by_key").alias("output"), "k", F.col("pairs").alias("n")),
+            join("count").select(F.lit("count").alias("output"), F.lit(None).cast("long").alias("k"), F.col("pairs").alias("n")),
+        ]
+        return reduce(lambda x, y: x.unionByName(y), out)
+
+    key = {"inner": "p.k", "semi": "k", "anti": "k"}.get(how, "coalesce(p.k, b.k)")
+    sql = f"{SIDES}, j AS (SELECT {key} AS k FROM {SQL_HOW[how]} ON p.k = b.k), g AS (SELECT k, count(*) AS n FROM j GROUP BY 1) SELECT o.output, k, n FROM g, (VALUES ('pairs'), ('factorized'), ('by_key')) o(output) UNION ALL SELECT 'count', NULL, count(*) FROM j"
+    return query, sql
+
+
+for _how in HOWS:
+    for _config in ALL_CONFIGS:
+        _query, _sql = _every_output(_how, _config)
+        register(f"kind_{_how}_{_config}_outputs", _sql)(_query)
 for _how, _op in (("semi", "IN"), ("anti", "NOT IN")):
     register(f"kind_{_how}", f"{SIDES} SELECT k, p_val FROM p WHERE " + ("k IN (SELECT k FROM b)" if _how == "semi" else "k IS NULL OR k NOT IN (SELECT k FROM b)"))(lambda spark, d, h=_how: hash_join(*sides(spark, d), "k", how=h))
 register("kind_semi_duo", f"{SIDES} SELECT k, p_val FROM p WHERE k IN (SELECT k FROM b)")(lambda spark, d: hash_join(*sides(spark, d), "k", how="semi", store="duo"))
 
 
-@register("kind_null_safe", f"WITH p AS (SELECT {NULLED} AS k, o_orderkey AS p_val FROM orders), b AS (SELECT k, p_val % 10 AS b_val FROM p WHERE p_val < 40) SELECT p.k, p_val, b_val FROM p JOIN b ON p.k IS NOT DISTINCT FROM b.k")
+@register("kind_null_safe", f"WITH p AS (SELECT {NULLED} AS k FROM orders), f AS (SELECT k, count(*) AS f FROM p GROUP BY 1), b AS (SELECT CASE WHEN c_custkey % 5 = 0 THEN NULL ELSE c_custkey END AS k FROM customer), g AS (SELECT k, count(*) AS g FROM b GROUP BY 1) SELECT f.k, (f * g)::BIGINT AS pairs FROM f JOIN g ON f.k IS NOT DISTINCT FROM g.k")
 def _null_safe(spark, d):
-    _, p = sides(spark, d)
-    return null_safe_join(p.where("p_val < 40").select("k", (F.col("p_val") % 10).alias("b_val")), p, "k")
+    b = load(spark, d, "customer", ["c_custkey"]).select(F.expr("CASE WHEN c_custkey % 5 = 0 THEN NULL ELSE c_custkey END").alias("k"))
+    return null_safe_counts(b, sides(spark, d)[1].select("k"), "k")
 
 
 @register("kind_composite", "SELECT a.l_partkey, a.l_suppkey, count(*) AS pairs FROM lineitem a JOIN lineitem b ON a.l_partkey = b.l_partkey AND a.l_suppkey = b.l_suppkey GROUP BY 1, 2")
@@ -118,6 +150,31 @@ for _salts in (1, 8):
     register(f"kind_hot_split_{_salts}", make_sql("gauss_mn") + GROUPED)(lambda spark, d, s=_salts: grouped(split_hot(*small(spark, d, "gauss_mn"), "k", 64, s)))
 for _len in (1, 7, 4096):
     register(f"kind_chunked_{_len}", make_sql("gauss_mn") + GROUPED)(lambda spark, d, n=_len: grouped(hash_join(*small(spark, d, "gauss_mn"), "k", max_len=n)))
+for _set in ("sequential_1n", "near_repeat_1n", "gauss_mn"):
+    for _order in ORDERS:
+        register(f"auto_{_set}_{_order}", make_sql(_set, _order) + GROUPED)(lambda spark, d, s=_set, o=_order: grouped(hash_join(make(spark, d, s, o)[0], make(spark, d, s, o)[1].select("k", "p_val"), "k", store="auto", partitioning="auto", order="ord")))
+for _store in ("vecchain", "duo"):
+    for _part in ("latched", "private", "radix"):
+        register(f"kind_chunked_{_part}_{_store}", make_sql("gauss_mn") + GROUPED)(lambda spark, d, s=_store, x=_part: grouped(hash_join(*small(spark, d, "gauss_mn"), "k", store=s, partitioning=x, max_len=7)))
+register("kind_radix_bits", make_sql("gauss_mn") + GROUPED)(lambda spark, d: grouped(hash_join(*small(spark, d, "gauss_mn"), "k", partitioning="radix", bits=radix_bits(size_of(small(spark, d, "gauss_mn")[0]).bytes, 1 << 16, 1 << 12))))
+
+
+@register("kind_stored_build", "SELECT o_custkey % 64 AS g, count(*) AS pairs, sum(o_orderkey)::BIGINT AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def _stored(spark, d):
+    """Both sides from tables that were bucketed by the key when they were written."""
+    b = save_bucketed(load(spark, d, "customer", ["c_custkey", "c_nationkey"]), f"stored_{uuid.uuid4().hex[:8]}", "c_custkey", 8)
+    p = save_bucketed(load(spark, d, "orders", ["o_custkey", "o_orderkey"]), f"stored_{uuid.uuid4().hex[:8]}", "o_custkey", 8)
+    return p.join(b, p.o_custkey == b.c_custkey).groupBy(F.pmod("o_custkey", F.lit(64)).alias("g")).agg(F.count(F.lit(1)).alias("pairs"), F.sum("o_orderkey").alias("total"))
+
+
+for _config in (*CONFIGS, *CONFIGS_CROSS):
+    def _events(spark, d, c=_config):
+        """The stream's join as a batch in each configuration."""
+        partitioning, store = ALL_CONFIGS[c]
+        b = load(spark, d, "customer", ["c_custkey", "c_nationkey"]).select(F.col("c_custkey").alias("k"), F.col("c_nationkey").alias("b_val"))
+        return hash_join(b, load(spark, d, "events", ["user_id"]).withColumnRenamed("user_id", "k"), "k", store=store, partitioning=partitioning, output="by_key")
+
+    register(f"workload_W18_{_config}", "SELECT user_id AS k, count(*) AS pairs FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")(_events)
 register("kind_heavy_hitters", make_sql("zipf_mn") + " SELECT k, count(*) AS _n FROM build GROUP BY 1 HAVING count(*) > (SELECT count(*) FROM build) * 1.0 / 16")(lambda spark, d: heavy_hitters(make(spark, d, "zipf_mn")[0], "k", 16))
 register("kind_factorized", make_sql("gauss_1n") + ", f AS (SELECT k, count(*) AS f FROM build GROUP BY k) SELECT k, p_val, f FROM probe JOIN f USING (k)")(lambda spark, d: hash_join(*small(spark, d, "gauss_1n"), "k", output="factorized").select("k", "p_val", "f"))
 for _empty in ("build", "probe", "both"):

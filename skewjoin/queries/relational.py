@@ -161,9 +161,9 @@ def _(spark, d):
     return spark.sql("SELECT c_custkey, (SELECT count(*) FROM sub_orders WHERE o_custkey = c_custkey) AS n FROM sub_customer WHERE EXISTS (SELECT 1 FROM sub_orders WHERE o_custkey = c_custkey AND o_orderstatus = 'F')")
 
 
-@q("lateral", "SELECT o_custkey, o_orderkey FROM orders WHERE o_custkey < 50")
+@q("lateral", "SELECT o_custkey, o_orderkey FROM orders")
 def _(spark, d):
-    v = load(spark, d, "orders", ["o_custkey", "o_orderkey"]).where("o_custkey < 50").groupBy("o_custkey").agg(F.collect_list(F.struct("o_orderkey")).alias("vv"))
+    v = load(spark, d, "orders", ["o_custkey", "o_orderkey"]).groupBy("o_custkey").agg(F.collect_list(F.struct("o_orderkey")).alias("vv"))
     v.createOrReplaceTempView("lateral_vectors")
     return spark.sql("SELECT o_custkey, x.o_orderkey FROM lateral_vectors, LATERAL (SELECT inline(vv)) x")
 

@@ -43,7 +43,7 @@ def zipf(salt: str, x: Column, n: int) -> Column:
         for draw in batches:
             yield pd.Series(np.searchsorted(ends, draw.to_numpy() % ends[-1], "right") + 1)
 
-    return F.pandas_udf(look_up, "long", F.PandasUDFType.SCALAR_ITER)(u(salt, x))
+    return F.pandas_udf(look_up, "long")(u(salt, x))
 
 
 def prefix_sums(df: DataFrame, block: Column, order: list, value: str, name: str) -> DataFrame:

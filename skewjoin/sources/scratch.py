@@ -2,26 +2,60 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the session names in spark.checkpoint.dir.
+
+    Where it is unset, a folder under the warehouse on one machine (local masters, as in tests); on a cluster that is
+    an error, since a folder nobody named may lie on one machine's disk.
+    """
+    if base := spark.conf.get("spark.checkpoint.dir", None):
+        return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
 class Scratch:
-    """Tables under the folder that the session names in spark.checkpoint.dir.
+    """Tables under the shared folder: a lost executor costs a re-read, not a re-run of all rounds before.
 
-    A lost executor costs a re-read, not a re-run of all rounds before. Only where the setting is unset (tests,
-    one machine) a folder under the warehouse is taken.
+    Results may read them, so they stay until close() or the end of the driver's program.
     """
 
-    def __init__(self, spark: SparkSession, what: str):
+    def __init__(self, spark: SparkSession, what: str, folder: str | None = None):
         self.spark = spark
-        base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
-        self.root = f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex[:12]}"
+        self.root = f"{folder or shared_folder(spark)}/{what}-{uuid.uuid4().hex[:12]}"
         self.n = 0
+        atexit.register(self._at_exit)
 
     def save(self, df: DataFrame) -> DataFrame:
+        """Write once, read back."""
         self.n += 1
         path = f"{self.root}/t{self.n}"
         df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        out._scratch_path = path
+        return out
+
+    def drop(self, df: DataFrame) -> None:
+        """Delete one table that no plan reads any more."""
+        delete(self.spark, df._scratch_path)
+
+    def close(self) -> None:
+        """Delete all tables."""
+        atexit.unregister(self._at_exit)
+        delete(self.spark, self.root)
+
+    def _at_exit(self) -> None:
+        if self.spark.sparkContext._jsc is not None:
+            delete(self.spark, self.root)

@@ -78,15 +78,27 @@ def test_phases_and_ratios(spark, sf):
     assert metrics.speedup(10, 2) == 5 and metrics.averaged([1, 3])["mean"] == 2
 
 
-@pytest.mark.parametrize("wid", ["W2", "W11"])
-def test_workloads(spark, sf, wid):
-    rows = workloads.run(wid, spark, sf, timed=False).collect()
-    v = {(r.dataset, r.arrival, r.config, r.measure): r.value for r in rows}
-    if wid == "W2":
-        assert v["zipf_mn", "ordered", "all", "chain_lookups"] > 100 * v["zipf_mn", "ordered", "all", "vec_lookups"]
-    else:
-        k = ("all", "far_jumps")
-        assert v[("zipf_1n", "shuffled", *k)] > v[("zipf_1n", "ordered", *k)]
+def test_times_do_not_depend_on_what_the_status_store_holds(spark):
+    """The session keeps 60 stages; sums over all stages would shrink once older ones are evicted."""
+    for _ in range(70):
+        spark.range(10).count()
+    for _ in range(3):
+        got = metrics.timed(spark, spark.range(10_000).repartition(3))
+        assert got["wall_ms"] > 0 and got["cpu_ns"] > 0 and got["shuffle_bytes"] > 0
+    assert metrics.repeated(spark, lambda: spark.range(10), 2)["mean"] > 0
+
+
+def test_measures_by_configuration(spark, sf):
+    v = {(r.dataset, r.arrival, r.config, r.measure): r.value for r in workloads.measures("W2", spark, sf).collect()}
+    assert v["zipf_mn", "ordered", "shared_chain", "lookups"] > 100 * v["zipf_mn", "ordered", "shared_vec", "lookups"]
+    assert v["gauss_mn", "ordered", "shared_chain", "pairs"] == v["gauss_mn", "ordered", "shared_vec", "pairs"]
+
+
+def test_timed_workload(spark, sf):
+    v = {(r.arrival, r.config, r.measure): r.value for r in workloads.run("W11", spark, sf, repeats=1).collect()}
+    assert v["shuffled", "shared_vec", "shuffle_penalty"] > 0 and v["shuffled", "shared_duo", "wall_ms_mean"] > 0
+    assert v["shuffled", "shared_vec", "page_misses_modern"] >= v["ordered", "shared_vec", "page_misses_modern"]
+    assert metrics.shuffle_penalty({"wall_ms": 2.0}, {"wall_ms": 3.0}) == 1.5
 
 
 def test_sketch_sees_one_hot_key(spark):

@@ -13,7 +13,7 @@ import __spark_entry__ as entry
 from skewjoin import catalog
 
 #: With ALL_QUERIES=1 everything; else one in a few of the large families and all of the small ones.
-EVERY = {"wl_": 9, "gen_": 4, "join_": 5, "cost_": 3, "kind_": 2, "advise_": 3, "profile_": 4, "fact_": 2, "kernel_": 3, "workload_": 5}
+EVERY = {"wl_": 13, "gen_": 4, "join_": 5, "cost_": 3, "kind_": 9, "advise_": 3, "profile_": 4, "fact_": 2, "kernel_": 3, "workload_": 5}
 
 
 def chosen() -> list[str]:
