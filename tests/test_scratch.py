@@ -19,13 +19,17 @@ def test_tables_stay_until_closed(spark, tmp_path):
 
 
 def test_a_cluster_has_to_name_its_folder(spark):
+    class Conf:
+        def get(self, key, default=None):
+            return default
+
     class Context:
         master = "spark://host:7077"
 
     class Session:
-        conf, sparkContext = spark.conf, Context()
+        conf, sparkContext = Conf(), Context()
 
-    assert spark.conf.get("spark.checkpoint.dir", None) is None
     with pytest.raises(ValueError, match="checkpoint"):
         scratch.shared_folder(Session())
-    assert scratch.shared_folder(spark).endswith("_scratch")
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    assert scratch.shared_folder(spark) == (named.rstrip("/") if named else spark.conf.get("spark.sql.warehouse.dir") + "/_scratch")
