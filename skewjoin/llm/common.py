@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import uuid
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -13,6 +12,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 import skewjoin.llm
+from skewjoin.sources.scratch import Scratch  # noqa: F401
 
 #: Functions of this part travel to the executors by value, so they need not be installed there.
 cloudpickle.register_pickle_by_value(skewjoin.llm)
@@ -86,36 +86,6 @@ def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Re
     return map_batches(df, run, schema)
 
 
-class Scratch:
-    """Written tables in the shared folder that the cluster names in spark.checkpoint.dir.
-
-    They cut lineage: a lost executor costs a re-read, not a re-run of all before.
-    Only where the setting is unset (tests, one machine) a folder under the warehouse is taken.
-    """
-
-    def __init__(self, spark: SparkSession, what: str):
-        self.spark = spark
-        base = spark.conf.get("spark.checkpoint.dir", None)
-        base = base or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
-        self.root = f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex[:12]}"
-        self.n = 0
-
-    def save(self, df: DataFrame) -> DataFrame:
-        """Write once, read back."""
-        self.n += 1
-        path = f"{self.root}/t{self.n}"
-        df.write.parquet(path)
-        out = self.spark.read.schema(df.schema).parquet(path)
-        out._scratch_path = path
-        return out
-
-    def drop(self, df: DataFrame) -> None:
-        """Delete one table that no plan reads any more."""
-        jvm = self.spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(df._scratch_path)
-        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def parts(spark: SparkSession, at_least: int = 1) -> int:
     return max(at_least, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

@@ -1,16 +1,15 @@
 """Language identification by a bidirectional gated recurrent network over bytes.
 
-The network reads one segment (a run of letters or of other signs, long runs in windows) with a boundary byte at
-either end, forwards and backwards, and labels every position with language probabilities. A document's
-probabilities pool the log-probabilities of all its positions. State starts anew in each segment, so equal
-segments have equal position labels and need computing once in a task; every byte of a text counts.
-Training is backpropagation through time written in numpy.
+The network runs over the whole text, forwards and backwards, and labels every position with language probabilities:
+letters, digits, signs and white space alike. A document's probabilities pool the log-probabilities of all its
+positions. Texts beyond WINDOW bytes are read in windows; each has MARGIN further bytes of the text on either side, in
+which the state of either direction is built up before the first position that counts. Outside a text there are
+boundary bytes. Training is backpropagation through time written in numpy, on crops of texts.
 """
 
 from __future__ import annotations
 
-import re
-from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -20,13 +19,8 @@ from pyspark.sql import functions as F
 from skewjoin.llm.common import arrow_map, batch_of, crc_mod, strings
 
 EDGE = 32
-WINDOW = 24
-SEGMENT = re.compile(rb"[A-Za-z\x80-\xff]{1,%d}|[^A-Za-z\x80-\xff\s]{1,%d}" % (WINDOW, WINDOW))
-
-
-def segments_of(text: str) -> list[bytes]:
-    """Runs of letters (any byte from 128 counts) and of other signs, parted at white space; long ones in windows."""
-    return SEGMENT.findall(text.encode("utf-8", "surrogatepass"))
+#: Positions that a window labels, and bytes of context on either side of them.
+WINDOW, MARGIN = 256, 32
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -62,12 +56,38 @@ class ByteGru:
             states[t] = h = new
         return states, tape
 
-    def labels(self, ids: np.ndarray) -> np.ndarray:
-        """Log-probabilities (rows, steps, languages) for equal-length segments, the two edges left out."""
-        x = self.p["emb"][ids.T]
-        f, _ = self._run(x, "f", False)
-        b, _ = self._run(x[::-1], "b", False)
-        s = np.concatenate([f, b[::-1]], axis=2)[1:-1] @ self.p["out"] + self.p["bias"]
+    def _states(self, ids: np.ndarray, d: str) -> np.ndarray:
+        """States for all steps of one direction without a tape; ids is (steps, rows) in reading order of that direction."""
+        n, w, c, u = self.hidden, self.p[f"w{d}"], self.p[f"c{d}"], self.p[f"u{d}"]
+        given = self.p["emb"] @ w + c
+        # A sigmoid is half a hyperbolic tangent of half its argument, so the gates' tables are halved beforehand.
+        gates, cand = np.ascontiguousarray(given[:, : 2 * n]) * given.dtype.type(0.5), np.ascontiguousarray(given[:, 2 * n :])
+        ug, uc = np.ascontiguousarray(u[:, : 2 * n]) * u.dtype.type(0.5), np.ascontiguousarray(u[:, 2 * n :])
+        h = np.zeros((ids.shape[1], n), given.dtype)
+        out = np.empty((*ids.shape, n), given.dtype)
+        half = given.dtype.type(0.5)
+        for t in range(len(ids)):
+            zr = h @ ug
+            zr += gates[ids[t]]
+            np.tanh(zr, out=zr)
+            zr *= half
+            zr += half
+            new = h @ uc
+            new *= zr[:, n:]
+            new += cand[ids[t]]
+            np.tanh(new, out=new)
+            new -= h
+            new *= zr[:, :n]
+            new += h
+            out[t] = h = new
+        return out
+
+    def labels(self, ids: np.ndarray, edge: int = 1) -> np.ndarray:
+        """Log-probabilities (rows, steps, languages) for rows of equal length, `edge` positions at both ends left out."""
+        steps = np.ascontiguousarray(ids.T)
+        f, b = self._states(steps, "f"), self._states(steps[::-1], "b")[::-1]
+        inner, n = slice(edge, len(steps) - edge), self.hidden
+        s = f[inner] @ self.p["out"][:n] + b[inner] @ self.p["out"][n:] + self.p["bias"]
         s -= s.max(2, keepdims=True)
         return (s - np.log(np.exp(s).sum(2, keepdims=True))).transpose(1, 0, 2)
 
@@ -110,21 +130,17 @@ class ByteGru:
         np.add.at(grad["emb"], ids.T, dx)
         return grad
 
-    def fit(self, words: list[bytes], y: np.ndarray, weight: np.ndarray, steps: int = 900, rows: int = 256, rate: float = 0.01, seed: int = 7) -> ByteGru:
-        """Adam over batches of equal-length segments, drawn by weight."""
+    def fit(self, texts: list[list[bytes]], steps: int = 400, rows: int = 192, crop: int = 48, rate: float = 0.02, seed: int = 7) -> ByteGru:
+        """Adam over random crops of the languages' texts, languages alike and bytes of a language alike."""
         r = np.random.default_rng(seed)
-        by: dict[int, list[int]] = {}
-        for i, w in enumerate(words):
-            by.setdefault(len(w), []).append(i)
-        lengths = sorted(by)
-        ids = {n: encode([words[i] for i in by[n]], n) for n in lengths}
-        cum = {n: np.cumsum(weight[by[n]]) for n in lengths}
-        mass = np.array([cum[n][-1] * n for n in lengths])
+        pools = [np.frombuffer(bytes([EDGE]).join([b"", *t, b""]), np.uint8) for t in texts]
+        pools = [p if len(p) >= crop else np.resize(p, crop) for p in pools]
         m, v = {k: np.zeros_like(a) for k, a in self.p.items()}, {k: np.zeros_like(a) for k, a in self.p.items()}
         for t in range(1, steps + 1):
-            n = lengths[r.choice(len(lengths), p=mass / mass.sum())]
-            pick = np.minimum(np.searchsorted(cum[n], r.random(rows) * cum[n][-1]), len(by[n]) - 1)
-            grad = self.step(ids[n][pick], y[np.array(by[n])[pick]], np.ones(rows, np.float32))
+            y = r.integers(0, len(pools), rows)
+            at = (r.random(rows) * np.array([len(pools[k]) - crop + 1 for k in y])).astype(np.int64)
+            ids = np.stack([pools[k][a : a + crop] for k, a in zip(y, at)])
+            grad = self.step(ids, y, np.ones(rows, np.float32))
             norm = np.sqrt(sum(float((g * g).sum()) for g in grad.values()))
             lr = rate * (1 - t / (steps + 1))
             for k, g in grad.items():
@@ -143,110 +159,107 @@ def encode(words: list[bytes], n: int) -> np.ndarray:
     return out
 
 
+def windows(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(bytes, positions that count) of a text's windows: MARGIN, WINDOW and MARGIN bytes a row, boundary bytes outside."""
+    n = -(-len(raw) // WINDOW)
+    if not n:
+        return np.empty((0, WINDOW + 2 * MARGIN), np.uint8), np.empty(0, np.int64)
+    whole = np.full(n * WINDOW + 2 * MARGIN, EDGE, np.uint8)
+    whole[MARGIN : MARGIN + len(raw)] = np.frombuffer(raw, np.uint8)
+    rows = np.lib.stride_tricks.sliding_window_view(whole, WINDOW + 2 * MARGIN)[::WINDOW]
+    counts = np.full(n, WINDOW)
+    counts[-1] = len(raw) - (n - 1) * WINDOW
+    return rows, counts
+
+
 class Labeller:
-    """Sums of position log-probabilities by segment, remembered up to a bound; forgetting changes no result."""
-
-    def __init__(self, model: ByteGru, most: int = 1_000_000, rows: int = 4096):
-        self.model, self.most, self.rows = model, most, rows
-        self.at: dict[bytes, int] = {}
-        self.sums = np.zeros((1024, len(model.languages)), np.float32)
-
-    def learn(self, words: set[bytes]) -> None:
-        new = sorted(words)
-        start = len(self.at)
-        if start + len(new) > len(self.sums):
-            grown = np.zeros((max(2 * len(self.sums), start + len(new)), self.sums.shape[1]), np.float32)
-            grown[:start] = self.sums[:start]
-            self.sums = grown
-        new.sort(key=len)
-        i = 0
-        while i < len(new):
-            j, n = i, len(new[i])
-            while j < len(new) and len(new[j]) == n and j - i < self.rows:
-                j += 1
-            self.sums[start + i : start + j] = self.model.labels(encode(new[i:j], n)).sum(1)
-            i = j
-        self.at.update((w, start + k) for k, w in enumerate(new))
-
-    def probabilities(self, texts: list[str], run: int = 1 << 18) -> np.ndarray:
+    """Pools position labels to document probabilities, many windows at a time."""
+
+    def __init__(self, model: ByteGru, rows: int = 1024, long: int = 1 << 16):
+        self.model, self.rows, self.long = model, rows, long
+
+    def _windows(self, texts: list[str]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        for d, text in enumerate(texts):
+            rows, counts = windows(text.encode("utf-8", "surrogatepass"))
+            for at in range(0, len(rows), self.long):
+                yield d, rows[at : at + self.long], counts[at : at + self.long]
+
+    def probabilities(self, texts: list[str]) -> np.ndarray:
         """(documents, languages): softmax of the mean position log-probability times a bounded length."""
         total = np.zeros((len(texts), len(self.model.languages)))
         count = np.zeros(len(texts))
-        held: list[tuple[int, list[bytes]]] = []
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         n = 0
 
-        def flush() -> None:
-            missing = set().union(*(part for _, part in held)).difference(self.at)
-            if len(self.at) + len(missing) > self.most:
-                self.at.clear()
-                missing = set().union(*(part for _, part in held))
-            self.learn(missing)
-            for d, part in held:
-                total[d] += self.sums[[self.at[w] for w in part]].sum(0, dtype=np.float64)
-
-        for d, text in enumerate(texts):
-            words = segments_of(text)
-            count[d] = sum(map(len, words))
-            for i in range(0, len(words), run):
-                held.append((d, words[i : i + run]))
-                n += len(held[-1][1])
-                if n >= run:
-                    flush()
-                    held, n = [], 0
-        if held:
-            flush()
+        def flush(last: bool) -> None:
+            nonlocal held, n
+            rows, counts, docs = (np.concatenate(x) for x in zip(*held))
+            order = np.argsort(-counts, kind="stable") if last else np.arange(len(rows))
+            stop = len(rows) if last else len(rows) - len(rows) % self.rows
+            for at in range(0, stop, self.rows):
+                pick = order[at : min(stop, at + self.rows)]
+                # Short last windows are sorted together and cut to the longest of them.
+                most = int(counts[pick].max())
+                labels = self.model.labels(rows[pick][:, : most + 2 * MARGIN], MARGIN)
+                labels[np.arange(most)[None, :] >= counts[pick][:, None]] = 0
+                np.add.at(total, docs[pick], labels.sum(1, dtype=np.float64))
+            np.add.at(count, docs[order[:stop]], counts[order[:stop]])
+            rest = order[stop:]
+            held, n = ([(rows[rest], counts[rest], docs[rest])] if len(rest) else []), len(rest)
+
+        for d, rows, counts in self._windows(texts):
+            held.append((rows, counts, np.full(len(rows), d)))
+            n += len(rows)
+            if n >= 8 * self.rows:
+                flush(False)
+        if n:
+            flush(True)
         logit = total / np.maximum(count, 1)[:, None] * np.minimum(count, 400)[:, None] + self.model.prior
         logit -= logit.max(1, keepdims=True)
         p = np.exp(logit)
         return p / p.sum(1, keepdims=True)
 
 
-def sample_by_language(docs: DataFrame, doc_id: str, text: str, lang: str, each: int, languages: int) -> list[tuple[str, str]]:
-    """At most each·languages labelled rows, chosen by a hash of the id, about `each` of every language.
+def sample_by_language(docs: DataFrame, doc_id: str, text: str, lang: str, most: int, crop: int, languages: int) -> list[tuple[str, str]]:
+    """At most `most` labelled rows, about as many of every language, and of each a crop of at most `crop` signs at a
+    place chosen by a hash of the id: so no more than most * crop signs come to the driver.
 
     The share taken of a language follows from its count, so no group of rows is gathered in one place.
     """
-    known = docs.where(docs[lang].isNotNull() & (F.length(docs[text]) > 0)).select(docs[doc_id].alias("i"), docs[lang].alias("l"), docs[text].alias("t"))
+    known = docs.where(docs[lang].isNotNull() & (F.length(docs[text]) > 0)).select(docs[doc_id].alias("i"), docs[lang].alias("l"), docs[text].cast("string").alias("t"))
     counts = {r["l"]: r["n"] for r in known.groupBy("l").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(languages).collect()}
     if not counts:
         return []
-    space = 1 << 30
+    each, space = max(1, most // len(counts)), 1 << 30
     place = F.pmod(F.xxhash64("i", F.lit("language")), F.lit(space))
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(space, int(space * each / n) + 1))])
-    rows = known.where(place < share[F.col("l")]).orderBy(place, "i", "t").limit(each * len(counts))
+    start = F.pmod(F.xxhash64("i", F.lit("crop")), F.greatest(F.length("t") - crop, F.lit(0)) + 1) + 1
+    part = F.substring("t", start.cast("int"), F.lit(crop))
+    rows = known.where(place < share[F.col("l")]).select("l", part.alias("t"), place.alias("p"), "i").orderBy("p", "i", "t").limit(most)
     return [(r["l"], r["t"]) for r in rows.select("l", "t").collect()]
 
 
-def train(sample: list[tuple[str, str]], words_each: int = 30_000, **how) -> ByteGru | None:
-    """Fits on the segments of the sampled texts, languages weighted alike. None without any segment."""
-    languages = sorted({l for l, _ in sample})
-    counts = {l: Counter() for l in languages}
+def train(sample: list[tuple[str, str]], **how) -> ByteGru | None:
+    """Fits on the sampled texts, languages weighted alike. None without any byte."""
+    texts: dict[str, list[bytes]] = {}
     for l, t in sample:
-        counts[l].update(segments_of(t))
-    words, y, weight = [], [], []
-    for i, l in enumerate(languages):
-        top = sorted(counts[l].items(), key=lambda x: (-x[1], x[0]))[:words_each]
-        total = sum(n for _, n in top)
-        for w, n in top:
-            words.append(w)
-            y.append(i)
-            weight.append(n / total)
-    if not words:
-        return None
-    return ByteGru(languages).fit(words, np.array(y), np.array(weight), **how)
-
-
-def identify(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", folds: int = 4, held: int = 2, each: int = 400, languages: int = 64, **how) -> DataFrame:
+        if t:
+            texts.setdefault(l, []).append(t.encode("utf-8", "surrogatepass"))
+    languages = sorted(texts)
+    return ByteGru(languages).fit([texts[l] for l in languages], **how) if languages else None
+
+
+def identify(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", folds: int = 4, held: int = 2, most: int = 4096, crop: int = 2048, languages: int = 1024, **how) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for each row.
 
-    Learns from rows with a known language outside the held-out fold: at most each·languages texts (documented
-    bound), the most frequent `languages` labels. Predictions use the text alone. `und` with score 0 where the
+    Learns from rows with a known language outside the held-out fold: a bounded sample of at most `most` crops of `crop`
+    signs, from the `languages` most frequent labels. Predictions use the whole text alone. `und` with score 0 where the
     text is null, has no letter, or nothing could be learned. A null id counts as not held out and is not learned
-    from. Repeated rows stay; other columns are ignored; an empty table gives no rows; texts are read whole.
+    from. Repeated rows stay and equal texts get equal labels; other columns are ignored; an empty table gives no rows.
     """
     ids = docs.schema[doc_id].dataType.simpleString()
     seen = docs.where(crc_mod(doc_id, folds) != held)
-    sample = sample_by_language(seen, doc_id, text, lang, each, languages)
+    sample = sample_by_language(seen, doc_id, text, lang, most, crop, languages)
     model = train(sample, **how) if sample else None
 
     def make():

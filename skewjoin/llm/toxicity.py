@@ -1,9 +1,10 @@
 """Toxicity by a weighted finite-state pattern grammar.
 
-Small machines (insult, threat, target, negation, reported speech) read the classes of a clause's words. Their
-product is one automaton whose arcs carry weights: an insult counts by its learned log-odds, more if a target is
-near, less if it is negated or reported; a threat counts only with a target after it. Clauses are scored, not single
-words, and a document's score is a calibrated function of its clauses.
+Five small transducers (negation, reported speech, target, threat, insult) are lists of weighted arcs over word classes.
+Each reads the symbol that the one before wrote, and composition makes one machine of them whose arcs carry a factor and
+a gain: an insult counts by its learned log-odds, more if a target is near, less if it is negated or reported; a threat
+counts only with a target after it. Clauses run from one punctuation sign to the next, however long; they are scored,
+not single words, and a document's score is a calibrated function of its clauses.
 
 Insult stems are induced from labelled documents: a stem's evidence is the number of different contexts (previous
 and next word) in which it stands in toxic and in other documents, so copies of one passage count once.
@@ -11,8 +12,10 @@ and next word) in which it stands in toxic and in other documents, so copies of
 
 from __future__ import annotations
 
+import functools
 import math
 import re
+import unicodedata
 from collections import Counter
 from dataclasses import dataclass, field
 
@@ -25,19 +28,129 @@ from pyspark.sql import functions as F
 from skewjoin.llm.common import arrow_map, batch_of, crc_mod, strings
 
 WORD = re.compile(r"\w+")
-STOPS = ".!?;:\n"
-CLAUSE = 240
+STOP = re.compile(r"[.!?;:\n]")
+ACCENTS = re.compile("[̀-ͯ]+")
+NOT = re.compile(r"n['’]t\b")
 
-# Closed word classes in four languages.
+# Closed word classes in four languages, as fold() leaves words.
 TARGETS = frozenset("you your yours yourself u he she they him her them du dich dir ihr euch sie dein tu te toi vous ton ta tes usted ustedes ti vos".split())
 NEGATIONS = frozenset("not never no isnt arent wasnt nobody neither nor hardly nicht kein keine nie pas jamais aucun ne nunca ningun jamas tampoco".split())
 REPORTS = frozenset("said says say wrote writes claimed claims quoted quotes called reported alleged sagte sagt schrieb behauptet dit disait affirme dijo dice escribio".split())
 THREATS = frozenset("kill hurt destroy beat burn stab shoot strangle punch murder toten verletzen vernichten tuer blesser frapper matar herir golpear".split())
 
+#: Word classes that a symbol may hold, and marks that transducers add to it.
+INSULT, THREAT, TARGET, NEGATION, REPORT = 1, 2, 4, 8, 16
+NEGATED, REPORTED, TARGETED, SPOKEN = 32, 64, 128, 256
+CLASSES = 32
+
+
+def fold(text: str) -> str:
+    """Lower case without accents, and with the apostrophe of a negation joined to its word."""
+    low = text.lower()
+    if "t" in low and ("'" in low or "’" in low):
+        low = NOT.sub("nt", low)
+    return low if low.isascii() else ACCENTS.sub("", unicodedata.normalize("NFKD", low))
+
+
+@dataclass(frozen=True)
+class Arc:
+    """From state to state on symbols that hold all of `needs`; adds `marks`. A word's weight is the product of the
+    factors of all machines times the sum of their gains, `take` standing for the word's own stem weight."""
+
+    state: int
+    needs: int
+    to: int
+    marks: int = 0
+    factor: float = 1.0
+    gain: float = 0.0
+    take: float = 0.0
+
+
+@dataclass(frozen=True)
+class Transducer:
+    """Deterministic: of a state's arcs the first whose needs are met is taken; state 0 is the start, all states are final."""
+
+    arcs: tuple[Arc, ...]
+
+    def table(self, symbols: int = 512) -> dict[tuple[int, int], Arc]:
+        by: dict[int, list[Arc]] = {}
+        for a in self.arcs:
+            by.setdefault(a.state, []).append(a)
+        return {(q, s): next(a for a in arcs if s & a.needs == a.needs) for q, arcs in by.items() for s in range(symbols)}
+
+
+def scope(trigger: int, mark: int, words: int, factor: float = 1.0) -> Transducer:
+    """Marks the trigger and the words after it, `words` in all; another trigger starts anew."""
+    arcs = [Arc(q, trigger, words - 1, mark, factor) for q in range(words)]
+    return Transducer((*arcs, Arc(0, 0, 0), *(Arc(q, 0, q - 1, mark, factor) for q in range(1, words))))
+
+
+def until_the_end(trigger: int, mark: int, factor: float = 1.0) -> Transducer:
+    """Marks the trigger and all words after it in the clause."""
+    return Transducer((Arc(0, trigger, 1, mark, factor), Arc(0, 0, 0), Arc(1, 0, 1, mark, factor)))
+
+
+def threats(gain: float, words: int = 4) -> Transducer:
+    """A threat waits for a target among the next words, and the target speaks it."""
+    arcs = [Arc(0, THREAT, words - 1), Arc(0, 0, 0)]
+    for q in range(1, words):
+        arcs += [Arc(q, THREAT | TARGET, words - 1, SPOKEN, gain=gain), Arc(q, TARGET, 0, SPOKEN, gain=gain), Arc(q, THREAT, words - 1), Arc(q, 0, q - 1)]
+    return Transducer(tuple(arcs))
+
+
+def insults(bonus: float) -> Transducer:
+    """An insult gains its stem's weight, and more near a target."""
+    return Transducer((Arc(0, INSULT | TARGETED, 0, SPOKEN, gain=bonus, take=1.0), Arc(0, INSULT, 0, SPOKEN, take=1.0), Arc(0, 0, 0)))
+
+
+@dataclass(frozen=True)
+class Composed:
+    """The product of transducers over input symbols of word classes: for state q and symbol s at q * CLASSES + s the
+    next state, the weight as (constant, coefficient of the stem weight), and the marks of the symbol written."""
+
+    to: tuple[int, ...]
+    constant: tuple[float, ...]
+    coefficient: tuple[float, ...]
+    marks: tuple[int, ...]
+
+    def read(self, symbols: list[tuple[int, float]]) -> tuple[float, bool]:
+        """Weight of the path through a clause of (symbol, stem weight), and whether all it spoke was negated or reported."""
+        q, total, seen, plain = 0, 0.0, False, False
+        for s, stem in symbols:
+            at = q * CLASSES + s
+            if (marks := self.marks[at]) & SPOKEN:
+                total += self.constant[at] + self.coefficient[at] * stem
+                seen = True
+                plain |= not marks & (NEGATED | REPORTED)
+            q = self.to[at]
+        return total, seen and not plain
+
+
+def compose(machines: list[Transducer]) -> Composed:
+    """Reachable product states only; each machine reads what the one before wrote."""
+    tables = [m.table() for m in machines]
+    number = {(0,) * len(machines): 0}
+    order, to, constant, coefficient, written = list(number), [], [], [], []
+    for state in order:
+        for s in range(CLASSES):
+            out, factor, gain, take, then = s, 1.0, 0.0, 0.0, []
+            for q, table in zip(state, tables):
+                a = table[q, out]
+                out, factor, gain, take = out | a.marks, factor * a.factor, gain + a.gain, take + a.take
+                then.append(a.to)
+            if (then := tuple(then)) not in number:
+                number[then] = len(number)
+                order.append(then)
+            to.append(number[then])
+            constant.append(factor * gain)
+            coefficient.append(factor * take)
+            written.append(out)
+    return Composed(tuple(to), tuple(constant), tuple(coefficient), tuple(written))
+
 
 @dataclass
 class Grammar:
-    """Stems with weights and the arc weights of the product automaton."""
+    """Stems with weights and the weights of the transducers' arcs."""
 
     stems: dict[str, float] = field(default_factory=dict)  # a trailing "$" asks for the whole word
     negated: float = 0.25
@@ -46,12 +159,8 @@ class Grammar:
     threat: float = 3.0
     coefficients: tuple[float, float, float] = (-2.0, 0.0, 0.0)
 
-    def machine(self) -> ahocorasick.Automaton:
-        a = ahocorasick.Automaton()
-        for stem in [*self.stems, *(w + "$" for w in THREATS)]:
-            a.add_word(stem.rstrip("$"), len(stem.rstrip("$")))
-        a.make_automaton()
-        return a
+    def transducers(self) -> list[Transducer]:
+        return [scope(NEGATION, NEGATED, 3, self.negated), until_the_end(REPORT, REPORTED, self.reported), scope(TARGET, TARGETED, 5), threats(self.threat), insults(self.target)]
 
     def weight(self, word: str) -> float:
         """Heaviest stem that a word starts with (0: none)."""
@@ -60,58 +169,50 @@ class Grammar:
             best = max(best, self.stems.get(word[:n], 0.0))
         return best
 
+    def symbol(self, word: str) -> tuple[int, float]:
+        """The word's classes and stem weight; a threat is no insult."""
+        s = NEGATION * (word in NEGATIONS) | REPORT * (word in REPORTS) | TARGET * (word in TARGETS) | THREAT * (word in THREATS)
+        w = 0.0 if s & THREAT else self.weight(word)
+        return s | INSULT * (w > 0), w
+
+    def machine(self) -> Machine:
+        return Machine(self)
+
+    def score(self, found: list[tuple[float, bool]]) -> float:
+        a, b, c = self.coefficients
+        x = a + b * sum(min(s, 12.0) for s, _ in found) + c * math.log1p(len(found))
+        return 1 / (1 + math.exp(-max(-40.0, min(40.0, x))))
+
+
+class Machine:
+    """A grammar ready to read texts: the composed transducers behind an automaton that finds where a clause can speak."""
+
+    def __init__(self, grammar: Grammar):
+        self.composed = compose(grammar.transducers())
+        self.symbol = functools.lru_cache(1 << 16)(grammar.symbol)
+        self.hits = ahocorasick.Automaton()
+        for stem in [*grammar.stems, *(w + "$" for w in THREATS)]:
+            self.hits.add_word(stem.rstrip("$"), len(stem.rstrip("$")))
+        self.hits.make_automaton()
+
     def clause(self, words: list[str]) -> tuple[float, bool]:
-        """Weight of the best path through a clause, and whether every insult in it was negated or reported.
-
-        State of the product automaton: words left in a negation's scope, reported or not, words left in a
-        target's scope, threats waiting for a target.
-        """
-        negation = target = waiting = 0
-        reported = False
-        total, plain, seen = 0.0, False, False
-        for w in words:
-            if w in NEGATIONS:
-                negation = 3
-            if w in REPORTS:
-                reported = True
-            if w in TARGETS:
-                target = 5
-                if waiting:
-                    total += self.threat * (self.negated if negation else 1) * (self.reported if reported else 1)
-                    seen, waiting = True, 0
-                    plain |= not (negation or reported)
-            if w in THREATS:
-                waiting = 4
-            elif insult := self.weight(w):
-                gain = insult + (self.target if target else 0)
-                total += gain * (self.negated if negation else 1) * (self.reported if reported else 1)
-                seen = True
-                plain |= not (negation or reported)
-            negation, target, waiting = max(0, negation - 1), max(0, target - 1), max(0, waiting - 1)
-        return total, seen and not plain
+        return self.composed.read([self.symbol(w) for w in words])
 
-    def clauses(self, text: str, machine: ahocorasick.Automaton) -> list[tuple[float, bool]]:
-        """Scores of all clauses around hits; a text without hits costs one pass of the automaton."""
-        low, done, out = text.lower(), -1, []
-        for last, n in machine.iter(low):
+    def clauses(self, text: str) -> list[tuple[float, bool]]:
+        """Scores of all clauses that hold a hit, from stop to stop; a text without hits costs one pass of the automaton."""
+        low, done, out = fold(text), 0, []
+        for last, n in self.hits.iter(low):
             at = last - n + 1
             if at < done or at and (low[at - 1].isalnum() or low[at - 1] == "_"):
                 continue
-            left = max(low.rfind(c, max(0, at - CLAUSE), at) for c in STOPS) + 1 or max(0, at - CLAUSE)
-            ends = [e for c in STOPS if (e := low.find(c, last, last + CLAUSE)) >= 0]
-            right = min(ends, default=min(len(low), last + CLAUSE))
-            left = max(left, done)
-            score, muted = self.clause(WORD.findall(low, left, right))
-            done = right
+            left = max(low.rfind(c, done, at) for c in ".!?;:\n") + 1 or done
+            stop = STOP.search(low, last + 1)
+            done = stop.start() if stop else len(low)
+            score, muted = self.clause(WORD.findall(low, left, done))
             if score > 0:
                 out.append((score, muted))
         return out
 
-    def score(self, found: list[tuple[float, bool]]) -> float:
-        a, b, c = self.coefficients
-        x = a + b * sum(min(s, 12.0) for s, _ in found) + c * math.log1p(len(found))
-        return 1 / (1 + math.exp(-max(-40.0, min(40.0, x))))
-
 
 def features_of(word: str) -> list[str]:
     """The whole word and its prefixes of 4 to 8 letters; none for short words and numbers."""
@@ -126,7 +227,7 @@ def induce(sample: list[tuple[str, int]], least: float = 30.0, purity: float = 8
     words: tuple[Counter, Counter] = (Counter(), Counter())
     seen: set[int] = set()
     for t, y in texts:
-        w = WORD.findall(t.lower())
+        w = WORD.findall(fold(t))
         if y:  # occurrences in different contexts; in other documents every occurrence speaks against a stem
             for before, word, after in zip(["", *w], w, [*w[1:], ""]):
                 if (key := hash((before, word, after))) not in seen:
@@ -166,12 +267,13 @@ def induce(sample: list[tuple[str, int]], least: float = 30.0, purity: float = 8
 def calibrate(grammar: Grammar, texts: list[tuple[str, int]]) -> Grammar:
     """Factors of negation and report from documents in which nothing else speaks, then a logistic fit on clause sums."""
     machine = grammar.machine()
-    found = [grammar.clauses(t, machine) for t, _ in texts]
+    found = [machine.clauses(t) for t, _ in texts]
     y = np.array([label for _, label in texts], float)
     muted = [label for f, (_, label) in zip(found, texts) if f and all(m for _, m in f)]
     grammar.negated = (0.25 * 4 + sum(muted)) / (4 + len(muted))
     grammar.reported = max(0.5, grammar.negated)
-    found = [grammar.clauses(t, machine) for t, _ in texts]
+    machine = grammar.machine()
+    found = [machine.clauses(t) for t, _ in texts]
     x = np.array([[1.0, sum(min(s, 12.0) for s, _ in f), math.log1p(len(f))] for f in found])
     w = np.array([math.log((y.sum() + 0.5) / (len(y) - y.sum() + 0.5)), 0.5, 0.0])
     penalty = np.diag([1e-3, 1e-2, 1e-2])
@@ -187,21 +289,36 @@ def calibrate(grammar: Grammar, texts: list[tuple[str, int]]) -> Grammar:
     return grammar
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, doc_id: str, text: str, folds: int, held: int, positives: int, negatives: int) -> list[tuple[str, int]]:
-    """At most positives + negatives texts with a label outside the held-out fold, chosen by a hash of the id.
+def labelled_sample(docs: DataFrame, labels: DataFrame, doc_id: str, text: str, folds: int, held: int, positives: int, negatives: int, text_bytes: int, most_bytes: int) -> list[tuple[str, int]]:
+    """At most positives + negatives labelled documents outside the held-out fold, chosen by a hash of the id, without
+    texts of more than text_bytes and with most_bytes for each label in all.
 
-    The ids are chosen from the label table first; so few that their broadcast has a fixed bound.
+    The ids are chosen from the label table first; so few that their broadcast has a fixed bound. Their lengths come to
+    the driver before any text does.
     """
     known = labels.where((crc_mod("doc_id", folds) != held) & F.col("toxic").isin(0, 1)).select(F.col("doc_id").alias("_id"), F.col("toxic").cast("int").alias("_toxic"))
     place = F.xxhash64("_id", F.lit("toxicity"))
-    chosen = [known.where(F.col("_toxic") == v).orderBy(place, "_id").limit(n) for v, n in ((1, positives), (0, negatives))]
-    ids = chosen[0].union(chosen[1]).distinct()
-    rows = docs.select(docs[doc_id].alias("_doc"), docs[text].alias("_text")).join(F.broadcast(ids), F.col("_doc") == F.col("_id"))
-    return sorted((r["_text"] or "", r["_toxic"]) for r in rows.select("_text", "_toxic").limit(2 * (positives + negatives)).collect())
+    chosen = [known.where(F.col("_toxic") == v).groupBy("_id", "_toxic").agg(F.first(place).alias("_place")).orderBy("_place", "_id").limit(n) for v, n in ((1, positives), (0, negatives))]
+    ids = chosen[0].union(chosen[1])
+    rows = docs.select(docs[doc_id].alias("_doc"), docs[text].cast("string").alias("_text"), F.coalesce(F.octet_length(docs[text].cast("string")), F.lit(0)).alias("_n"))
+    sizes = rows.select("_doc", "_n").where(F.col("_n") <= text_bytes).join(F.broadcast(ids), F.col("_doc") == F.col("_id"))
+    left, wanted = {0: most_bytes, 1: most_bytes}, []
+    for r in sizes.groupBy("_id", "_toxic", "_place").agg(F.max("_n").alias("n")).orderBy("_place", "_id", "_toxic").collect():
+        left[r["_toxic"]] -= r["n"]
+        if left[r["_toxic"]] >= 0:
+            wanted.append((r["_id"], r["_toxic"]))
+    if not wanted:
+        return []
+    spark, kind = docs.sparkSession, docs.schema[doc_id].dataType.simpleString()
+    few = F.broadcast(spark.createDataFrame(wanted, f"_id {kind}, _toxic int"))
+    got = rows.where(F.col("_n") <= text_bytes).join(few, F.col("_doc") == F.col("_id")).select("_toxic", "_text")
+    # Rows that repeat an id repeat its text as a rule; equal ones combine before they travel.
+    return sorted((r["_text"] or "", r["_toxic"]) for r in got.distinct().limit(2 * (positives + negatives)).collect())
 
 
-def train(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", folds: int = 5, held: int = 0, positives: int = 3000, negatives: int = 6000) -> Grammar:
-    sample = labelled_sample(docs, labels, doc_id, text, folds, held, positives, negatives)
+def train(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", folds: int = 5, held: int = 0, positives: int = 3000, negatives: int = 6000, text_bytes: int = 1 << 16, most_bytes: int = 8 << 20) -> Grammar:
+    """A grammar from a bounded sample: rows by positives and negatives, bytes by text_bytes and most_bytes."""
+    sample = labelled_sample(docs, labels, doc_id, text, folds, held, positives, negatives, text_bytes, most_bytes)
     return induce(sample) if sample else Grammar()
 
 
@@ -209,14 +326,15 @@ def score(docs: DataFrame, grammar: Grammar, doc_id: str = "doc_id", text: str =
     """(doc_id, held_out, score, predicted, n_clauses) for each row.
 
     Null and empty texts get the score of a text without any matched clause. Null ids are not held out. Repeated
-    rows stay; other columns are ignored; texts are read whole.
+    rows stay and equal texts get equal scores; other columns are ignored; texts are read whole; an empty table gives no
+    rows.
     """
 
     def make():
         machine = grammar.machine()
 
         def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-            found = [grammar.clauses(t, machine) for t in strings(batch.column(1))]
+            found = [machine.clauses(t) for t in strings(batch.column(1))]
             s = [grammar.score(f) for f in found]
             schema = pa.schema([("doc_id", batch.column(0).type), ("held_out", pa.bool_()), ("score", pa.float64()), ("predicted", pa.int32()), ("n_clauses", pa.int64())])
             return batch_of(schema, batch.column(0), batch.column(2), s, [int(v >= 0.5) for v in s], [len(f) for f in found])
@@ -228,14 +346,17 @@ def score(docs: DataFrame, grammar: Grammar, doc_id: str = "doc_id", text: str =
 
 
 def reject(docs: DataFrame, grammar: Grammar, text: str = "text") -> DataFrame:
-    """All columns of the rows whose text is not predicted to be toxic; null texts stay."""
+    """All columns of the rows whose text is not predicted to be toxic.
+
+    Null and empty texts stay; repeated rows go or stay together; texts are read whole; an empty table gives no rows.
+    """
     at = docs.columns.index(text)
 
     def make():
         machine = grammar.machine()
 
         def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-            return batch.filter(pa.array([grammar.score(grammar.clauses(t, machine)) < 0.5 or not t for t in strings(batch.column(at))]))
+            return batch.filter(pa.array([grammar.score(machine.clauses(t)) < 0.5 or not t for t in strings(batch.column(at))]))
 
         return run
 

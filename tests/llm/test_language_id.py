@@ -27,12 +27,38 @@ def test_gradients_are_those_of_the_loss():
         assert abs((up - down) / (2 * h) - grad[k][at]) < 2e-3 * max(1, abs(grad[k][at]))
 
 
-def test_remembered_segments_change_nothing():
+def test_every_position_is_labelled():
+    """Windows against one run over the text: equal for short texts, and for long ones up to what MARGIN bytes forget."""
     m = L.ByteGru(["a", "b", "c"])
-    texts = ["one two three one", "", "déjà vu " * 50, "x" * 100]
-    assert np.allclose(L.Labeller(m).probabilities(texts), L.Labeller(m, most=3).probabilities(texts), atol=1e-5)
-    assert np.allclose(L.Labeller(m).probabilities(texts), L.Labeller(m).probabilities(texts, run=2), atol=1e-5)
-    assert b"".join(L.segments_of("ab,c d")) == b"ab,cd"
+    for text in ("x", "déjà vu, 42! " * 10, "y" * L.WINDOW):
+        raw = text.encode()
+        rows, counts = L.windows(raw)
+        assert counts.sum() == len(raw) and len(rows) == 1
+        row = np.full((1, len(raw) + 2 * L.MARGIN), L.EDGE, np.uint8)
+        row[0, L.MARGIN : -L.MARGIN] = np.frombuffer(raw, np.uint8)
+        whole = m.labels(row, L.MARGIN)[0].sum(0)
+        logit = whole / len(raw) * min(400, len(raw))
+        p = np.exp(logit - logit.max())
+        assert np.allclose(L.Labeller(m).probabilities([text])[0], p / p.sum(), atol=1e-4)
+    raw = ("the cat, le chat 17 " * 100).encode()
+    rows, counts = L.windows(raw)
+    assert b"".join(r[L.MARGIN : L.MARGIN + n].tobytes() for r, n in zip(rows, counts)) == raw
+    assert rows[1][: L.MARGIN].tobytes() == raw[L.WINDOW - L.MARGIN : L.WINDOW]
+
+
+def test_state_spans_words():
+    """Changing one word changes the labels of another."""
+    m = L.ByteGru(["a", "b"])
+    a, b = (m.labels(L.encode([t], len(t)))[0] for t in (b"one two", b"six two"))
+    assert not np.allclose(a[4:], b[4:], atol=1e-6)
+
+
+def test_batches_change_nothing():
+    m = L.ByteGru(["a", "b", "c"])
+    texts = ["one two three one", "", "déjà vu " * 500, "x" * 100, " \n", "1234 " * 700]
+    want = L.Labeller(m).probabilities(texts)
+    for rows, long in ((1, 1), (2, 3), (7, 1 << 16)):
+        assert np.allclose(L.Labeller(m, rows, long).probabilities(texts), want, atol=1e-4)
 
 
 def test_held_out_accuracy(spark, sf):

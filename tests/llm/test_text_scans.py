@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import itertools
 import random
 import struct
 import zlib
@@ -85,7 +86,7 @@ def test_unseen_identifiers_behind_no_break_spaces(spark):
 def test_clauses_not_words():
     g = toxicity.Grammar({"idiot$": 4.0}, coefficients=(-4.0, 1.5, 0.0))
     m = g.machine()
-    score = lambda t: g.score(g.clauses(t, m))
+    score = lambda t: g.score(m.clauses(t))
     assert score("You are an idiot.") > 0.5 > score("You are not an idiot.")
     assert score("an idiot stood there") > 0.5
     assert score("They said idiot.") < score("an idiot")
@@ -93,6 +94,69 @@ def test_clauses_not_words():
     assert score("") == score("idiotic idiots") < 0.5
 
 
+def plain_clause(g, words):
+    """The five machines as one loop with counters, written apart from them."""
+    negation = near = waiting = 0
+    reported, total, seen, plain = False, 0.0, False, False
+    for w in words:
+        negation = 3 if w in toxicity.NEGATIONS else negation
+        reported |= w in toxicity.REPORTS
+        if w in toxicity.TARGETS:
+            near = 5
+        scale = (g.negated if negation else 1) * (g.reported if reported else 1)
+        gain = 0.0
+        if w in toxicity.TARGETS and waiting:
+            gain, waiting = g.threat, 0
+        if w in toxicity.THREATS:
+            waiting = 4
+        elif g.weight(w):
+            gain += g.weight(w) + (g.target if near else 0)
+        if gain:
+            total, seen, plain = total + scale * gain, True, plain or not (negation or reported)
+        negation, near, waiting = max(0, negation - 1), max(0, near - 1), max(0, waiting - 1)
+    return total, seen and not plain
+
+
+def test_composed_transducers_are_the_machines_side_by_side():
+    g = toxicity.Grammar({"idiot": 4.0}, negated=0.25, reported=0.5)
+    m = g.machine()
+    alphabet = ["idiot", "kill", "you", "not", "said", "the"]
+    for n in range(7):
+        for words in itertools.product(alphabet, repeat=n):
+            assert m.clause(list(words)) == plain_clause(g, words)
+    r = random.Random(3)
+    for _ in range(3000):
+        words = [r.choice(alphabet + ["the"] * 5) for _ in range(r.randint(7, 40))]
+        assert m.clause(words) == pytest.approx(plain_clause(g, words))
+
+
+def test_clauses_end_at_punctuation_alone():
+    g = toxicity.Grammar({"idiot$": 3.0}, reported=0.5)
+    m = g.machine()
+    for n in (2, 20, 60, 5000):
+        assert m.clauses("it was said " + "word " * n + "idiot") == [(1.5, True)]
+        assert m.clauses("it was said so. " + "word " * n + "idiot") == [(3.0, False)]
+    assert m.clauses("abcidiot idiotic") == []
+    long = "idiot " * 50_000
+    assert m.clauses(long) == [(150_000.0, False)]
+
+
+def test_accents_and_apostrophes():
+    g = toxicity.Grammar({"idiot$": 4.0})
+    m = g.machine()
+    assert m.clauses("you aren't idiot") == m.clauses("you arent idiot") == m.clauses("you aren’t IDIOT")
+    assert m.clauses("du töten dich") == m.clauses("du toten dich") != []
+    assert m.clauses("jamás idiot")[0][1]
+
+
+def test_the_sample_is_bounded_by_bytes(spark):
+    docs = spark.createDataFrame([(i, "x" * (10 if i % 2 else 2000)) for i in range(400)] + [(7, None)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)], "doc_id long, toxic int")
+    got = toxicity.labelled_sample(docs, labels, "doc_id", "text", 5, 0, 300, 300, 5000, 20_000)
+    assert sum(len(t) for t, y in got if not y) <= 20_000 and sum(y for _, y in got) > 0
+    assert not [t for t, _ in toxicity.labelled_sample(docs, labels, "doc_id", "text", 5, 0, 300, 300, 100, 20_000) if len(t) > 100]
+
+
 def test_held_out_toxicity(spark):
     sf = "/root/testdata/sf0.1"
     docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
