@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from skewjoin.llm.common import Forest, Scratch, batch_of, components, map_batches, parts
 
 #: Vectors and numbers of a piece of a large file at most.
-PIECE, PIECE_NUMBERS = 4096, 1 << 20
+PIECE, PIECE_NUMBERS = 16384, 1 << 22
 OUT = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("links", pa.int64())])
 
 
@@ -70,14 +70,21 @@ def prefixes(units: np.ndarray, pivots: np.ndarray, n: int) -> np.ndarray:
     return np.argsort(-closeness, axis=1, kind="stable")[:, :n]
 
 
+def prefix_length(pivots: int) -> int:
+    """How many of so many pivots describe a vector: links at a cosine of 0.9 share two of them with probability 0.98 at
+    least, measured on vectors without any structure in 64 and 384 dimensions, the hardest case."""
+    return 6 if pivots <= 150 else 8 if pivots <= 640 else 10
+
+
 def describe(distinct: DataFrame, pivots: dict[int, np.ndarray], long: int) -> DataFrame:
-    """(rep, many, unit, near): unit vectors as bytes and their pivot prefix.
+    """(rep, many, raw, near): vectors as bytes of their own precision and their pivot prefix.
 
     pivots: those of each length of vectors. Numbers run on from length to length; a prefix longer than its
     pivots ends in -1.
     """
     first = dict(zip(pivots, np.cumsum([0, *map(len, pivots.values())]).tolist()))
-    schema = pa.schema([("rep", pa.int64()), ("many", pa.int64()), ("unit", pa.binary()), ("near", pa.list_(pa.int32()))])
+    schema = pa.schema([("rep", pa.int64()), ("many", pa.int64()), ("raw", pa.binary()), ("near", pa.list_(pa.int32()))])
+    kind = number_type(distinct)
 
     def run(batches):
         for b in batches:
@@ -89,9 +96,23 @@ def describe(distinct: DataFrame, pivots: dict[int, np.ndarray], long: int) -> D
                 found = prefixes(m, pivots[size], long) + first[size]
                 near[:, : found.shape[1]] = found
                 at = pa.array(kept[fit])
-                yield batch_of(schema, b.column(0).take(at), b.column(1).take(at), [x.tobytes() for x in m], list(near))
+                raw = [np.array(x, kind).tobytes() for x in b.column(2).take(at).to_pylist()]
+                yield batch_of(schema, b.column(0).take(at), b.column(1).take(at), raw, list(near))
+
+    return distinct.select("rep", "many", "v").mapInArrow(run, "rep long, many long, raw binary, near array<int>")
+
 
-    return distinct.select("rep", "many", "v").mapInArrow(run, "rep long, many long, unit binary, near array<int>")
+def number_type(distinct: DataFrame) -> str:
+    """Numpy's name of the vectors' element type: half of what travels where vectors are single precision."""
+    return "<f4" if distinct.schema["v"].dataType.elementType.typeName() == "float" else "<f8"
+
+
+def units_of(raw: list[bytes], kind: str) -> np.ndarray:
+    """Unit vectors in double precision of rows of equal length."""
+    m = np.frombuffer(b"".join(raw), kind).reshape(len(raw), -1).astype(np.float64)
+    m /= np.abs(m).max(1, keepdims=True)
+    m /= np.sqrt((m * m).sum(1, keepdims=True))
+    return m
 
 
 def first_common(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -176,14 +197,14 @@ def compare(rows: dict[str, np.ndarray], cut: int, key: tuple[int, int], thresho
     return edges + [(int(ids[k]), int(ids[k]), int(links[k])) for k in np.flatnonzero(links)]
 
 
-def cells(threshold: float, short: int, shared: int):
+def cells(threshold: float, short: int, shared: int, kind: str):
     """Reads cells sorted by (x, y, i, j, second) and compares each; a cell is at most two pieces of a file."""
 
     def table(held: list[pa.RecordBatch]) -> tuple[np.ndarray, dict[str, np.ndarray | list], np.ndarray]:
         t = pa.Table.from_batches(held).combine_chunks()
         at = np.column_stack([np.asarray(t.column(c)).astype(np.int64) for c in range(4)])
         near = np.asarray(t.column(8).combine_chunks().flatten()).reshape(t.num_rows, -1)
-        return at, {"rep": np.asarray(t.column(5)), "many": np.asarray(t.column(6)), "unit": t.column(7).to_pylist(), "near": near}, np.asarray(t.column(4)).astype(bool)
+        return at, {"rep": np.asarray(t.column(5)), "many": np.asarray(t.column(6)), "raw": t.column(7).to_pylist(), "near": near}, np.asarray(t.column(4)).astype(bool)
 
     def work(held: list[pa.RecordBatch], last: bool):
         at, rows, second = table(held)
@@ -195,7 +216,7 @@ def cells(threshold: float, short: int, shared: int):
             cut = 0 if diagonal else int((~second[s:e]).sum())
             if e - s > 1 and (diagonal or 0 < cut < e - s):
                 own = {k: v[s:e] for k, v in rows.items()}
-                own["unit"] = np.frombuffer(b"".join(own["unit"]), np.float64).reshape(e - s, -1)
+                own["unit"] = units_of(own.pop("raw"), kind)
                 out += compare(own, cut, (int(at[s, 0]), int(at[s, 1])), threshold, short, shared)
         return out, bounds[stop]
 
@@ -220,7 +241,7 @@ def cells(threshold: float, short: int, shared: int):
     return run
 
 
-def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_id", vector: str = "embedding", threshold: float = 0.9, pivots: int | None = None, short: int = 6, long: int = 6, shared: int = 2, most: int = 256) -> DataFrame:
+def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_id", vector: str = "embedding", threshold: float = 0.9, pivots: int | None = None, short: int | None = None, long: int | None = None, shared: int = 2, most: int = 2048) -> DataFrame:
     """(vec_id, n_links, component_id, kept) for each row with an id.
 
     Pairs of vectors with a cosine of at least `threshold` that share two of their `short` nearest pivots are
@@ -231,8 +252,10 @@ def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_
     vectors count as rows; an id with different vectors joins their components. An empty table gives no rows.
 
     Pivots are at most 0.6·sqrt(rows) and 2048 for each length of vectors, from a bounded sample; every row is
-    indexed. A file with more than `most` vectors is cut into pieces, and each pair of pieces is a task unit. Each
-    vector goes to as many units as its file has pieces, so beyond eight pieces they grow, up to PIECE vectors.
+    indexed, and prefixes grow with the pivots (prefix_length). `pivots=1` is the exact way: one file for each length of
+    vectors, compared pair by pair. A file with more than `most` vectors is cut into pieces, and each pair of pieces is
+    a task unit. Each vector goes to as many units as its file has pieces: a file of n distinct vectors sends
+    n * n / PIECE of them, since all its pairs have to meet.
     """
     scratch = Scratch(spark, "pivots")
     rows = vectors.select(vectors[vec_id].cast("long").alias("vec_id"), vectors[vector].alias("v"))
@@ -247,22 +270,23 @@ def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_
     nameless = rows.where("vec_id is null").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.lit(None).cast("long").alias("component_id"), F.lit(None).cast("boolean").alias("kept"))
     if not reference:
         return alone.unionByName(nameless)
-    short, long = max(short, 2), max(long, 2)
+    short = max(short or prefix_length(max(map(len, reference.values()))), 2)
+    long = max(long or short, short)
     described = scratch.save(describe(distinct, reference, long))
     # A vector's prefix is short, so its pairs of pivots are few; with one pivot alone there is one file.
     pairs = list(itertools.combinations(range(short), 2))
     pair = [F.struct(F.least(F.col("near")[a], F.col("near")[b]).alias("x"), F.greatest(F.col("near")[a], F.col("near")[b]).alias("y")) for a, b in pairs]
     only = F.array(F.struct(F.col("near")[0].alias("x"), F.col("near")[0].alias("y")))
     keys = F.when(F.col("near")[1] < 0, only).otherwise(F.filter(F.array(*pair), lambda k: k["x"] >= 0))
-    filed = described.withColumn("key", F.explode(keys)).select("key.x", "key.y", "rep", "many", "unit", "near")
+    filed = described.withColumn("key", F.explode(keys)).select("key.x", "key.y", "rep", "many", "raw", "near")
     sizes = filed.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     piece = max(most, min(PIECE, PIECE_NUMBERS // max(reference)))
-    sizes = sizes.select("x", "y", F.greatest(F.least(F.ceil(F.col("n") / most), F.lit(8)), F.ceil(F.col("n") / piece)).cast("int").alias("g"))
+    sizes = sizes.select("x", "y", F.greatest(F.least(F.ceil(F.col("n") / most), F.lit(4)), F.ceil(F.col("n") / piece)).cast("int").alias("g"))
     filed = filed.join(sizes, ["x", "y"])
     filed = filed.withColumn("p", F.pmod(F.xxhash64("rep"), F.col("g")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-    dealt = filed.select("x", "y", F.least("p", "other").alias("i"), F.greatest("p", "other").alias("j"), (F.col("p") > F.col("other")).alias("second"), "rep", "many", "unit", "near")
+    dealt = filed.select("x", "y", F.least("p", "other").alias("i"), F.greatest("p", "other").alias("j"), (F.col("p") > F.col("other")).alias("second"), "rep", "many", "raw", "near")
     dealt = dealt.repartition(parts(spark), "x", "y", "i", "j").sortWithinPartitions("x", "y", "i", "j", "second", "rep")
-    found = scratch.save(map_batches(dealt, cells(threshold, short, shared), "src long, dst long, links long"))
+    found = scratch.save(map_batches(dealt, cells(threshold, short, shared, number_type(distinct)), "src long, dst long, links long"))
     links = found.where("src = dst").groupBy("src").agg(F.sum("links").alias("links"))
     by_vector = good.select("vec_id", "v").join(distinct, "v").select("vec_id", "rep", "many")
     own = scratch.save(by_vector)
@@ -273,3 +297,13 @@ def near_duplicates(spark: SparkSession, vectors: DataFrame, vec_id: str = "vec_
     out = counted.unionByName(bad).join(whole.withColumnRenamed("id", "vec_id"), "vec_id", "left")
     out = out.select("vec_id", "n_links", F.coalesce("component", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.col("vec_id") == F.col("component_id")).unionByName(nameless)
+
+
+def sql(threshold: float = 0.9) -> str:
+    """The registered query for DuckDB: every pair compared, labels by recursion."""
+    return f"""WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings),
+good AS (SELECT * FROM v WHERE len(v) > 0 AND len(list_filter(v, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(v, lambda x: x <> 0)) > 0),
+link AS (SELECT a.vec_id AS a, b.vec_id AS b FROM good a JOIN good b ON a.vec_id <> b.vec_id AND len(a.v) = len(b.v) WHERE list_cosine_similarity(a.v, b.v) >= {threshold}),
+reach AS (SELECT vec_id, vec_id AS there FROM v UNION SELECT r.vec_id, l.b FROM reach r JOIN link l ON r.there = l.a),
+whole AS (SELECT vec_id, min(there) AS component_id FROM reach GROUP BY 1), degree AS (SELECT a, count(*) AS n FROM link GROUP BY 1)
+SELECT vec_id, coalesce(n, 0)::BIGINT AS n_links, component_id, vec_id = component_id AS kept FROM whole LEFT JOIN degree ON vec_id = a"""

@@ -7,8 +7,11 @@ corrected, and objects inside a payload are carved out with their extents.
 
 from __future__ import annotations
 
+import bisect
+import functools
 import hashlib
 import json
+import re
 import struct
 import zlib
 
@@ -127,19 +130,39 @@ def check_gzip(b: bytes, at: int) -> tuple[int, None] | None:
         return None
 
 
-def check_zip(b: bytes, at: int) -> tuple[int, None] | None:
+class Ends:
+    """End marks of one buffer, found in one pass when a validator first asks, however many starts there are."""
+
+    def __init__(self, b: bytes):
+        self.b = b
+
+    @functools.cached_property
+    def archives(self) -> dict[int, int]:
+        """Start of an archive to its end, by the end records' own sizes; the first record after a start counts."""
+        out: dict[int, int] = {}
+        for m in re.finditer(rb"PK\x05\x06", self.b):
+            if m.start() + 22 <= len(self.b):
+                size, offset = struct.unpack_from("<II", self.b, m.start() + 12)
+                out.setdefault(m.start() - size - offset, m.start() + 22 + struct.unpack_from("<H", self.b, m.start() + 20)[0])
+        return out
+
+    @functools.cached_property
+    def marks(self) -> tuple[list[int], list[int]]:
+        """Places of the end mark and of the cross-reference mark of documents."""
+        return [m.start() for m in re.finditer(rb"%%EOF", self.b)], [m.start() for m in re.finditer(rb"startxref", self.b)]
+
+
+def check_zip(b: bytes, at: int, ends: Ends | None = None) -> tuple[int, None] | None:
     """Up to the end record whose central directory lies where it says."""
-    p = at
-    while (p := b.find(b"PK\x05\x06", p + 1)) >= 0 and p + 22 <= len(b):
-        size, offset = struct.unpack_from("<II", b, p + 12)
-        if at + offset + size == p:
-            return p + 22 + struct.unpack_from("<H", b, p + 20)[0], None
-    return None
+    end = (ends or Ends(b)).archives.get(at)
+    return (end, None) if end is not None else None
 
 
-def check_pdf(b: bytes, at: int) -> tuple[int, None] | None:
-    end = b.find(b"%%EOF", at)
-    return (end + 5, None) if end >= 0 and b.find(b"startxref", at, end) >= 0 else None
+def check_pdf(b: bytes, at: int, ends: Ends | None = None) -> tuple[int, None] | None:
+    """Up to the next end mark, if a cross-reference comes before it."""
+    stops, references = (ends or Ends(b)).marks
+    i, j = bisect.bisect_left(stops, at), bisect.bisect_left(references, at)
+    return (stops[i] + 5, None) if i < len(stops) and j < len(references) and references[j] + 9 <= stops[i] else None
 
 
 def check_bmp(b: bytes, at: int) -> tuple[int, None] | None:
@@ -174,10 +197,10 @@ def automaton() -> ahocorasick.Automaton:
 
 def sniff(stored: bytes, machine: ahocorasick.Automaton) -> list[tuple[int, int, str, tuple[int, int] | None]]:
     """Confirmed objects (start, end, type, extent of samples), outer ones before those inside."""
-    found = []
+    found, ends = [], Ends(stored)
     for last, (n, name, check) in machine.iter(stored.decode("latin-1")):
         at = last - n + 1
-        if ok := check(stored, at):
+        if ok := check(stored, at, ends) if check in (check_zip, check_pdf) else check(stored, at):
             found.append((at, ok[0], name, ok[1]))
     return found
 

@@ -36,8 +36,8 @@ def byte_of_sign() -> dict[str, int]:
 class Encoder:
     """Token ids of whole texts by the byte-level merges of a tokenizers file.
 
-    The file's ids are merge ranks, so the same ids come from the faster of the two public implementations. Special
-    strings are ordinary text.
+    The file's ids are merge ranks, so the same ids come from the faster of the two public implementations (tiktoken).
+    Added tokens in a text have their own ids, as the file says.
     """
 
     def __init__(self, path: str | None = None):
@@ -46,13 +46,17 @@ class Encoder:
         sign = byte_of_sign()
         with open(path or _tokenizer_assets.path(VOCABULARY), encoding="utf-8") as f:
             file = json.load(f)
-        special = {t["content"] for t in file["added_tokens"]}
+        special = {t["content"]: t["id"] for t in file["added_tokens"]}
+        if any(t["single_word"] or t["lstrip"] or t["rstrip"] or t["normalized"] for t in file["added_tokens"]):
+            raise ValueError("added tokens that take in or ask for signs around them are not supported")
         ranks = {bytes(sign[c] for c in token): rank for token, rank in file["model"]["vocab"].items() if token not in special}
-        self.encoding = tiktoken.Encoding("byte level", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.encoding = tiktoken.Encoding("byte level", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
+        self.special = tuple(special)
 
     def ids(self, text: str) -> bytes:
         """Little-endian 32-bit ids."""
-        return np.array(self.encoding.encode_ordinary(text), "<u4").tobytes()
+        ids = self.encoding.encode(text, allowed_special="all") if any(x in text for x in self.special) else self.encoding.encode_ordinary(text)
+        return np.array(ids, "<u4").tobytes()
 
 
 def pieces(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", limit: int = 1024, path: str | None = None, with_ids: bool = False) -> DataFrame:

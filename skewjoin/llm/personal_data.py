@@ -94,6 +94,16 @@ def context(words: list[str]) -> list[str]:
     return ([f"{clean[-1]} _"] if clean else []) + ([f"{clean[-2]} {clean[-1]} _"] if len(clean) > 1 else [])
 
 
+def words_before(text: str, at: int) -> list[str]:
+    """The last two whole words before a place; the part looked at grows until a third one shows that both are whole."""
+    n = 64
+    while True:
+        words = text[max(0, at - n) : at].split()
+        if len(words) > 2 or n >= at:
+            return words[-2:]
+        n *= 4
+
+
 def mentions(text: str) -> list[tuple[int, int, str | None, list[str]]]:
     """Identifier-like tokens that are no base span, and base spans, with their patterns: (start, end, kind or null, patterns)."""
     base = sorted(base_spans(text))
@@ -101,7 +111,7 @@ def mentions(text: str) -> list[tuple[int, int, str | None, list[str]]]:
     taken = 0
     for s, e, kind in base:
         if s >= taken:
-            out.append((s, e, kind, context(text[max(0, s - 80) : s].split()[-2:])))
+            out.append((s, e, kind, context(words_before(text, s))))
             taken = e
     spots = iter([*((s, e) for s, e, *_ in out), (len(text) + 1, len(text) + 1)])
     s, e = next(spots)
@@ -116,7 +126,7 @@ def mentions(text: str) -> list[tuple[int, int, str | None, list[str]]]:
         while right > left and not text[right - 1].isalnum():
             right -= 1
         if like_identifier(text[left:right]):
-            out.append((left, right, None, context(text[max(0, left - 80) : left].split()[-2:])))
+            out.append((left, right, None, context(words_before(text, left))))
     return out
 
 

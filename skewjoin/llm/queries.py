@@ -52,4 +52,4 @@ def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_embedding_near_dedup, op3_best_fit_packing, op4_media_columns, op5_toxicity, op6_simhash_near_dedup, op7_source_mixing, op8_secret_scans, op9_repeated_substrings, op10_personal_data)}
-ORACLE_SQL: dict[str, str] = {"op7_source_mixing": mixing.sql()}
+ORACLE_SQL: dict[str, str] = {"op2_embedding_near_dedup": embedding_dedup.sql(), "op7_source_mixing": mixing.sql()}

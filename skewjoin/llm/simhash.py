@@ -113,6 +113,14 @@ def block_masks(blocks: int) -> list[int]:
     return [sum(1 << b for b in range(cuts[i], cuts[i + 1])) for i in range(blocks)]
 
 
+def blocks_for(n: int, radius: int, least: int = 2, fill: int = 64) -> int:
+    """Equal blocks that keep files of n evenly spread fingerprints at `fill` rows or fewer."""
+    agree = least
+    while agree < 16 and n > fill << int(BITS * agree / (radius + agree)):
+        agree += 1
+    return agree
+
+
 def file_links(filed: DataFrame, radius: int, most: int = 512) -> DataFrame:
     """Edges (src, dst) between fingerprints of one file. filed: (key, fp), sets within a key.
 
@@ -179,18 +187,20 @@ def _cells(radius: int):
     return run
 
 
-def near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 4, radius: int = 4, agree: int = 2) -> DataFrame:
+def near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 4, radius: int = 4, agree: int | None = None) -> DataFrame:
     """(doc_id, fingerprint, component_id) for each row.
 
     Rows whose fingerprints are at most `radius` bits apart are linked; component_id is the smallest id reachable.
     Null texts count as empty, empty ones have fingerprint zero and link with each other like any. A row with a
     null id has its own fingerprint, passes links on, and its component_id is the smallest non-null id of its
     component (null if there is none). Repeated rows stay. An empty table gives no rows. Other columns are ignored.
-    `agree` is the number of equal blocks that a file asks for: more give smaller files and more copies of a row.
+    `agree` is the number of equal blocks that a file asks for: more give smaller files and more copies of a row. By
+    default it follows from the number of distinct fingerprints (blocks_for).
     """
     scratch = Scratch(spark, "simhash")
     fps = scratch.save(fingerprints(docs, doc_id, text, words))
     distinct = scratch.save(fps.groupBy("fp").agg(F.min("doc_id").alias("first_id")))
+    agree = agree or blocks_for(distinct.count(), radius)
     masks = block_masks(radius + agree)
     keys = []
     for n, chosen in enumerate(itertools.combinations(masks, agree)):

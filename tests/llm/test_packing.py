@@ -27,13 +27,19 @@ def check(rows, limit=1024):
 
 def test_ids_are_the_tokenizers(spark, sf):
     t = Tokenizer.from_file(_tokenizer_assets.path(K.VOCABULARY))
-    t.encode_special_tokens = True
     e = K.Encoder()
-    texts = [r.text for r in table(spark, sf, "documents").limit(60).collect()] + ["", " ", "\n\n x", "<|endoftext|>", "日本 🙂 á", "it's  two", "x" * 5000]
+    texts = [r.text for r in table(spark, sf, "documents").limit(60).collect()] + ["", " ", "\n\n x", "<|endoftext|>", "hello <|endoftext|> world<|endoftext|><|endoftext|>!", "<|endoftext", "日本 🙂 á", "it's  two", "x" * 5000]
     for text in texts:
         assert list(struct.unpack(f"<{len(e.ids(text)) // 4}I", e.ids(text))) == t.encode(text, add_special_tokens=False).ids
 
 
+def test_special_strings_keep_their_ids_in_pieces(spark):
+    t = Tokenizer.from_file(_tokenizer_assets.path(K.VOCABULARY))
+    text = "hello <|endoftext|> world " * 300
+    rows = sorted(K.pack(spark, helpers.documents(spark, [(1, text)]), with_ids=True).collect(), key=lambda r: r.piece)
+    assert b"".join(bytes(r.ids) for r in rows) == struct.pack(f"<{len(ids := t.encode(text, add_special_tokens=False).ids) + 1}I", *ids, K.END)
+
+
 def test_round_trip(spark):
     d = helpers.documents(spark, [(i, helpers.prose(n, i)) for i, n in enumerate((0, 1, 900, 1023, 1024, 1025, 5000))])
     rows = K.pack(spark, d, with_ids=True).collect()

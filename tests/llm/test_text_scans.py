@@ -83,6 +83,24 @@ def test_unseen_identifiers_behind_no_break_spaces(spark):
     assert got[len(texts) - 1] == "ctx_email:15:24"
 
 
+def test_contexts_are_whole_words():
+    long = "w" * 5000
+    assert personal_data.words_before(f"a {long} b 1", len(long) + 5) == [long, "b"]
+    assert personal_data.words_before("one two three 4", 14) == ["two", "three"]
+    assert personal_data.words_before("", 0) == [] and personal_data.words_before("x", 1) == ["x"]
+    assert personal_data.mentions(f"mail {'v' * 90} to a@b.de")[0][3] == ["to _", f"{'v' * 90} to _"]
+
+
+def test_many_magics_without_an_end():
+    import time
+
+    t = time.perf_counter()
+    machine = media.automaton()
+    assert media.sniff(b"PK\x03\x04" * 300_000, machine) == [] and media.sniff(b"%PDF-" * 300_000, machine) == []
+    assert time.perf_counter() - t < 20
+    assert media.sniff(b"%PDF-1 startxref %%EOF %PDF-2 %%EOF", machine) == [(0, 22, "pdf", None)]
+
+
 def test_clauses_not_words():
     g = toxicity.Grammar({"idiot$": 4.0}, coefficients=(-4.0, 1.5, 0.0))
     m = g.machine()
