@@ -16,24 +16,28 @@ from __future__ import annotations
 import hashlib
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skewjoin.llm.common import Scratch, batch_of, map_batches, parts, slices
+from skewjoin.operators.sizes import scanned_bytes
 
 BLOCK = 1 << 16
 LOW = np.uint64((1 << 17) - 1)
 MULTIPLIER = 0x9E3779B97F4A7C15
-ENTRY = np.dtype([("g", "<u8"), ("h", "<u8"), ("t", "<u4"), ("s", "<u4"), ("n", "<u2"), ("w", "u1")])
-WINDOW = np.dtype([("h", "<u8"), ("t", "<u4"), ("s", "<u4"), ("w", "u1")])
+#: g: an anchor's hash; h and c: 96 bits that name a run or a window; t, s, n: text, first window, windows; w: copies.
+ENTRY = np.dtype([("g", "<u8"), ("h", "<u8"), ("c", "<u4"), ("t", "<u4"), ("s", "<u4"), ("n", "<u2"), ("w", "u1")])
+WINDOW = np.dtype([("h", "<u8"), ("c", "<u4"), ("t", "<u4"), ("s", "<u4"), ("w", "u1")])
 RANGE = np.dtype([("s", "<u4"), ("n", "<u4"), ("w", "u1")])
 SEVERAL = 3
-FILTER_BITS = 25
 SCHEMA = pa.schema([("kind", pa.string()), ("bucket", pa.int32()), ("tid", pa.binary()), ("tids", pa.binary()), ("blob", pa.binary())])
+#: Bytes of text for one bucket, and how many of them a byte of a stored table stands for.
+BUCKET_BYTES, UNPACKED = 256 << 20, 3
 COLUMNS = "kind string, bucket int, tid binary, tids binary, blob binary"
 
 
@@ -43,38 +47,55 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(31))
 
 
+def new_names(rows: np.ndarray, *fields: str) -> np.ndarray:
+    """Where a sorted array's row differs from the one before in any of these fields."""
+    out = np.ones(len(rows), bool)
+    out[1:] = False
+    for f in fields:
+        out[1:] |= rows[f][1:] != rows[f][:-1]
+    return out
+
+
 class Hasher:
-    """Polynomial hashes modulo 2**64 of substrings of one block, by prefix sums."""
+    """Polynomial hashes modulo 2**64 of substrings of one block, by prefix sums: one to choose anchors and name strings,
+    another with a multiplier and symbol values of its own for 32 further bits of names."""
 
     def __init__(self, length: int, inner: int):
         self.length, self.inner = length, inner
         n = BLOCK + length + 1
-        self.power, self.inverse = np.ones(n, np.uint64), np.ones(n, np.uint64)
-        self.power[1:] = np.multiply.accumulate(np.full(n - 1, MULTIPLIER, np.uint64))
-        self.inverse[1:] = np.multiply.accumulate(np.full(n - 1, pow(MULTIPLIER, -1, 1 << 64), np.uint64))
-        self.byte = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
-
-    def sums(self, block: np.ndarray) -> np.ndarray:
+        self.power, self.inverse = [], []
+        for m in (MULTIPLIER, 0xD6E8FEB86659FD93):
+            power, inverse = np.ones(n, np.uint64), np.ones(n, np.uint64)
+            power[1:] = np.multiply.accumulate(np.full(n - 1, m, np.uint64))
+            inverse[1:] = np.multiply.accumulate(np.full(n - 1, pow(m, -1, 1 << 64), np.uint64))
+            self.power.append(power)
+            self.inverse.append(inverse)
+        values = np.arange(1, 257, dtype=np.uint64)
+        self.byte = [mix(values * np.uint64(0xD1342543DE82EF95)), mix(values * np.uint64(0xAF251AF3B0F025B5))]
+
+    def symbols(self, block: np.ndarray, k: int) -> np.ndarray:
+        return self.byte[k][block]
+
+    def sums(self, block: np.ndarray, k: int) -> np.ndarray:
         c = np.zeros(len(block) + 1, np.uint64)
-        np.cumsum(self.byte[block] * self.power[: len(block)], out=c[1:])
+        np.cumsum(self.symbols(block, k) * self.power[k][: len(block)], out=c[1:])
         return c
 
-    def between(self, c: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        return mix((c[b] - c[a]) * self.inverse[a])
+    def between(self, c: np.ndarray, a: np.ndarray, b: np.ndarray, k: int) -> np.ndarray:
+        return mix((c[b] - c[a]) * self.inverse[k][a])
 
-    def blocks(self, text: bytes) -> Iterator[tuple[int, np.ndarray]]:
-        """(first window, bytes) so that each window lies in one block."""
-        whole = np.frombuffer(text, np.uint8)
+    def blocks(self, whole: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(first window, symbols) so that each window lies in one block."""
         for at in range(0, len(whole) - self.length + 1, BLOCK):
             yield at, whole[at : at + BLOCK + self.length - 1]
 
-    def runs(self, text: bytes) -> np.ndarray:
-        """Runs of windows with one anchor: g anchor's hash, h name, s first window, n windows."""
+    def runs(self, whole: np.ndarray) -> np.ndarray:
+        """Runs of windows with one anchor: g anchor's hash, h and c name, s first window, n windows."""
         out = []
-        for at, block in self.blocks(text):
-            c = self.sums(block)
+        for at, block in self.blocks(whole):
+            c, c2 = self.sums(block, 0), self.sums(block, 1)
             n = len(block) - self.inner + 1
-            hashes = mix((c[self.inner :] - c[:-self.inner]) * self.inverse[:n])
+            hashes = mix((c[self.inner :] - c[: -self.inner]) * self.inverse[0][:n])
             low = (hashes & ~LOW) | np.arange(n, dtype=np.uint64)
             span, have = self.length - self.inner + 1, 1
             while have * 2 <= span:
@@ -88,20 +109,27 @@ class Hasher:
             a = anchor[first]
             rows = np.zeros(len(first), ENTRY)
             rows["g"] = hashes[a]
-            rows["h"] = mix(self.between(c, first, last + self.length) ^ ((a - first).astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) ^ ((last - first + 1).astype(np.uint64) * np.uint64(0x165667B19E3779F9)))
+            shape = ((a - first).astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) ^ ((last - first + 1).astype(np.uint64) * np.uint64(0x165667B19E3779F9))
+            rows["h"] = mix(self.between(c, first, last + self.length, 0) ^ shape)
+            rows["c"] = mix(self.between(c2, first, last + self.length, 1) ^ shape) >> np.uint64(32)
             rows["s"], rows["n"] = first + at, last - first + 1
             out.append(rows)
         return np.concatenate(out) if out else np.zeros(0, ENTRY)
 
-    def windows(self, text: bytes, starts: np.ndarray) -> np.ndarray:
-        """Names of single windows; starts ascend."""
-        out = np.empty(len(starts), np.uint64)
-        for at, block in self.blocks(text):
+    def windows(self, whole: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Names (h, c) of single windows; starts ascend."""
+        h, extra = np.empty(len(starts), np.uint64), np.empty(len(starts), np.uint32)
+        for at, block in self.blocks(whole):
             i, j = np.searchsorted(starts, [at, at + BLOCK])
             if i < j:
                 a = starts[i:j] - at
-                out[i:j] = self.between(self.sums(block), a, a + self.length)
-        return out
+                h[i:j] = self.between(self.sums(block, 0), a, a + self.length, 0)
+                extra[i:j] = self.between(self.sums(block, 1), a, a + self.length, 1) >> np.uint64(32)
+        return h, extra
+
+
+def octets(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, np.uint8)
 
 
 def ranges_rows(kind: str, t: np.ndarray, rows: np.ndarray, tids: list[bytes], buckets: int) -> Iterator[tuple]:
@@ -159,7 +187,7 @@ def first_pass(length: int, inner: int, buckets: int):
                     count[raw] = count.get(raw, 0) + 1
             found, tids, copies = [], [], []
             for i, (raw, n) in enumerate(count.items()):
-                rows = hasher.runs(raw)
+                rows = hasher.runs(octets(raw))
                 rows["t"] = i
                 found.append(rows)
                 tids.append(tid_of(raw))
@@ -168,9 +196,8 @@ def first_pass(length: int, inner: int, buckets: int):
                 continue
             rows = np.concatenate(found)
             rows["w"] = np.array(copies, np.uint8)[rows["t"]]
-            rows = rows[np.lexsort((rows["h"], rows["g"]))]
-            new_g = np.concatenate([[True], rows["g"][1:] != rows["g"][:-1]])
-            new_h = new_g | np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]])
+            rows = rows[np.lexsort((rows["c"], rows["h"], rows["g"]))]
+            new_g, new_h = new_names(rows, "g"), new_names(rows, "g", "h", "c")
             g_at, h_at = np.flatnonzero(new_g), np.flatnonzero(new_h)
             g_of, h_of = np.cumsum(new_g) - 1, np.cumsum(new_h) - 1
             several = (np.add.reduceat(new_h.astype(np.int64), g_at) > 1)[g_of]
@@ -217,9 +244,8 @@ def judge_runs(buckets: int):
         del held
         if not len(rows):
             return
-        rows = rows[np.lexsort((rows["h"], rows["g"]))]
-        new_g = np.concatenate([[True], rows["g"][1:] != rows["g"][:-1]])
-        new_h = new_g | np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]])
+        rows = rows[np.lexsort((rows["c"], rows["h"], rows["g"]))]
+        new_g, new_h = new_names(rows, "g"), new_names(rows, "g", "h", "c")
         g_at = np.flatnonzero(new_g)
         g_of = np.cumsum(new_g) - 1
         marked = np.maximum.reduceat(rows["w"], g_at) == SEVERAL
@@ -247,8 +273,8 @@ def judge_windows(buckets: int):
         del held
         if not len(rows):
             return
-        rows = rows[np.argsort(rows["h"], kind="stable")]
-        new = np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]])
+        rows = rows[np.lexsort((rows["c"], rows["h"]))]
+        new = new_names(rows, "h", "c")
         weight = np.add.reduceat(rows["w"].astype(np.int64), np.flatnonzero(new))[np.cumsum(new) - 1]
         yes = rows[(weight >= 2) & (rows["w"] == 1)]
         yield from batches_of(list(ranges_rows("r", yes["t"], as_ranges(yes["s"], np.ones(len(yes), np.int64), 2), tids, buckets)))
@@ -282,8 +308,8 @@ def expand(length: int, inner: int, buckets: int, most: int = 400_000):
 
         def flush():
             rows = np.concatenate(held)
-            rows = rows[np.argsort(rows["h"], kind="stable")]
-            new = np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]])
+            rows = rows[np.lexsort((rows["c"], rows["h"]))]
+            new = new_names(rows, "h", "c")
             at = np.flatnonzero(new)
             weight = np.minimum(2, np.add.reduceat(rows["w"].astype(np.int64), at))
             yes = rows[(weight >= 2)[np.cumsum(new) - 1]]
@@ -303,7 +329,8 @@ def expand(length: int, inner: int, buckets: int, most: int = 400_000):
             starts, back = np.unique(starts, return_inverse=True)
             rows = np.zeros(len(starts), WINDOW)
             rows["w"] = np.minimum(2, np.bincount(back, np.repeat(r["w"], many), len(starts)))
-            rows["h"], rows["s"], rows["t"] = hasher.windows(zlib.decompress(packed), starts), starts, len(tids)
+            rows["h"], rows["c"] = hasher.windows(octets(zlib.decompress(packed)), starts)
+            rows["s"], rows["t"] = starts, len(tids)
             tids.append(tid)
             held.append(rows)
             n += len(rows)
@@ -349,63 +376,96 @@ def cut_out(length: int):
     return run
 
 
-def concerned(messages: DataFrame) -> bytes:
-    """A bit set of fixed size with the texts that have messages; a false hit only carries a text along."""
-    place = F.xxhash64("tid").bitwiseAND(F.lit((1 << FILTER_BITS) - 1))
-    slices = messages.select(place.alias("p")).groupBy(F.shiftright("p", 15).alias("b")).agg(F.bitmap_construct_agg(F.col("p").bitwiseAND(F.lit((1 << 15) - 1))).alias("bits"))
-    out = bytearray(1 << (FILTER_BITS - 3))
-    for r in slices.collect():  # at most 2**(FILTER_BITS - 15) rows of 4096 bytes
+@dataclass(frozen=True)
+class Filter:
+    """A bit set of 2**bits places, sized by what it holds up to 2**MOST_BITS; a false hit only carries a row along."""
+
+    bits: int
+    held: bytes
+
+    def hit(self, hashed: int) -> bool:
+        p = hashed & ((1 << self.bits) - 1)
+        return bool(self.held[p >> 3] >> (p & 7) & 1)
+
+    def hits(self, hashed: np.ndarray) -> np.ndarray:
+        p = hashed.astype(np.uint64) & np.uint64((1 << self.bits) - 1)
+        held = np.frombuffer(self.held, np.uint8)
+        return (held[(p >> np.uint64(3)).astype(np.int64)] >> (p & np.uint64(7)).astype(np.uint8) & 1).astype(bool)
+
+
+#: Bits of the largest filter (64 MB): beyond some 30 million entries ever more rows are carried along, at worst each once.
+LEAST_BITS, MOST_BITS = 20, 29
+
+
+def filter_of(rows: DataFrame, hashed: Column) -> Filter:
+    """The filter of a column of hashes; its bits are gathered as at most 2**(MOST_BITS - 15) rows of 4096 bytes."""
+    n = rows.agg(F.approx_count_distinct(hashed)).first()[0]
+    bits = min(MOST_BITS, max(LEAST_BITS, (16 * n).bit_length()))
+    place = hashed.bitwiseAND(F.lit((1 << bits) - 1))
+    pieces = rows.select(place.alias("p")).groupBy(F.shiftright("p", 15).alias("b")).agg(F.bitmap_construct_agg(F.col("p").bitwiseAND(F.lit((1 << 15) - 1))).alias("bits"))
+    out = bytearray(1 << (bits - 3))
+    for r in pieces.toLocalIterator():
         out[r["b"] << 12 : (r["b"] << 12) + len(r["bits"])] = r["bits"]
-    return bytes(out)
+    return Filter(bits, bytes(out))
 
 
-def hit(bits: bytes, tid: bytes) -> bool:
-    p = xxhash.xxh64_intdigest(tid, 42) & ((1 << FILTER_BITS) - 1)
-    return bool(bits[p >> 3] >> (p & 7) & 1)
+def text_hash(tid: bytes) -> int:
+    return xxhash.xxh64_intdigest(tid, 42)
 
 
-def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, inner: int | None = None) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) for each row.
+def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, inner: int | None = None, words: int | None = 51) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, n_shared_words]) for each row.
 
     Texts are UTF-8 bytes, null is empty; matches never cross rows; equal texts get equal results (a text of
     `length` bytes or more that occurs twice is removed whole). Repeated rows and null ids keep their rows. Other
     columns are ignored. Texts may be of any length up to 4 GiB. An empty table gives no rows. Strings are
-    compared by 64-bit hashes of their bytes.
+    compared by 96 bits of two hashes of their bytes.
+
+    n_shared_words says nothing of what is removed: it counts the words in passages of at least `words` words that
+    another row holds too (passages.shared_words), of which many have fewer than 400 bytes. words=None leaves it out.
     """
     inner = inner or max(1, length * 3 // 4)
     scratch = Scratch(spark, "repeats")
-    buckets = parts(spark, 48)
+    buckets = max(parts(spark, 48), -(-UNPACKED * scanned_bytes(docs) // BUCKET_BYTES))
     texts = docs.select(docs[text].cast("string").alias("text"))
     entries = map_batches(texts, first_pass(length, inner, buckets), COLUMNS)
     messages = scratch.save(map_batches(entries.repartitionById(buckets, "bucket"), judge_runs(buckets), COLUMNS))
-    shared = spark.sparkContext.broadcast(concerned(messages))
+    shared = spark.sparkContext.broadcast(filter_of(messages, F.xxhash64("tid")))
     ids = docs.schema[doc_id].dataType.simpleString()
     rows = scratch.save(map_batches(docs.select(docs[doc_id].alias("doc_id"), docs[text].cast("string").alias("text")), second_pass(shared, length, buckets), f"doc_id {ids}, tid binary, n_bytes long, sha string, bucket int, packed binary"))
-    held = rows.where("packed is not null").select(F.lit("t").alias("kind"), "bucket", "tid", F.lit(None).cast("binary").alias("tids"), F.col("packed").alias("blob"))
+    # A common text comes from each task once; what one task reads of it combines before the shuffle.
+    packed = rows.where("packed is not null").groupBy("bucket", "tid").agg(F.first("packed").alias("blob"))
+    held = packed.select(F.lit("t").alias("kind"), "bucket", "tid", F.lit(None).cast("binary").alias("tids"), "blob")
     together = lambda m: held.union(m).repartitionById(buckets, "bucket").sortWithinPartitions("tid")
     single = map_batches(together(messages.where("kind = 'x'")), expand(length, inner, buckets), COLUMNS)
     more = scratch.save(map_batches(single.repartitionById(buckets, "bucket"), judge_windows(buckets), COLUMNS))
     result = scratch.save(map_batches(together(messages.where("kind = 'r'").union(more)), cut_out(length), "tid binary, n_removed long, n_spans long, kept_sha256 string"))
     own = rows.select("doc_id", "tid", "n_bytes", "sha")
-    out = own.join(result, "tid", "left")
     zero = F.lit(0).cast("long")
-    return out.select("doc_id", "n_bytes", F.coalesce("n_removed", zero).alias("n_removed"), F.coalesce("n_spans", zero).alias("n_spans"), F.coalesce("kept_sha256", "sha").alias("kept_sha256"))
+    out = own.join(result, "tid", "left")
+    columns = ["doc_id", "n_bytes", *(F.coalesce(c, zero).alias(c) for c in ("n_removed", "n_spans")), F.coalesce("kept_sha256", "sha").alias("kept_sha256")]
+    if words:
+        from skewjoin.llm.passages import shared_words
+
+        out = out.join(scratch.save(shared_words(spark, texts, scratch, words)), "tid", "left")
+        columns.append(F.coalesce("n_shared_words", zero).alias("n_shared_words"))
+    return out.select(*columns)
 
 
 def second_pass(shared, length: int, buckets: int):
-    """A row for each document, with its packed text if it is concerned and the first of its kind in the batch."""
+    """A row for each document, with its packed text if it is concerned and the first of its kind in the task."""
 
     def run(batches):
-        bits = shared.value
+        filtered = shared.value
+        done: set[bytes] = set()
         for b in (part for whole in batches if whole.num_rows for part in slices(whole)):
-            done: set[bytes] = set()
             rows = []
             for t in b.column(1).to_pylist():
                 raw = (t or "").encode("utf-8", "surrogatepass")
                 digest = hashlib.sha256(raw)
                 tid = digest.digest()[:16]
                 packed = None
-                if len(raw) >= length and tid not in done and hit(bits, tid):
+                if len(raw) >= length and tid not in done and filtered.hit(text_hash(tid)):
                     done.add(tid)
                     packed = zlib.compress(raw, 1)
                 rows.append((tid, len(raw), digest.hexdigest(), bucket_of(tid, buckets), packed))

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from skewjoin.llm import repeats, simhash, suffix_array
+from skewjoin.llm import passages, repeats, simhash, suffix_array
 from skewjoin.llm.common import Scratch, table
 
 
@@ -107,18 +107,60 @@ def mixed_texts() -> list:
 def test_repeats_to_the_byte(spark, parts):
     texts = mixed_texts()
     d = helpers.documents(spark, list(enumerate(texts))).repartition(parts)
-    got = {r.doc_id: tuple(r)[1:] for r in repeats.remove_repeats(spark, d, length=40).collect()}
+    got = {r.doc_id: tuple(r)[1:] for r in repeats.remove_repeats(spark, d, length=40, words=None).collect()}
     assert got == dict(enumerate(repeats.brute_force(texts, 40)))
 
 
+@pytest.mark.parametrize("words, partitions", [(4, 1), (4, 7), (51, 3)])
+def test_shared_passages(spark, words, partitions):
+    r = random.Random(words + partitions)
+    vocabulary = ["ab", "c", "d", "éf"] if words == 4 else [f"w{i}" for i in range(500)]
+    some = lambda n: [r.choice(vocabulary) for _ in range(n)]
+    texts = [" ".join(some(r.randint(0, 3 * words))) for _ in range(60)]
+    passage, line = some(words), some(words - 1)
+    texts += [" ".join(some(r.randint(0, 20)) + passage + some(r.randint(0, 20))) for _ in range(5)]
+    texts += [" ".join(some(9) + line + some(9)) for _ in range(5)]
+    texts += [" \n".join(["only", "here"] * words), "", None, texts[3], texts[3], " ".join(some(70_000) + passage)]
+    d = helpers.documents(spark, list(enumerate(texts))).repartition(partitions)
+    got = {x.doc_id: x.n_shared_words for x in repeats.remove_repeats(spark, d, words=words).collect()}
+    assert got == dict(enumerate(passages.brute_force(texts, words)))
+
+
+def test_passages_by_their_bytes(spark):
+    """Passages of 51 to 120 words among words of six letters: those under 400 bytes are told by words alone."""
+    r = random.Random(8)
+    some = lambda n: " ".join("".join(r.choice("abcdefgh") for _ in range(r.randint(3, 8))) for _ in range(n))
+    planted = {n: some(n) for n in (51, 55, 60, 66, 80, 120)}
+    rows = [(100 * n + k, f"{some(60)} {p} {some(60)}") for n, p in planted.items() for k in range(2)] + [(k, some(150)) for k in range(20)]
+    got = {x.doc_id: x for x in repeats.remove_repeats(spark, helpers.documents(spark, rows)).collect()}
+    for n, p in planted.items():
+        for k in range(2):
+            assert got[100 * n + k].n_shared_words == n
+            assert (got[100 * n + k].n_removed > 0) == (len(p.encode()) + 2 >= 400)
+    assert len(planted[55].encode()) < 398 < len(planted[80].encode())
+    assert all(got[k].n_shared_words == got[k].n_removed == 0 for k in range(20))
+
+
+def test_filters_follow_their_size(spark):
+    from pyspark.sql import functions as F
+
+    d = spark.range(1000).select(F.xxhash64("id").alias("x"))
+    f = repeats.filter_of(d, F.col("x"))
+    held = np.array([r.x for r in d.collect()]).view(np.uint64)
+    assert f.hits(held).all() and all(f.hit(int(x)) for x in held[:20])
+    others = np.array([r.x for r in spark.range(1000, 21_000).select(F.xxhash64("id").alias("x")).collect()]).view(np.uint64)
+    assert f.hits(others).mean() < 0.01
+    assert not repeats.filter_of(d.where("false"), F.col("x")).hits(held).any()
+
+
 def test_blocks_of_long_texts():
     r = random.Random(6)
     text = bytes(r.choice(b"abcd") for _ in range(200_000))
     h = repeats.Hasher(400, 300)
-    runs = h.runs(text)
+    runs = h.runs(repeats.octets(text))
     assert int(runs["n"].sum()) == len(text) - 399 and (np.diff(runs["s"].astype(int)) == runs["n"][:-1]).all()
     starts = np.array([0, 65535, 65536, 131_071, 199_600])
-    assert len(set(h.windows(text, starts).tolist())) == 5
+    assert len(set(h.windows(repeats.octets(text), starts)[0].tolist())) == 5
 
 
 @pytest.mark.parametrize("text", ["banana", "mississippi", "aaaaaaa", "abcabcabcab"])
@@ -140,4 +182,4 @@ def test_both_routes_give_the_same(spark):
     d = helpers.documents(spark, list(enumerate(texts)))
     got = {r.doc_id: tuple(r)[1:] for r in suffix_array.remove_repeats(spark, d, length=6).collect()}
     assert got == dict(enumerate(repeats.brute_force(texts, 6)))
-    assert got == {r.doc_id: tuple(r)[1:] for r in repeats.remove_repeats(spark, d, length=6).collect()}
+    assert got == {r.doc_id: tuple(r)[1:] for r in repeats.remove_repeats(spark, d, length=6, words=None).collect()}
