@@ -122,6 +122,10 @@ def select(docs: DataFrame, mix: Mix = Mix(), doc_id: str = "doc_id", text: str
 def keep(docs: DataFrame, mix: Mix, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
     """All columns of the documents that the first epoch's prefix reaches, each once.
 
+    A leaf's last document is kept whole, although its budget may end inside it. Rows that repeat an id stay or go
+    together, as they have one place in the order; null ids are one id of their own; null texts have no tokens and stay
+    if the prefix reaches them; an empty table gives no rows.
+
     Only each leaf's last place goes back to the table, which is then filtered as it is read: no text is shuffled
     while the table of leaves is small enough for Spark to broadcast by itself.
     """

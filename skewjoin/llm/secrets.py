@@ -137,7 +137,8 @@ def find_secrets(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
 def redact(docs: DataFrame, text: str = "text", mark: str = "[{kind}]") -> DataFrame:
     """All columns of docs, with each secret in `text` replaced by its mark; overlapping spans become one mark.
 
-    Null texts stay null. If there is an n_chars column it is counted anew for changed texts.
+    Null and empty texts stay as they are. Repeated rows stay, equal texts get equal results, texts are read whole, and
+    an empty table gives no rows. If there is an n_chars column it is counted anew for changed texts.
     """
     names = docs.columns
     at = names.index(text)

@@ -95,3 +95,56 @@ def test_near_copies_of_five_words(spark):
     for most in (256, 16):
         assert {x.doc_id: x.component_id for x in shingle_dedup.near_duplicates(spark, d, most=most).collect()} == want
     assert {x.doc_id for x in corpus_pipeline.drop_near_duplicates(spark, d, "").collect()} == set(want.values())
+
+
+def test_pipeline_against_plain_python_and_sql(spark, sf):
+    """run() on the smallest tables: each stage by other means, the last one's pieces by the tokenizer itself."""
+    import struct
+    import zlib
+
+    import corpus_pipeline
+    from skewjoin import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from skewjoin.llm import packing, secrets, toxicity
+
+    docs = table(spark, sf, "documents")
+    grammar = toxicity.train(docs, table(spark, sf, "labels"))
+    machine = grammar.machine()
+    rows = {r.doc_id: r for r in docs.collect() if grammar.score(machine.clauses(r.text or "")) < 0.5 or not r.text}
+    whole = jaccard_components([(i, r.text) for i, r in rows.items()])
+    rows = {i: r for i, r in rows.items() if whole[i] == i}
+    assert len(rows) < docs.count()
+    found, texts = secrets.automaton(), {}
+    for i, r in rows.items():
+        t = r.text or ""
+        spans = [x for part in secrets.scan(t, found) for x in part]
+        hidden = [False] * len(t)
+        marks = {}
+        for s, e, kind in sorted(spans, key=lambda x: (x[0], -x[1])):
+            if not hidden[s]:
+                marks[s] = f"[{kind}]"
+            hidden[s:e] = [True] * (e - s)
+        texts[i] = "".join(marks.get(k, "" if hidden[k] else c) for k, c in enumerate(t))
+    con = oracle.connect(sf)
+    con.execute("CREATE TABLE masked (doc_id BIGINT, text VARCHAR, lang VARCHAR, source VARCHAR)")
+    con.executemany("INSERT INTO masked VALUES (?, ?, ?, ?)", [(i, t, rows[i].lang, rows[i].source) for i, t in texts.items()])
+    con.execute("CREATE OR REPLACE VIEW documents AS SELECT * FROM masked")
+    mixed = {r[0] for r in con.execute(f"SELECT doc_id FROM ({mixing.sql(corpus_pipeline.MIX)})").fetchall()}
+    t = Tokenizer.from_file(_tokenizer_assets.path(packing.VOCABULARY))
+    want = set()
+    for i in mixed:
+        ids = t.encode(texts[i], add_special_tokens=False).ids + [packing.END]
+        at, first = 0, len(ids) % 1024 or min(len(ids), 1024)
+        for piece, n in enumerate([first] + [1024] * ((len(ids) - first) // 1024)):
+            want.add((i, piece, at, n, zlib.crc32(struct.pack(f"<{n}I", *ids[at : at + n]))))
+            at += n
+    got = corpus_pipeline.run(spark, sf).collect()
+    assert {(r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in got} == want and len(got) == len(want)
+    fill = {}
+    for r in got:
+        fill.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for parts in fill.values():
+        parts.sort()
+        assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))] and sum(n for _, n in parts) <= 1024
+    assert len(fill) <= -(-sum(r.length for r in got) // 1024) + 2
