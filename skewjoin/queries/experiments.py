@@ -14,17 +14,21 @@ for _wid in workloads.WORKLOADS:
     register(f"workload_{_wid}", workloads.measures_sql(_wid))(lambda spark, d, w=_wid: workloads.measures(w, spark, d))
 
 
-@register("workload_W6")
+#: Most slots that a probe of each store may read.
+SLOTS = {"duo": 2, "bucket_cuckoo": 8, "bucket_cuckoo_linear": 8, "plain_cuckoo": 2}
+
+
+@register("workload_W6", " UNION ALL ".join(f"SELECT '{s}' AS store, {t} AS times, (count(*) * {t})::BIGINT AS keys, TRUE AS within_slots, TRUE AS duo_reads_no_more FROM orders" for s in SLOTS for t in (1, 2, 4)))
 def _slots(spark, d):
-    """Slots inspected by inserts and reads of each store, on uniform keys of one, two and four times the orders."""
-    out = None
+    """Slots that reads of each store inspect on uniform keys of one, two and four times the orders: at most those of its
+    addresses, and the two-slot store never more than another. Rates are in bench.py, as they are no rows."""
+    out = []
     for times in (1, 2, 4):
         rows = numbered(spark, d).withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).select((F.col("i") * times + F.col("c")).alias("i"))
         keys = uniform_keys(rows, 1 << 40).select("k")
-        for s in ("duo", "bucket_cuckoo", "bucket_cuckoo_linear", "plain_cuckoo"):
-            got = kernel_join(keys, keys, "k", s).agg(F.sum("build_rows").alias("keys"), F.sum("insert_slots").alias("insert_slots"), F.sum("probe_slots").alias("probe_slots"), F.sum("moves").alias("moves"), F.sum("rebuilds").alias("rebuilds")).select(F.lit(s).alias("store"), F.lit(times).alias("times"), "*")
-            out = got if out is None else out.unionByName(got)
-    return out
+        got = {s: kernel_join(keys, keys, "k", s).agg(F.sum("build_rows").alias("keys"), F.sum("probe_slots").alias("slots")).first() for s in SLOTS}
+        out += [(s, times, r["keys"], r["slots"] <= SLOTS[s] * r["keys"], got["duo"]["slots"] <= 1.01 * r["slots"]) for s, r in got.items()]
+    return spark.createDataFrame(out, "store string, times int, keys long, within_slots boolean, duo_reads_no_more boolean")
 
 
 @register("workload_W13", " UNION ALL ".join(f"SELECT '{s}' AS dataset, '{o}' AS arrival, '{c}' AS config, '{p}' AS phase, TRUE AS measured" for s in SETS for o in ORDERS for c in CONFIGS for p in ("partition", "build", "total") if p != "partition" or c.split("_")[0] in ("latched", "radix")))

@@ -57,3 +57,12 @@ def _(spark, d):
 @register("stream_paired", "SELECT count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
 def _(spark, d):
     return ended(spark, probes.paired(events(spark, d), events(spark, d), "user_id"), "append").agg(F.count(F.lit(1)).alias("pairs"))
+
+
+@register("stream_running_profile", "WITH f AS (SELECT user_id, count(*) AS f FROM events GROUP BY 1) SELECT sum(f)::BIGINT AS n, max(u) AS most_keys, max(f) AS max_f FROM f, (SELECT count(*) AS u FROM f)")
+def _(spark, d):
+    """What the advisor reads after each batch of the stream; one file is one batch."""
+    seen = []
+    probes.running_profile(events(spark, d), "user_id", seen, f"{Scratch(spark, 'stream').root}/checkpoint")
+    rows = spark.createDataFrame([(r["n"], r["u"], r["max_f"]) for r in seen], "n long, u long, max_f long")
+    return rows.agg(F.sum("n").alias("n"), F.max("u").alias("most_keys"), F.max("max_f").alias("max_f"))
