@@ -47,6 +47,9 @@ SELECT (SELECT count(*) FROM build) AS build_rows, (SELECT sum(k)::BIGINT FROM b
 each(lambda s, o: f"gen_{s}_{o}_stats", [((s, o), *_stats(s, o)) for s in SETS for o in ORDERS])
 each(lambda s: f"gen_{s}_build_rows", [((s,), lambda spark, d, s=s: make(spark, d, s)[0], make_sql(s) + " SELECT k, b_val, ord FROM build") for s in ("sequential_1n", "near_repeat_1n", "gauss_mn", "zipf_mn")])
 each(lambda s: f"gen_{s}_closed_range_rows", [((s,), lambda spark, d, s=s: make(spark, d, s, k_range="closed")[1].agg(F.count(F.lit(1)).alias("probe_rows")), make_sql(s, k_range="closed") + " SELECT count(*) AS probe_rows FROM probe") for s in ("gauss_mk", "zipf_mk")])
+OPTIONS = {"distinct": {"match_per": "distinct"}, "keep_dup": {"scale_mode": "keep_dup"}}
+for _s, _option in (("near_repeat_1n", "distinct"), ("gauss_mn", "distinct"), ("gauss_mk", "distinct"), ("zipf_mn", "distinct"), ("gauss_mn", "keep_dup")):
+    register(f"gen_{_s}_{_option}", make_sql(_s, **OPTIONS[_option]) + f", {FREQ} SELECT (SELECT count(*) FROM bf) AS keys, (SELECT max(f) FROM bf) AS max_f, sum(fp)::BIGINT AS probe_rows, sum(k * fp)::BIGINT AS weighted FROM pf")(lambda spark, d, s=_s, o=_option: (lambda b, p: b.groupBy("k").agg(F.count(F.lit(1)).alias("f")).agg(F.count(F.lit(1)).alias("keys"), F.max("f").alias("max_f")).join(F.broadcast(p.agg(F.count(F.lit(1)).alias("probe_rows"), F.sum("k").alias("weighted")))))(*make(spark, d, s, **OPTIONS[o])))
 register("gen_near_repeat_16_rows", make_sql("near_repeat_1n", max_repeat=16) + " SELECT count(*) AS build_rows, count(DISTINCT k) AS keys FROM build")(lambda spark, d: make(spark, d, "near_repeat_1n", max_repeat=16)[0].agg(F.count(F.lit(1)).alias("build_rows"), F.count_distinct("k").alias("keys")))
 
 

@@ -90,6 +90,21 @@ for _name, _table, _col in (("brand", "part", "p_brand"), ("event", "events", "e
     register(f"kind_self_{_name}", f"SELECT {_col}, (count(*) * count(*))::BIGINT AS pairs FROM {_table} GROUP BY 1")(_self(_table, _col))
 
 
+def _self_in(table, column, config):
+    partitioning, store = ALL_CONFIGS[config]
+
+    def query(spark, d):
+        x = load(spark, d, table, [column]).withColumnRenamed(column, "k")
+        return hash_join(x, x, "k", store=store, partitioning=partitioning, output="by_key").withColumnRenamed("k", column)
+
+    return query
+
+
+for _name, _table, _col in (("lang", "documents", "lang"), ("source", "documents", "source"), ("text", "documents", "text"), ("size", "part", "p_size")):
+    for _config in CONFIGS:
+        register(f"kind_self_{_name}_{_config}", f"SELECT {_col}, (count(*) * count(*))::BIGINT AS pairs FROM {_table} WHERE {_col} IS NOT NULL GROUP BY 1")(_self_in(_table, _col, _config))
+
+
 @register("kind_timestamp", "WITH s AS (SELECT l_shipdate AS k, count(*) AS f FROM lineitem GROUP BY 1), o AS (SELECT o_orderdate AS k, count(*) AS f FROM orders GROUP BY 1) SELECT k, (s.f * o.f)::BIGINT AS pairs FROM s JOIN o USING (k)")
 def _timestamp(spark, d):
     return hash_join(load(spark, d, "orders", ["o_orderdate"]).select(F.col("o_orderdate").alias("k")), load(spark, d, "lineitem", ["l_shipdate"]).select(F.col("l_shipdate").alias("k")), "k", output="by_key")
@@ -159,6 +174,11 @@ for _store in ("vecchain", "duo"):
 register("kind_radix_bits", make_sql("gauss_mn") + GROUPED)(lambda spark, d: grouped(hash_join(*small(spark, d, "gauss_mn"), "k", partitioning="radix", bits=radix_bits(size_of(small(spark, d, "gauss_mn")[0]).bytes, 1 << 16, 1 << 12))))
 
 
+for _tasks in (1, 2, 4, 8):
+    for _part in ("latched", "private"):
+        register(f"kind_parallel_{_tasks}_{_part}", make_sql("gauss_mn") + GROUPED)(lambda spark, d, n=_tasks, x=_part: grouped(hash_join(*small(spark, d, "gauss_mn"), "k", partitioning=x, parts=n)))
+
+
 @register("kind_stored_build", "SELECT o_custkey % 64 AS g, count(*) AS pairs, sum(o_orderkey)::BIGINT AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
 def _stored(spark, d):
     """Both sides from tables that were bucketed by the key when they were written."""
