@@ -1,58 +1,85 @@
 """Passages of many words that repeat across documents, however few bytes they have.
 
 The same anchors as in repeats.py, over words instead of bytes: runs of windows are named, anchors met in two documents
-are told by a count that combines before the shuffle, and single windows are named only where an anchor has several
-runs. Equal texts in two rows are two documents; a passage that repeats inside one document alone does not count.
+are told by a count that combines before the shuffle, and single windows are named only where runs alone cannot tell. Equal texts in two rows are two documents; a passage that repeats inside one document alone does not count.
 Names are 64-bit hashes: what is told here is a measure beside the bytes that repeats.py removes, not a ground to remove.
 """
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
-import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import Scratch, batch_of, map_batches, parts, slices
-from skewjoin.llm.repeats import Hasher, filter_of, mix, tid_of
+from skewjoin.llm.common import Scratch, batch_of, map_batches, slices
+from skewjoin.llm.repeats import MULTIPLIER, Filter, Hasher, broadcast_filter, mix, new_names, text_hash, tid_of
 
 SALTS = 8
-#: Words remembered with their hashes in a task; forgetting changes no result.
-REMEMBERED = 1 << 18
-SALT = np.uint64(0x94D049BB133111EB)
+#: Bytes of a text that are hashed at once.
+PIECE = 1 << 20
+GAP = re.compile(rb"[ \t-\r]")
+
 
+class Words:
+    """Hashes of a text's words, all at once: differences of prefix sums between white space and white space."""
 
-class Words(dict):
-    """Hashes of words by their bytes."""
+    def __init__(self):
+        self.byte = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
+        self.gap = np.zeros(256, bool)
+        self.gap[[9, 10, 11, 12, 13, 32]] = True
+        self._powers(1 << 16)
 
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= REMEMBERED:
-            self.clear()
-        self[word] = h = xxhash.xxh64_intdigest(word)
-        return h
+    def _powers(self, n: int) -> None:
+        one = np.ones(1, np.uint64)
+        self.power, self.inverse = (np.multiply.accumulate(np.concatenate([one, np.full(n, m, np.uint64)])) for m in (MULTIPLIER, pow(MULTIPLIER, -1, 1 << 64)))
 
     def of(self, raw: bytes) -> np.ndarray:
-        words = raw.split()
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+        out, at = [], 0
+        while at < len(raw):  # long texts in pieces that end at white space
+            to = len(raw) if at + PIECE >= len(raw) else next((m.end() for m in GAP.finditer(raw, at + PIECE)), len(raw))
+            a = np.frombuffer(raw, np.uint8, to - at, at)
+            if len(a) > len(self.power) - 1:
+                self._powers(2 * len(a))
+            edges = np.flatnonzero(np.diff(self.gap[a], prepend=True, append=True))
+            c = np.zeros(len(a) + 1, np.uint64)
+            np.cumsum(self.byte[a] * self.power[: len(a)], out=c[1:])
+            start, end = edges[0::2], edges[1::2]
+            out.append(mix((c[end] - c[start]) * self.inverse[start]))
+            at = to
+        return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
 class WordHasher(Hasher):
     """Symbols are the words' own hashes."""
 
+    wide = False
+
     def symbols(self, block: np.ndarray, k: int) -> np.ndarray:
-        return mix(block if k == 0 else block ^ SALT)
+        return block
 
 
 def texts_of(batches, words: int):
-    """(raw text, its documents) of each small part of the batches; texts that are too short are left out."""
+    """(raw texts, their documents) of each small part of the batches; texts that are too short are left out."""
     for b in (part for whole in batches if whole.num_rows for part in slices(whole)):
         count: dict[bytes, int] = {}
         for t in b.column(0).to_pylist():
             if t and len(t) >= 2 * words - 1:
                 raw = t.encode("utf-8", "surrogatepass")
                 count[raw] = count.get(raw, 0) + 1
-        yield count
+        if count:
+            yield list(count), np.array(list(count.values()))
+
+
+def runs_of(hasher: WordHasher, known: Words, raws: list[bytes]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Words of each text, and the runs of all of them with t the number of their text."""
+    symbols = [known.of(raw) for raw in raws]
+    found = [hasher.runs(x) for x in symbols]
+    rows = np.concatenate(found)
+    rows["t"] = np.repeat(np.arange(len(raws)), [len(x) for x in found])
+    return symbols, rows
 
 
 NAMES = pa.schema([("g", pa.int64()), ("h", pa.int64()), ("w", pa.int32())])
@@ -63,103 +90,111 @@ def named_runs(words: int, inner: int):
 
     def run(batches):
         hasher, known = WordHasher(words, inner), Words()
-        for count in texts_of(batches, words):
-            found = []
-            for raw, n in count.items():
-                rows = hasher.runs(known.of(raw))
-                if len(rows):
-                    pairs = np.unique(np.stack([rows["g"], rows["h"] ^ rows["c"]], axis=1), axis=0)
-                    found.append((pairs, np.full(len(pairs), min(n, 2))))
-            if found:
-                pairs, back = np.unique(np.concatenate([p for p, _ in found]), axis=0, return_inverse=True)
-                w = np.minimum(2, np.bincount(back.ravel(), np.concatenate([w for _, w in found]))).astype(np.int32)
-                yield batch_of(NAMES, pa.array(pairs[:, 0].view(np.int64)), pa.array(pairs[:, 1].view(np.int64)), pa.array(w))
+        for raws, copies in texts_of(batches, words):
+            _, rows = runs_of(hasher, known, raws)
+            if not len(rows):
+                continue
+            rows = rows[np.lexsort((rows["t"], rows["h"], rows["g"]))]
+            rows = rows[new_names(rows, "g", "h", "t")]
+            at = np.flatnonzero(new_names(rows, "g", "h"))
+            w = np.minimum(2, np.add.reduceat(np.minimum(2, copies)[rows["t"]], at)).astype(np.int32)
+            first = rows[at]
+            yield batch_of(NAMES, *(pa.array(np.ascontiguousarray(first[c]).view(np.int64)) for c in "gh"), pa.array(w))
 
     return run
 
 
-PLACES = pa.schema([("tid", pa.binary()), ("g", pa.int64()), ("name", pa.int64()), ("w", pa.int32()), ("s", pa.int32()), ("n", pa.int32())])
+def keys_of(raws: list[bytes]) -> np.ndarray:
+    return np.array([text_hash(tid_of(raw)) for raw in raws], np.uint64)
 
 
-def places(words: int, inner: int, shared, mixed):
-    """(tid, g, null, w, s, n) for runs whose anchor may be shared as a whole, (tid, null, name, w, s, 1) for the single
-    windows of those whose anchor may have several names."""
+PLACES = pa.schema([("key", pa.int64()), ("g", pa.int64()), ("h", pa.int64()), ("w", pa.int32()), ("s", pa.int32()), ("n", pa.int32())])
+
+
+def signed(a: np.ndarray) -> pa.Array:
+    return pa.array(np.ascontiguousarray(a).astype(np.uint64).view(np.int64))
+
+
+def places(words: int, inner: int, shared):
+    """(key of the text, g, h, w, s, n) for the runs whose anchor may be in several documents."""
 
     def run(batches):
-        hasher, known = WordHasher(words, inner), Words()
-        whole, several = shared.value, mixed.value
-        for count in texts_of(batches, words):
-            out = []
-            for raw, n in count.items():
-                symbols = known.of(raw)
-                rows = hasher.runs(symbols)
-                if not len(rows):
-                    continue
-                as_whole, alone = whole.hits(rows["g"]), several.hits(rows["g"])
-                if not (as_whole.any() or alone.any()):
-                    continue
-                tid, w = tid_of(raw), min(n, 2)
-                out += [(tid, g, None, w, s, m) for g, s, m in zip(rows["g"][as_whole].view(np.int64).tolist(), rows["s"][as_whole].tolist(), rows["n"][as_whole].tolist())]
-                if alone.any():
-                    first, many = rows["s"][alone].astype(np.int64), rows["n"][alone].astype(np.int64)
-                    starts = np.unique(np.repeat(first, many) + (np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)))
-                    h, c = hasher.windows(symbols, starts)
-                    name = (h ^ c).view(np.int64)
-                    # A document counts for a name once, however often the window is in it.
-                    counts = np.zeros(len(name), np.int64)
-                    counts[np.unique(name, return_index=True)[1]] = w
-                    out += [(tid, None, x, k, s, 1) for x, k, s in zip(name.tolist(), counts.tolist(), starts.tolist())]
-            for at in range(0, len(out), 20_000):
-                yield batch_of(PLACES, *map(list, zip(*out[at : at + 20_000])))
+        hasher, known, met = WordHasher(words, inner), Words(), Filter(*shared.value)
+        for raws, copies in texts_of(batches, words):
+            _, rows = runs_of(hasher, known, raws)
+            rows = rows[met.hits(rows["g"])]
+            if len(rows):
+                rows = rows[np.lexsort((rows["s"], rows["h"], rows["g"], rows["t"]))]
+                # A document counts for a name once, however often the run is in it.
+                w = np.where(new_names(rows, "t", "g", "h"), np.minimum(2, copies)[rows["t"]], 0)
+                yield batch_of(PLACES, signed(keys_of(raws)[rows["t"]]), signed(rows["g"]), signed(rows["h"]), *(pa.array(x.astype(np.int32)) for x in (w, rows["s"], rows["n"])))
 
     return run
 
 
-def covered(words: int):
-    """(tid, words covered) of rows (tid, s, n) sorted by tid and s."""
-    schema = pa.schema([("tid", pa.binary()), ("n_shared_words", pa.int64())])
+SINGLES = pa.schema([("key", pa.int64()), ("h", pa.int64()), ("w", pa.int32()), ("s", pa.int32())])
+
+
+def singles(words: int, inner: int, texts, runs):
+    """(key, h, w, s) for the single windows of the runs that ask for them; other texts cost a digest."""
 
     def run(batches):
-        tid, end, n = None, 0, 0
-        for b in batches:
+        hasher, known = WordHasher(words, inner), Words()
+        asked, at = Filter(*texts.value), Filter(*runs.value)
+        for raws, copies in texts_of(batches, words):
             out = []
-            for t, s, m in zip(*(c.to_pylist() for c in b.columns)):
-                if t != tid:
-                    if tid is not None:
-                        out.append((tid, n))
-                    tid, end, n = t, 0, 0
-                to = s + m - 1 + words
-                if to > end:
-                    n += to - max(s, end)
-                    end = to
+            for raw, key, n in zip(raws, keys_of(raws), copies.tolist()):
+                if not asked.hit(int(key)):
+                    continue
+                symbols = known.of(raw)
+                rows = hasher.runs(symbols)
+                rows = rows[at.hits(rows["g"] ^ key)]
+                if len(rows):
+                    first, many = rows["s"].astype(np.int64), rows["n"].astype(np.int64)
+                    starts = np.repeat(first, many) + (np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many))
+                    h, _ = hasher.windows(symbols, starts)
+                    w = np.zeros(len(h), np.int64)
+                    w[np.unique(h, return_index=True)[1]] = min(2, n)
+                    out.append((np.full(len(h), key, np.uint64), h, w, starts))
             if out:
-                yield batch_of(schema, *map(list, zip(*out)))
-        if tid is not None:
-            yield batch_of(schema, [tid], [n])
+                key, h, w, starts = (np.concatenate(x) for x in zip(*out))
+                yield batch_of(SINGLES, signed(key), signed(h), pa.array(w.astype(np.int32)), pa.array(starts.astype(np.int32)))
 
     return run
 
 
 def shared_words(spark: SparkSession, texts: DataFrame, scratch: Scratch, words: int = 51, inner: int | None = None) -> DataFrame:
-    """(tid, n_shared_words) for each different text of a table of texts with words that lie in a string of `words` words
-    that some other row holds too. Words are runs of bytes without ASCII white space."""
-    inner = inner or (words + 1) // 2
+    """(key, n_shared_words) for each different text of a table of texts with words that lie in a string of `words` words
+    that some other row holds too; key is xxhash64 of the text's digest. Words are runs of bytes without ASCII white space.
+
+    A run whose name two documents hold is shared as a whole. Single windows are named only under anchors that also have
+    a run of one document alone: those of that run, and of two documents for each shared name.
+    """
+    inner = inner or max(1, words // 4)
     names = map_batches(texts, named_runs(words, inner), "g long, h long, w int")
-    met = names.groupBy("g").agg(F.sum("w").alias("w"), F.min("h").alias("low"), F.max("h").alias("high")).where("w > 1")
-    met = scratch.save(met.select("g", (F.col("low") != F.col("high")).alias("several")))
-    whole, several = met.where("not several").select("g"), met.where("several").select("g")
-    filters = [spark.sparkContext.broadcast(filter_of(d, F.col("g"))) for d in (whole, several)]
-    found = scratch.save(map_batches(texts, places(words, inner, *filters), "tid binary, g long, name long, w int, s int, n int"))
-    salt = F.pmod(F.xxhash64("tid"), F.lit(SALTS)).cast("int").alias("salt")
-    salted = lambda d: d.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    met = scratch.save(names.groupBy("g").agg(F.sum("w").alias("w")).where("w > 1").select("g"))
+    found = scratch.save(map_batches(texts, places(words, inner, broadcast_filter(met, F.col("g"))), "key long, g long, h long, w int, s int, n int"))
+    by_name = scratch.save(found.groupBy("g", "h").agg(F.sum("w").alias("w"), F.min("key").alias("low"), F.max("key").alias("high")))
+    open_g = by_name.groupBy("g").agg(F.count(F.lit(1)).alias("names"), F.min("w").alias("least")).where("names > 1 and least = 1").select("g")
+    salted = by_name.withColumn("salt", F.pmod("h", F.lit(SALTS)).cast("int"))
+    asking = scratch.save(salted.join(open_g.select("g", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")), ["g", "salt"], "left_semi").select("g", F.explode(F.array("low", "high")).alias("key")).distinct())
+    filters = [broadcast_filter(asking, c) for c in (F.col("key"), F.col("key").bitwiseXOR(F.col("g")))]
+    windows = scratch.save(map_batches(texts, singles(words, inner, *filters), "key long, h long, w int, s int"))
     # What many documents hold is one row on the side that is copied to all salts.
-    runs = found.where("g is not null").select("tid", "g", "s", "n", salt).join(salted(whole), ["g", "salt"])
-    single = found.where("name is not null")
-    twice = single.groupBy("name").agg(F.sum("w").alias("w")).where("w > 1").select("name")
-    alone = single.select("tid", "name", "s", "n", salt).join(salted(twice), ["name", "salt"])
-    both = runs.select("tid", "s", "n").union(alone.select("tid", "s", "n")).distinct()
-    dealt = both.repartition(parts(spark), "tid").sortWithinPartitions("tid", "s", "n")
-    return map_batches(dealt, covered(words), "tid binary, n_shared_words long")
+    salts = F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")
+    salt = F.pmod("key", F.lit(SALTS)).cast("int").alias("salt")
+    whole = found.select("key", "g", "h", "s", "n", salt).join(by_name.where("w > 1").select("g", "h", salts), ["g", "h", "salt"])
+    twice = windows.groupBy("h").agg(F.sum("w").alias("w")).where("w > 1").select("h", salts)
+    alone = windows.select("key", "h", "s", F.lit(1).alias("n"), salt).join(twice, ["h", "salt"])
+    ranges = whole.select("key", "s", "n").union(alone.select("key", "s", "n")).groupBy("key").agg(F.array_sort(F.collect_set(F.struct("s", "n"))).alias("r"))
+    start = F.struct(F.lit(0).alias("end"), F.lit(0).cast("long").alias("n"))
+
+    def add(a: Column, x: Column) -> Column:
+        to = x["s"] + x["n"] + (words - 1)
+        more = F.greatest(to - F.greatest(x["s"], a["end"]), F.lit(0))
+        return F.struct(F.greatest(a["end"], to).alias("end"), (a["n"] + more).alias("n"))
+
+    return ranges.select("key", F.aggregate("r", start, add, lambda a: a["n"]).alias("n_shared_words"))
 
 
 def brute_force(texts: list[str | None], words: int = 51) -> list[int]:

@@ -21,6 +21,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -58,7 +59,9 @@ def new_names(rows: np.ndarray, *fields: str) -> np.ndarray:
 
 class Hasher:
     """Polynomial hashes modulo 2**64 of substrings of one block, by prefix sums: one to choose anchors and name strings,
-    another with a multiplier and symbol values of its own for 32 further bits of names."""
+    another with a multiplier and symbol values of its own for 32 further bits of names (left out if not wide)."""
+
+    wide = True
 
     def __init__(self, length: int, inner: int):
         self.length, self.inner = length, inner
@@ -93,7 +96,7 @@ class Hasher:
         """Runs of windows with one anchor: g anchor's hash, h and c name, s first window, n windows."""
         out = []
         for at, block in self.blocks(whole):
-            c, c2 = self.sums(block, 0), self.sums(block, 1)
+            c = self.sums(block, 0)
             n = len(block) - self.inner + 1
             hashes = mix((c[self.inner :] - c[: -self.inner]) * self.inverse[0][:n])
             low = (hashes & ~LOW) | np.arange(n, dtype=np.uint64)
@@ -111,20 +114,22 @@ class Hasher:
             rows["g"] = hashes[a]
             shape = ((a - first).astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) ^ ((last - first + 1).astype(np.uint64) * np.uint64(0x165667B19E3779F9))
             rows["h"] = mix(self.between(c, first, last + self.length, 0) ^ shape)
-            rows["c"] = mix(self.between(c2, first, last + self.length, 1) ^ shape) >> np.uint64(32)
+            if self.wide:
+                rows["c"] = mix(self.between(self.sums(block, 1), first, last + self.length, 1) ^ shape) >> np.uint64(32)
             rows["s"], rows["n"] = first + at, last - first + 1
             out.append(rows)
         return np.concatenate(out) if out else np.zeros(0, ENTRY)
 
     def windows(self, whole: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Names (h, c) of single windows; starts ascend."""
-        h, extra = np.empty(len(starts), np.uint64), np.empty(len(starts), np.uint32)
+        h, extra = np.empty(len(starts), np.uint64), np.zeros(len(starts), np.uint32)
         for at, block in self.blocks(whole):
             i, j = np.searchsorted(starts, [at, at + BLOCK])
             if i < j:
                 a = starts[i:j] - at
                 h[i:j] = self.between(self.sums(block, 0), a, a + self.length, 0)
-                extra[i:j] = self.between(self.sums(block, 1), a, a + self.length, 1) >> np.uint64(32)
+                if self.wide:
+                    extra[i:j] = self.between(self.sums(block, 1), a, a + self.length, 1) >> np.uint64(32)
         return h, extra
 
 
@@ -397,6 +402,12 @@ class Filter:
 LEAST_BITS, MOST_BITS = 20, 29
 
 
+def broadcast_filter(rows: DataFrame, hashed: Column) -> Broadcast:
+    """The fields of a filter of these hashes on all executors, as plain values: they need not know this module by name."""
+    f = filter_of(rows, hashed)
+    return rows.sparkSession.sparkContext.broadcast((f.bits, f.held))
+
+
 def filter_of(rows: DataFrame, hashed: Column) -> Filter:
     """The filter of a column of hashes; its bits are gathered as at most 2**(MOST_BITS - 15) rows of 4096 bytes."""
     n = rows.agg(F.approx_count_distinct(hashed)).first()[0]
@@ -430,7 +441,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id",
     texts = docs.select(docs[text].cast("string").alias("text"))
     entries = map_batches(texts, first_pass(length, inner, buckets), COLUMNS)
     messages = scratch.save(map_batches(entries.repartitionById(buckets, "bucket"), judge_runs(buckets), COLUMNS))
-    shared = spark.sparkContext.broadcast(filter_of(messages, F.xxhash64("tid")))
+    shared = broadcast_filter(messages, F.xxhash64("tid"))
     ids = docs.schema[doc_id].dataType.simpleString()
     rows = scratch.save(map_batches(docs.select(docs[doc_id].alias("doc_id"), docs[text].cast("string").alias("text")), second_pass(shared, length, buckets), f"doc_id {ids}, tid binary, n_bytes long, sha string, bucket int, packed binary"))
     # A common text comes from each task once; what one task reads of it combines before the shuffle.
@@ -447,7 +458,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id",
     if words:
         from skewjoin.llm.passages import shared_words
 
-        out = out.join(scratch.save(shared_words(spark, texts, scratch, words)), "tid", "left")
+        out = out.withColumn("key", F.xxhash64("tid")).join(scratch.save(shared_words(spark, texts, scratch, words)), "key", "left")
         columns.append(F.coalesce("n_shared_words", zero).alias("n_shared_words"))
     return out.select(*columns)
 
@@ -456,7 +467,7 @@ def second_pass(shared, length: int, buckets: int):
     """A row for each document, with its packed text if it is concerned and the first of its kind in the task."""
 
     def run(batches):
-        filtered = shared.value
+        filtered = Filter(*shared.value)
         done: set[bytes] = set()
         for b in (part for whole in batches if whole.num_rows for part in slices(whole)):
             rows = []

@@ -141,6 +141,16 @@ def test_passages_by_their_bytes(spark):
     assert all(got[k].n_shared_words == got[k].n_removed == 0 for k in range(20))
 
 
+def test_words_are_those_of_split(monkeypatch):
+    r = random.Random(4)
+    raw = "".join(r.choice(["a", "b", " ", "\n", "\x0b", "\x0c", "é", "\u2003", "cd "]) for _ in range(5000)).encode()
+    for piece in (1 << 20, 7):
+        monkeypatch.setattr(passages, "PIECE", piece)
+        for x in (raw, b"", b"   ", b"one", b" x" * 9, b"y" * 70_000):
+            got, words = passages.Words().of(x).tolist(), x.split()
+            assert len(got) == len(words) and len(set(got)) == len(set(words)) == len(set(zip(got, words)))
+
+
 def test_filters_follow_their_size(spark):
     from pyspark.sql import functions as F
 
