@@ -224,8 +224,11 @@ def advised(build: DataFrame, spec: JoinSpec, stats: DataFrame | None, order: st
     from skewjoin.plans import advisor, profile
 
     if stats is None:
-        numbered = build.select(spec.on, (F.col(order) if order else F.monotonically_increasing_id()).alias("_order"))
-        stats = profile.profile(numbered, spec.on, "_order")
+        # Keys of other types are profiled by a hash, which has neither an order nor a dense range.
+        key = F.col(spec.on) if duo.whole(build, spec.on) else F.shiftrightunsigned(F.xxhash64(spec.on), 2)
+        key = F.when(F.col(spec.on).isNotNull(), key)
+        numbered = build.select(key.alias("_key"), (F.col(order) if order else F.monotonically_increasing_id()).alias("_order"))
+        stats = profile.profile(numbered, "_key", "_order")
     pick = advisor.choose(stats)
     return replace(
         spec,

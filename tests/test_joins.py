@@ -231,3 +231,9 @@ def test_bucketed_build_needs_no_exchange(spark, sf):
 def test_cardinality_guard(spark):
     b, p = sides(spark)
     assert cost.join_cardinality(b, p, "k").first().pairs == p.join(b, "k").count()
+
+
+def test_the_planner_takes_any_key(spark):
+    b = spark.createDataFrame([(f"k{i % 7}", i) for i in range(50)] + [(None, 99)], "k string, b long")
+    p = spark.createDataFrame([(f"k{i % 9}", i) for i in range(20)], "k string, p long")
+    assert plain(hash_join(b, p, "k", store="auto", partitioning="auto")) == plain(p.join(b, "k"))
