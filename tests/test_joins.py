@@ -203,6 +203,13 @@ def test_plans(spark, sf):
     assert "inline" not in plan(hash_join(o, li, "k", output="count"))
 
 
+def test_split_sides_are_not_broadcast(spark, sf):
+    """Estimates leave generators out, so both sides of the split look small."""
+    b, p = G.make(spark, sf, "gauss_mn")
+    text = plan(split_hot(b.select("k", "b_val"), p.select("k", "p_val"), "k", 64))
+    assert re.search(r"SortMergeJoin \[k#\d+L?, _salt#\d+\]", text) and not re.search(r"BroadcastHashJoin \[k#\d+L?, _salt#\d+\]", text)
+
+
 def test_a_large_build_is_not_broadcast(spark):
     big = spark.range(100).withColumnRenamed("id", "k")
     assert "broadcast" not in broadcast_if_small(big, big, rows=50)._jdf.queryExecution().logical().toString().lower()
