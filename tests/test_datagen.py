@@ -60,3 +60,14 @@ def test_sql_gives_the_same_rows(spark, sf, name):
         for side, df in zip(("build", "probe"), G.make(spark, sf, name, order)):
             sums = df.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("k").isNotNull().cast("long") * F.col("k") * (F.col("ord") % 101)).alias("s"))
             assert oracle.compare(con, sums, G.make_sql(name, order) + f" SELECT count(*) AS n, sum(k * (ord % 101))::BIGINT AS s FROM {side}") is None
+
+
+@pytest.mark.parametrize("name", ["near_repeat_1n", "zipf_mn"])
+def test_rows_are_not_broadcast_to_their_blocks(spark, sf, name):
+    """Estimates leave generators out, so the planner took the rows for the smaller side and sent them to the driver."""
+    from skewjoin.plans import locality
+
+    probe = G.make(spark, sf, name, "shuffled")[1]
+    for df in (probe.groupBy("k").count(), locality.far_jumps(probe, locality.modulo_address("k", 64), 4)):
+        text = df._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin [_block" in text and "BroadcastHashJoin [_block" not in text and "BroadcastHashJoin [block" not in text
