@@ -21,10 +21,28 @@ def source(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
 
 
 def to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Runs over all that is there, ends, and gives the sink's rows."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    """Runs over all that is there, ends, and gives the sink's rows, also as a view of that name.
+
+    Rows go to files beside the checkpoint, a folder for each batch, so the driver holds none of them. Complete results
+    are those of the last batch; a batch that is run again after a failure overwrites its own folder.
+    """
+    folder, last = f"{checkpoint}-rows", []
+
+    def write(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/batch={epoch}")
+        last[:] = [epoch]
+
+    q = stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    spark = stream.sparkSession
+    if not last:
+        out = spark.createDataFrame([], stream.schema)
+    elif mode == "complete":
+        out = spark.read.schema(stream.schema).parquet(f"{folder}/batch={last[0]}")
+    else:
+        out = spark.read.schema(stream.schema).parquet(f"{folder}/batch=*")
+    out.createOrReplaceTempView(name)
+    return out
 
 
 def probe_static(stream: DataFrame, build: DataFrame, on: str, stream_key: str) -> DataFrame:

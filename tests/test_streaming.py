@@ -47,3 +47,10 @@ def test_running_profile(spark, sf, tmp_path):
 def test_deduplicated(spark, sf, tmp_path, mode):
     out = probes.to_table(probes.deduplicated(events(spark, sf), ["event_id"]), "once", str(tmp_path / "c"), mode)
     assert out.count() == load(spark, sf, "events").select("event_id").distinct().count()
+
+
+def test_results_of_streams_lie_in_files(spark, sf, tmp_path):
+    """A memory sink holds all rows in the driver."""
+    for mode, stream in (("append", probes.deduplicated(events(spark, sf), ["event_id"])), ("complete", events(spark, sf).groupBy("user_id").count())):
+        out = probes.to_table(stream, f"rows_{mode}", str(tmp_path / mode), mode)
+        assert out.inputFiles() and out.count() == spark.table(f"rows_{mode}").count() > 0
