@@ -9,11 +9,14 @@ from skewjoin.operators.kernels import kernel_join
 from skewjoin.plans import metrics, workloads
 from skewjoin.registry import register
 from skewjoin.sources.datagen import ORDERS, SETS, make, numbered, uniform_keys
+from skewjoin.sources.scratch import Scratch
 
 for _wid in workloads.WORKLOADS:
     register(f"workload_{_wid}", workloads.measures_sql(_wid))(lambda spark, d, w=_wid: workloads.measures(w, spark, d))
 
 
+#: Keys of a part of the kernels' joins.
+PART_KEYS = 1 << 16
 #: Most slots that a probe of each store may read.
 SLOTS = {"duo": 2, "bucket_cuckoo": 8, "bucket_cuckoo_linear": 8, "plain_cuckoo": 2}
 
@@ -22,11 +25,13 @@ SLOTS = {"duo": 2, "bucket_cuckoo": 8, "bucket_cuckoo_linear": 8, "plain_cuckoo"
 def _slots(spark, d):
     """Slots that reads of each store inspect on uniform keys of one, two and four times the orders: at most those of its
     addresses, and the two-slot store never more than another. Rates are in bench.py, as they are no rows."""
-    out = []
+    out, scratch = [], Scratch(spark, "slots")
     for times in (1, 2, 4):
         rows = numbered(spark, d).withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).select((F.col("i") * times + F.col("c")).alias("i"))
-        keys = uniform_keys(rows, 1 << 40).select("k")
-        got = {s: kernel_join(keys, keys, "k", s).agg(F.sum("build_rows").alias("keys"), F.sum("probe_slots").alias("slots")).first() for s in SLOTS}
+        keys = scratch.save(uniform_keys(rows, 1 << 40).select("k"))
+        # A part lies in a task's memory, so their number follows from the keys.
+        parts = max(8, -(-keys.count() // PART_KEYS))
+        got = {s: kernel_join(keys, keys, "k", s, parts).agg(F.sum("build_rows").alias("keys"), F.sum("probe_slots").alias("slots")).first() for s in SLOTS}
         out += [(s, times, r["keys"], r["slots"] <= SLOTS[s] * r["keys"], got["duo"]["slots"] <= 1.01 * r["slots"]) for s, r in got.items()]
     return spark.createDataFrame(out, "store string, times int, keys long, within_slots boolean, duo_reads_no_more boolean")
 
