@@ -23,8 +23,9 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates (five-word shingles, similarity 0.8 or more) the one with the smallest id stays."""
-    return shingle_dedup.keep_one(spark, docs)
+    """Of each group of near-duplicates the one with the smallest id stays. Fingerprints at most four bits apart and bands
+    of min-hashes name candidates; five-word shingles with a similarity of 0.8 or more decide."""
+    return shingle_dedup.keep_one(spark, docs, radius=4)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

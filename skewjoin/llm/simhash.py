@@ -187,6 +187,16 @@ def _cells(radius: int):
     return run
 
 
+def fingerprint_links(distinct: DataFrame, radius: int, agree: int | None = None) -> DataFrame:
+    """Edges (src, dst) between distinct fingerprints `fp`, enough to join all that links of `radius` bits join."""
+    agree = agree or blocks_for(distinct.count(), radius)
+    masks = block_masks(radius + agree)
+    keys = []
+    for n, chosen in enumerate(itertools.combinations(masks, agree)):
+        keys.append(F.xxhash64(F.lit(n), F.col("fp").bitwiseAND(F.lit(signed(sum(chosen))))))
+    return file_links(distinct.select(F.explode(F.array(*keys)).alias("key"), "fp"), radius)
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 4, radius: int = 4, agree: int | None = None) -> DataFrame:
     """(doc_id, fingerprint, component_id) for each row.
 
@@ -200,14 +210,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str = "doc_id"
     scratch = Scratch(spark, "simhash")
     fps = scratch.save(fingerprints(docs, doc_id, text, words))
     distinct = scratch.save(fps.groupBy("fp").agg(F.min("doc_id").alias("first_id")))
-    agree = agree or blocks_for(distinct.count(), radius)
-    masks = block_masks(radius + agree)
-    keys = []
-    for n, chosen in enumerate(itertools.combinations(masks, agree)):
-        keys.append(F.xxhash64(F.lit(n), F.col("fp").bitwiseAND(F.lit(signed(sum(chosen))))))
-    filed = distinct.select(F.explode(F.array(*keys)).alias("key"), "fp")
-    edges = file_links(filed, radius)
-    of_fp = components(edges, scratch)
+    of_fp = components(fingerprint_links(distinct, radius, agree), scratch)
     ids = distinct.join(of_fp, distinct.fp == of_fp.id, "left").select("fp", "first_id", F.coalesce("component", "fp").alias("c"))
     ids = scratch.save(ids)
     least = scratch.save(ids.groupBy("c").agg(F.min("first_id").alias("component_id")))

@@ -148,3 +148,16 @@ def test_pipeline_against_plain_python_and_sql(spark, sf):
         parts.sort()
         assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))] and sum(n for _, n in parts) <= 1024
     assert len(fill) <= -(-sum(r.length for r in got) // 1024) + 2
+
+
+def test_fingerprints_name_candidates_in_the_pipeline(spark, monkeypatch):
+    """Without bands the fingerprints alone find copies; what they name and shingles refuse stays."""
+    import corpus_pipeline
+
+    r = random.Random(5)
+    long = [f"w{r.randrange(10**6)}" for _ in range(400)]
+    rows = [(0, " ".join(long)), (1, " ".join(long[:399])), (2, " ".join(long).upper()), (3, "b a"), (4, "a b"), (5, ""), (6, None)]
+    filed = shingle_dedup.filed
+    monkeypatch.setattr(shingle_dedup, "filed", lambda texts, words: filed(texts, words).where("false"))
+    kept = {x.doc_id for x in corpus_pipeline.drop_near_duplicates(spark, helpers.documents(spark, rows), "").collect()}
+    assert kept == {0, 3, 4, 5}
