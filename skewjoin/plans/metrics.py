@@ -17,8 +17,8 @@ from skewjoin.sources.tables import drain
 def group_totals(spark: SparkSession, group: str) -> dict[str, int]:
     """Sums over the stages of one job group: processor nanoseconds and bytes written to shuffles.
 
-    The listener bus is drained first, and only this group's stages count: sums over all stages would shrink when the
-    status store forgets old ones.
+    The listener bus is drained first, and only this group's stages are asked for: sums over all stages would shrink when
+    the status store forgets old ones, and a walk through all of them takes longer than a short run.
     """
     sc = spark.sparkContext._jsc.sc()
     sc.listenerBus().waitUntilEmpty()
@@ -28,12 +28,12 @@ def group_totals(spark: SparkSession, group: str) -> dict[str, int]:
         ids |= {stages.apply(i) for i in range(stages.size())}
     gateway = spark.sparkContext._gateway
     no_quantiles, any_task = gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList()
-    stages = store.stageList(None, False, False, no_quantiles, any_task)
     out = {"cpu_ns": 0, "shuffle_bytes": 0}
-    for i in range(stages.size()):
-        if (s := stages.apply(i)).stageId() in ids:
-            out["cpu_ns"] += s.executorCpuTime()
-            out["shuffle_bytes"] += s.shuffleWriteBytes()
+    for stage in ids:
+        attempts = store.stageData(stage, False, any_task, False, no_quantiles)
+        for i in range(attempts.size()):
+            out["cpu_ns"] += attempts.apply(i).executorCpuTime()
+            out["shuffle_bytes"] += attempts.apply(i).shuffleWriteBytes()
     return out
 
 
@@ -57,11 +57,12 @@ def repeated(spark: SparkSession, make: Callable[[], DataFrame], times: int = 3)
     return averaged([timed(spark, make())["wall_ms"] for _ in range(times)])
 
 
-def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str, on: str = "k", parts: int = 16, output: str = "count") -> list[dict]:
+def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str, on: str = "k", parts: int = 16, output: str = "count", **more) -> list[dict]:
     """partition, build and total of a configuration, each run to the end by itself; probe is total less build.
 
     Spark runs a build inside the join, so phases are measured as prefixes of the plan, not inside one run. Private
-    partitions have no separate partition phase: their fragments are the partial aggregates of the build.
+    partitions have no separate partition phase: their fragments are the partial aggregates of the build. Further
+    arguments are hash_join's, as `times` for a probe that is counted already.
     """
     partitioning, store = ALL_CONFIGS[config]
     values = [c for c in build.columns if c != on]
@@ -71,7 +72,7 @@ def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str,
         out.append({"phase": "partition", **timed(spark, divided(build, probe, spec)[0])})
     dealt, _, cols = divided(build, probe, spec)
     out.append({"phase": "build", **timed(spark, dealt if store == "chain" else entries(dealt, [*cols, on], spec, values))})
-    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output, parts=parts))})
+    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output, parts=parts, **more))})
     return [{"config": config, **row} for row in out]
 
 

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -43,33 +46,41 @@ TLB_ENTRIES = {"modern": 64, "older_quad": 16, "older_eight": 32}
 #: Tasks that the cores of a platform stand for in W12.
 CORES = (1, 2, 4, 8)
 PARTS, BUCKETS, TASKS = 16, 1024, 8
+#: Sets whose measures are taken at the same time.
+AT_ONCE = 2
 
 
 def one(df: DataFrame, name: str) -> int:
     return int(df.first()[name] or 0)
 
 
-def set_measures(probe: DataFrame) -> dict[str, int]:
-    """Exact measures of a data set that all configurations share."""
+def set_measures(probe: DataFrame, fp: DataFrame) -> dict[str, int]:
+    """Exact measures of a data set that all configurations share; fp: the probe's frequencies."""
     far = locality.far_jumps(probe, locality.modulo_address("k", 16 * BUCKETS), 256)
-    return {"probes": probe.count(), "far_jumps": one(far, "far")}
+    return {"probes": one(fp.agg(F.sum("fp").alias("n")), "n"), "far_jumps": one(far, "far")}
 
 
-def config_measures(build: DataFrame, probe: DataFrame, config: str) -> dict[str, int]:
-    """Exact measures of one configuration: rows of its own join, lookups of its store, balance of its partitioning.
+def store_measures(build: DataFrame, fp: DataFrame, store: str) -> dict[str, int]:
+    """Exact measures of a store on a data set, whatever the partitioning.
 
     Cuckoo lookups depend on where eviction leaves a key; what is exact of them is that no probe reads a third slot.
     """
+    if store != "duo":
+        lookups = cost.observed_chain if store == "chain" else cost.observed_vecchain
+        return {"lookups": one(lookups(build, fp, "k", BUCKETS, "fp"), "lookups")}
+    layout, shape = duo.duo_build_local(build, "k")
+    layout.persist()
+    beyond = duo.duo_probe(layout, fp, shape=shape).agg(F.sum(F.when(F.col("lookups") > 2, F.col("fp")).otherwise(0)).alias("n"))
+    out = {"lookups_beyond_two": one(beyond, "n"), "first_table_keys": one(cost.first_table_balance(build, "k").where("tbl = 0"), "keys")}
+    layout.unpersist()
+    return out
+
+
+def config_measures(build: DataFrame, fp: DataFrame, config: str) -> dict[str, int]:
+    """Exact measures of one configuration besides its store's: rows of its own join, balance of its partitioning."""
     partitioning, store = ALL_CONFIGS[config]
-    join = hash_join(build.select("k", "b_val"), probe.select("k", "p_val"), "k", store=store, partitioning=partitioning, output="count", parts=PARTS)
+    join = hash_join(build.select("k", "b_val"), fp, "k", store=store, partitioning=partitioning, output="count", parts=PARTS, times="fp")
     out = {"pairs": one(join, "pairs")}
-    if store == "duo":
-        layout, shape = duo.duo_build_local(build, "k")
-        out["lookups_beyond_two"] = one(duo.duo_probe(layout, frequencies(probe, "k", "fp"), shape=shape).agg(F.sum(F.when(F.col("lookups") > 2, F.col("fp")).otherwise(0)).alias("n")), "n")
-        out["first_table_keys"] = one(cost.first_table_balance(build, "k").where("tbl = 0"), "keys")
-    else:
-        lookups = cost.observed_chain if store == "chain" else cost.observed_vecchain
-        out["lookups"] = one(lookups(build, probe, "k", BUCKETS), "lookups")
     if partitioning == "latched":
         out["largest_part"] = one(cost.latch_share(build, "k", PARTS), "largest")
     if partitioning == "private":
@@ -77,19 +88,35 @@ def config_measures(build: DataFrame, probe: DataFrame, config: str) -> dict[str
     return out
 
 
+def side_by_side(spark: SparkSession, f: Callable[[str, str], list[tuple]], sets: tuple[str, ...], orders: tuple[str, ...]) -> list[tuple]:
+    """Rows of f for each set and order, AT_ONCE at a time, as many of their jobs are too small to keep a cluster busy.
+
+    Each call runs in a thread with local properties of its own, so job groups stay apart.
+    """
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        calls = [pool.submit(inheritable_thread_target(spark)(f), name, order) for name in sets for order in orders]
+        return [row for call in calls for row in call.result()]
+
+
 def measures(wid: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     """(dataset, arrival, config, measure, value) of one experiment, all exact: the same rows as measures_sql()."""
-    w, out = WORKLOADS[wid], []
-    for name in w.sets:
-        for order in w.orders:
-            build, probe = (d.persist() for d in make(spark, sf_dir, name, order))
-            out += [(name, order, "all", k, v) for k, v in set_measures(probe).items()]
-            for config in w.configs:
-                out += [(name, order, config, k, v) for k, v in config_measures(build, probe, config).items()]
-            if wid == "W12":
-                out += [(name, order, "latched_vec", f"largest_part_{c}_cores", one(cost.latch_share(build, "k", c), "largest")) for c in CORES]
-            build.unpersist(), probe.unpersist()
-    return spark.createDataFrame(out, "dataset string, arrival string, config string, measure string, value long")
+    w = WORKLOADS[wid]
+
+    def rows(name: str, order: str) -> list[tuple]:
+        build, probe = make(spark, sf_dir, name, order)
+        build, probe = build.persist(), probe.select("k", "ord").persist()
+        fp = frequencies(probe, "k", "fp").persist()
+        out = [(name, order, "all", k, v) for k, v in set_measures(probe, fp).items()]
+        probe.unpersist()  # what follows asks for frequencies
+        stores = {s: store_measures(build, fp, s) for s in dict.fromkeys(ALL_CONFIGS[c][1] for c in w.configs)}
+        for config in w.configs:
+            out += [(name, order, config, k, v) for k, v in (config_measures(build, fp, config) | stores[ALL_CONFIGS[config][1]]).items()]
+        if wid == "W12":
+            out += [(name, order, "latched_vec", f"largest_part_{c}_cores", one(cost.latch_share(build, "k", c), "largest")) for c in CORES]
+        build.unpersist(), fp.unpersist()
+        return out
+
+    return spark.createDataFrame(side_by_side(spark, rows, w.sets, w.orders), "dataset string, arrival string, config string, measure string, value long")
 
 
 def measures_sql(wid: str) -> str:

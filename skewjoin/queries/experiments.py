@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from skewjoin.operators.joins import CONFIGS
 from skewjoin.operators.kernels import kernel_join
+from skewjoin.operators.stores import frequencies
 from skewjoin.plans import metrics, workloads
 from skewjoin.registry import register
 from skewjoin.sources.datagen import ORDERS, SETS, make, numbered, uniform_keys
@@ -38,11 +39,15 @@ def _slots(spark, d):
 
 @register("workload_W13", " UNION ALL ".join(f"SELECT '{s}' AS dataset, '{o}' AS arrival, '{c}' AS config, '{p}' AS phase, TRUE AS measured" for s in SETS for o in ORDERS for c in CONFIGS for p in ("partition", "build", "total") if p != "partition" or c.split("_")[0] in ("latched", "radix")))
 def _phases(spark, d):
-    """Which phases of which configuration took time, on all sets in both orders; the times themselves are in workloads.run and bench.py."""
-    out = []
-    for s in SETS:
-        for o in ORDERS:
-            b, p = (x.persist() for x in make(spark, d, s, o))
-            out += [(s, o, r["config"], r["phase"], r["wall_ms"] > 0 and r["cpu_ns"] > 0) for c in CONFIGS for r in metrics.phases(spark, b, p, c)]
-            b.unpersist(), p.unpersist()
-    return spark.createDataFrame(out, "dataset string, arrival string, config string, phase string, measured boolean")
+    """Which phases of which configuration took time, on all sets in both orders; the times themselves are in workloads.run
+    and bench.py. Each configuration would begin its total by counting the probe's rows by key, so that is done once."""
+
+    def rows(s, o):
+        b, p = make(spark, d, s, o)
+        b, fp = b.persist(), frequencies(p, "k", "fp").persist()
+        fp.count()
+        out = [(s, o, r["config"], r["phase"], r["wall_ms"] > 0 and r["cpu_ns"] > 0) for c in CONFIGS for r in metrics.phases(spark, b, fp, c, times="fp")]
+        b.unpersist(), fp.unpersist()
+        return out
+
+    return spark.createDataFrame(workloads.side_by_side(spark, rows, SETS, ORDERS), "dataset string, arrival string, config string, phase string, measured boolean")

@@ -71,3 +71,20 @@ def test_rows_are_not_broadcast_to_their_blocks(spark, sf, name):
     for df in (probe.groupBy("k").count(), locality.far_jumps(probe, locality.modulo_address("k", 64), 4)):
         text = df._jdf.queryExecution().executedPlan().toString()
         assert "SortMergeJoin [_block" in text and "BroadcastHashJoin [_block" not in text and "BroadcastHashJoin [block" not in text
+
+
+def test_rows_are_dealt_out_before_they_multiply(spark, tmp_path):
+    """A file of one row group is read by one task; the hashes and the copies of its rows are made by all of them."""
+    spark.range(50_000).select(F.col("id").alias("o_orderkey")).coalesce(1).write.parquet(f"{tmp_path}/orders.parquet")
+    for order in G.ORDERS:
+        rows = G.make(spark, str(tmp_path), "sequential_1n", order)[1].groupBy(F.spark_partition_id()).count().collect()
+        assert len(rows) == 4 and max(r["count"] for r in rows) < 500_000
+
+
+def test_ranks_come_from_bytes_of_the_hash(spark):
+    from skewjoin.functions import hashing as H
+
+    d = spark.range(3000).select("id", H.u("sh", F.col("id")).alias("u"), H.hex_bytes(H.digits("sh", F.col("id"))).alias("b"))
+    assert [r.id for r in d.orderBy("u").collect()] == [r.id for r in d.orderBy("b").collect()]
+    got = G.shuffled(d.select("id", F.col("id").alias("ord"))).orderBy("ord").collect()
+    assert [(r.id, r.ord) for r in got] == [(r.id, n) for n, r in enumerate(d.orderBy("u").collect())]

@@ -244,3 +244,17 @@ def test_the_planner_takes_any_key(spark):
     b = spark.createDataFrame([(f"k{i % 7}", i) for i in range(50)] + [(None, 99)], "k string, b long")
     p = spark.createDataFrame([(f"k{i % 9}", i) for i in range(20)], "k string, p long")
     assert plain(hash_join(b, p, "k", store="auto", partitioning="auto")) == plain(p.join(b, "k"))
+
+
+@pytest.mark.parametrize("how", HOWS)
+@pytest.mark.parametrize("config", ["shared_vec", "shared_duo", "latched_chain", "private_vec", "radix_duo"])
+def test_a_counted_probe_stands_for_its_rows(spark, how, config):
+    b = spark.createDataFrame([(1, 1), (1, 2), (2, 3), (4, 4), (None, 5)], "k long, b_val long")
+    p = spark.createDataFrame([(1,), (1,), (2,), (3,), (3,), (3,), (None,), (None,)], "k long")
+    counted = p.groupBy("k").count()
+    partitioning, store = ALL_CONFIGS[config]
+    for output in ("count", "by_key"):
+        a, c = (hash_join(b, x, "k", how=how, store=store, partitioning=partitioning, output=output, **more) for x, more in ((p, {}), (counted, {"times": "count"})))
+        assert sorted(map(repr, a.collect())) == sorted(map(repr, c.collect()))
+    with pytest.raises(ValueError):
+        hash_join(b, counted, "k", how=how, times="count")

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+
+import oracle
 import pytest
 from pyspark.sql import functions as F
 
@@ -94,6 +97,26 @@ def test_measures_by_configuration(spark, sf):
     assert v["gauss_mn", "ordered", "shared_chain", "pairs"] == v["gauss_mn", "ordered", "shared_vec", "pairs"]
 
 
+def test_measures_count_the_probe_once(spark, sf, monkeypatch):
+    """Each configuration's join is asked with the probe's frequencies, not with all of its rows again."""
+    seen, real = [], workloads.hash_join
+    monkeypatch.setattr(workloads, "hash_join", lambda b, p, on, **more: (seen.append((p.columns, more.get("times"))), real(b, p, on, **more))[1])
+    con, sql = oracle.connect(sf), workloads.measures_sql("W10")
+    assert oracle.compare(con, workloads.measures("W10", spark, sf), sql) is None
+    assert len(seen) == 20 and all(x == (["k", "fp"], "fp") for x in seen)
+
+
+def test_sets_side_by_side_keep_their_properties(spark):
+    """Each call has a job group of its own, and rows come in the order of sets."""
+    def rows(name, order):
+        spark.sparkContext.setLocalProperty("spark.test.name", name + order)
+        time.sleep(0.05)
+        return [(name, order, metrics.timed(spark, spark.range(1000).repartition(2))["cpu_ns"] > 0, spark.sparkContext.getLocalProperty("spark.test.name"))]
+
+    got = workloads.side_by_side(spark, rows, ("a", "b", "c"), ("x", "y"))
+    assert got == [(s, o, True, s + o) for s in "abc" for o in "xy"]
+
+
 def test_timed_workload(spark, sf):
     v = {(r.arrival, r.config, r.measure): r.value for r in workloads.run("W11", spark, sf, repeats=1).collect()}
     assert v["shuffled", "shared_vec", "shuffle_penalty"] > 0 and v["shuffled", "shared_duo", "wall_ms_mean"] > 0
