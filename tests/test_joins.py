@@ -216,6 +216,22 @@ def test_a_large_build_is_not_broadcast(spark):
     assert "broadcast" in broadcast_if_small(big, big, rows=BROADCAST_ROWS)._jdf.queryExecution().logical().toString().lower()
 
 
+@pytest.mark.parametrize("how", HOWS)
+@pytest.mark.parametrize("output", ["pairs", "count"])
+def test_shared_partitions_of_a_large_build_get_whole_vectors(spark, monkeypatch, how, output):
+    """All tasks gather a large build's vectors; the few tasks that a narrow range falls into only place them."""
+    monkeypatch.setattr(sizes.Size, "small", lambda self, *limits: False)
+    b, p = sides(spark)
+    got = hash_join(b, p, "k", how=how, partitioning="latched", parts=2, output=output)
+    want = p.join(b, "k", {"semi": "left_semi", "anti": "left_anti"}.get(how, how))
+    if output == "count":
+        assert got.first().pairs == want.count()
+    else:
+        assert sorted(map(str, got.select(*want.columns).collect())) == sorted(map(str, want.collect()))
+    dealt = re.findall(r"RepartitionByExpression [^\n]*\n(?:[^\n]*(?:Project|Filter)[^\n]*\n)*[^\n]*Aggregate \[_sj_part", got._jdf.queryExecution().optimizedPlan().toString())
+    assert dealt
+
+
 def test_radix_bits():
     assert radix_bits(1 << 10) == (0, 0) and radix_bits(1 << 37)[0] == 10 and radix_bits(1 << 37)[1] == 7
 
