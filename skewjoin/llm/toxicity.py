@@ -16,6 +16,7 @@ import functools
 import math
 import re
 import unicodedata
+from array import array
 from collections import Counter
 from dataclasses import dataclass, field
 
@@ -25,7 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import arrow_map, batch_of, crc_mod, strings
+from skewjoin.llm.common import arrow_map, batch_of, crc_mod, give_back, strings
+from skewjoin.sources.scratch import trim
 
 WORD = re.compile(r"\w+")
 STOP = re.compile(r"[.!?;:\n]")
@@ -225,17 +227,20 @@ def induce(sample: list[tuple[str, int]], least: float = 30.0, purity: float = 8
     """Stems whose contexts favour toxic documents: G-squared of at least `least`, odds at least `purity` times the usual."""
     texts = list(dict.fromkeys(sample))
     words: tuple[Counter, Counter] = (Counter(), Counter())
-    seen: set[int] = set()
+    # Arrays in place of a set: an occurrence takes 12 bytes, not a hundred.
+    number: dict[str, int] = {}
+    contexts, owners = array("q"), array("i")
     for t, y in texts:
         w = WORD.findall(fold(t))
         if y:  # occurrences in different contexts; in other documents every occurrence speaks against a stem
-            for before, word, after in zip(["", *w], w, [*w[1:], ""]):
-                if (key := hash((before, word, after))) not in seen:
-                    seen.add(key)
-                    words[1][word] += 1
+            contexts.extend(map(hash, zip(["", *w], w, [*w[1:], ""])))
+            owners.extend(number.setdefault(word, len(number)) for word in w)
         else:
             words[0].update(w)
-    del seen
+    first = np.unique(np.array(contexts, np.int64), return_index=True)[1]
+    times = np.bincount(np.array(owners, np.int64)[first], minlength=len(number))
+    words[1].update({word: n for word, n in zip(number, times.tolist()) if n})
+    del contexts, owners, number, first, times
     mass = [1 + words[y].total() for y in (0, 1)]
     by: tuple[Counter, Counter] = (Counter(), Counter())
     for y in (1, 0):
@@ -319,7 +324,11 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, doc_id: str, text: str,
 def train(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", folds: int = 5, held: int = 0, positives: int = 3000, negatives: int = 6000, text_bytes: int = 1 << 16, most_bytes: int = 8 << 20) -> Grammar:
     """A grammar from a bounded sample: rows by positives and negatives, bytes by text_bytes and most_bytes."""
     sample = labelled_sample(docs, labels, doc_id, text, folds, held, positives, negatives, text_bytes, most_bytes)
-    return induce(sample) if sample else Grammar()
+    grammar = induce(sample) if sample else Grammar()
+    del sample
+    give_back()
+    trim(docs.sparkSession)
+    return grammar
 
 
 def score(docs: DataFrame, grammar: Grammar, doc_id: str = "doc_id", text: str = "text", folds: int = 5, held: int = 0) -> DataFrame:

@@ -6,6 +6,7 @@ import hashlib
 import itertools
 import random
 import struct
+import tracemalloc
 import zlib
 
 import helpers
@@ -175,6 +176,23 @@ def test_the_sample_is_bounded_by_bytes(spark):
     assert not [t for t, _ in toxicity.labelled_sample(docs, labels, "doc_id", "text", 5, 0, 300, 300, 100, 20_000) if len(t) > 100]
 
 
+def test_contexts_of_the_sample_take_little_memory():
+    """Each context of a toxic text counts once, and none costs an object of its own."""
+    r = random.Random(3)
+    vocabulary = [f"w{'abcdefghij'[i % 10]}{i}" for i in range(500)]
+    texts = [" ".join(r.choices(vocabulary, k=500)) for _ in range(400)]
+    sample = [(t, 1) for t in texts] + [(texts[0] + " end", 1), ("calm words alone", 0)]
+    tracemalloc.start()
+    grammar = toxicity.induce(sample)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 12 << 20
+    assert grammar.stems == {}
+    # A copy with other words around it adds only its new contexts: insults of 40 contexts and of one context 40 times.
+    many = [(f"a{i} grotfisk b{i}", 1) for i in range(40)] + [(f"same quibbler same {i}", 1) for i in range(40)] + [(f"a{i} tree b{i}", 0) for i in range(80)]
+    assert [s for s in toxicity.induce(many).stems if s.startswith("gro")] and not [s for s in toxicity.induce(many).stems if s.startswith("qui")]
+
+
 def test_held_out_toxicity(spark):
     sf = "/root/testdata/sf0.1"
     docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
