@@ -10,7 +10,7 @@ from statistics import mean, pstdev
 from pyspark.sql import DataFrame, SparkSession
 
 from skewjoin.operators.joins import ALL_CONFIGS, JoinSpec, divided, entries, hash_join, sized
-from skewjoin.operators.sizes import size_of
+from skewjoin.operators.sizes import Size, size_of
 from skewjoin.sources.tables import drain
 
 
@@ -57,22 +57,23 @@ def repeated(spark: SparkSession, make: Callable[[], DataFrame], times: int = 3)
     return averaged([timed(spark, make())["wall_ms"] for _ in range(times)])
 
 
-def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str, on: str = "k", parts: int = 16, output: str = "count", **more) -> list[dict]:
+def phases(spark: SparkSession, build: DataFrame, probe: DataFrame, config: str, on: str = "k", parts: int = 16, output: str = "count", sizes: tuple[Size | None, Size | None] = (None, None), **more) -> list[dict]:
     """partition, build and total of a configuration, each run to the end by itself; probe is total less build.
 
     Spark runs a build inside the join, so phases are measured as prefixes of the plan, not inside one run. Private
     partitions have no separate partition phase: their fragments are the partial aggregates of the build. Further
-    arguments are hash_join's, as `times` for a probe that is counted already.
+    arguments are hash_join's, as `times` for a probe that is counted already. sizes: the build's and what hash_join takes
+    for it, where several configurations ask for them.
     """
     partitioning, store = ALL_CONFIGS[config]
     values = [c for c in build.columns if c != on]
-    spec = sized(JoinSpec(on, store=store, partitioning=partitioning, parts=parts), size_of(build))
+    spec = sized(JoinSpec(on, store=store, partitioning=partitioning, parts=parts), sizes[0] or size_of(build))
     out = []
     if partitioning in ("latched", "radix"):
         out.append({"phase": "partition", **timed(spark, divided(build, probe, spec)[0])})
     dealt, _, cols = divided(build, probe, spec)
     out.append({"phase": "build", **timed(spark, dealt if store == "chain" else entries(dealt, [*cols, on], spec, values))})
-    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output, parts=parts, **more))})
+    out.append({"phase": "total", **timed(spark, hash_join(build, probe, on, store=store, partitioning=partitioning, output=output, parts=parts, size=sizes[1], **more))})
     return [{"config": config, **row} for row in out]
 
 

@@ -93,9 +93,14 @@ def side_by_side(spark: SparkSession, f: Callable[[str, str], list[tuple]], sets
 
     Each call runs in a thread with local properties of its own, so job groups stay apart.
     """
+    return at_once(spark, f, [(name, order) for name in sets for order in orders])
+
+
+def at_once(spark: SparkSession, f: Callable[..., list[tuple]], calls: list[tuple]) -> list[tuple]:
+    """Rows of f for each call's arguments, in their order; see side_by_side."""
     with ThreadPoolExecutor(AT_ONCE) as pool:
-        calls = [pool.submit(inheritable_thread_target(spark)(f), name, order) for name in sets for order in orders]
-        return [row for call in calls for row in call.result()]
+        running = [pool.submit(inheritable_thread_target(spark)(f), *args) for args in calls]
+        return [row for call in running for row in call.result()]
 
 
 def measures(wid: str, spark: SparkSession, sf_dir: str) -> DataFrame:

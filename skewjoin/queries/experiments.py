@@ -6,10 +6,11 @@ from pyspark.sql import functions as F
 
 from skewjoin.operators.joins import CONFIGS
 from skewjoin.operators.kernels import kernel_join
+from skewjoin.operators.sizes import size_of
 from skewjoin.operators.stores import frequencies
 from skewjoin.plans import metrics, workloads
 from skewjoin.registry import register
-from skewjoin.sources.datagen import ORDERS, SETS, make, numbered, uniform_keys
+from skewjoin.sources.datagen import ORDERS, SETS, make, numbered, shuffled, uniform_keys
 from skewjoin.sources.scratch import Scratch
 
 for _wid in workloads.WORKLOADS:
@@ -40,14 +41,21 @@ def _slots(spark, d):
 @register("workload_W13", " UNION ALL ".join(f"SELECT '{s}' AS dataset, '{o}' AS arrival, '{c}' AS config, '{p}' AS phase, TRUE AS measured" for s in SETS for o in ORDERS for c in CONFIGS for p in ("partition", "build", "total") if p != "partition" or c.split("_")[0] in ("latched", "radix")))
 def _phases(spark, d):
     """Which phases of which configuration took time, on all sets in both orders; the times themselves are in workloads.run
-    and bench.py. Each configuration would begin its total by counting the probe's rows by key, so that is done once."""
-
-    def rows(s, o):
-        b, p = make(spark, d, s, o)
-        b, fp = b.persist(), frequencies(p, "k", "fp").persist()
+    and bench.py. Each configuration would begin its total by counting the probe's rows by key, and how often a key comes
+    does not depend on the order of arrival, so that is done once for a set. Builds are written once, in each order, and not
+    held in memory: plans over written tables share an exchange that they need twice."""
+
+    def rows(s):
+        scratch, out = Scratch(spark, "phases"), []
+        b, p = make(spark, d, s, once=True)
+        ordered, fp = scratch.save(b), frequencies(p, "k", "fp").persist()
         fp.count()
-        out = [(s, o, r["config"], r["phase"], r["wall_ms"] > 0 and r["cpu_ns"] > 0) for c in CONFIGS for r in metrics.phases(spark, b, fp, c, times="fp")]
-        b.unpersist(), fp.unpersist()
+        sizes = size_of(ordered), size_of(ordered.select("k"))
+        for o in ORDERS:
+            side = ordered if o == "ordered" else scratch.save(shuffled(ordered))
+            for c in CONFIGS:
+                out += [(s, o, r["config"], r["phase"], r["wall_ms"] > 0 and r["cpu_ns"] > 0) for r in metrics.phases(spark, side, fp, c, sizes=sizes, times="fp")]
+        fp.unpersist(), scratch.close()
         return out
 
-    return spark.createDataFrame(workloads.side_by_side(spark, rows, SETS, ORDERS), "dataset string, arrival string, config string, phase string, measured boolean")
+    return spark.createDataFrame(workloads.at_once(spark, rows, [(s,) for s in SETS]), "dataset string, arrival string, config string, phase string, measured boolean")
